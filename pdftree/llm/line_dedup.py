@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pdftree.llm.common import ascii_lower
+from pdftree.llm.common import ascii_lower, broadcast_if_small, materialise
 
 STRIP = " \t\n\u000b\f\r"
 WORD = 32
@@ -49,17 +49,17 @@ def drop_bitmaps(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", mi
     A key of at least min_chars code points held by at least min_docs documents keeps its lines in the
     largest document id alone.
     """
-    lines = occurrences(docs, doc_id, text, min_chars)
+    lines = materialise(occurrences(docs, doc_id, text, min_chars), "lines")  # texts are split and hashed once
     ordered = [F.col("h1"), F.col("h2"), F.col("doc").desc(), F.col("pos")]
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    lines = lines.repartitionByRange(n, *ordered).sortWithinPartitions(*ordered)
-    common = (
-        lines.groupBy("h1", "h2")
+    common = materialise(
+        lines.repartitionByRange(n, *ordered).sortWithinPartitions(*ordered).groupBy("h1", "h2")
         .agg(F.countDistinct("doc").alias("holders"), F.max("doc").alias("keeper"))
         .filter(F.col("holders") >= min_docs)
-        .select("h1", "h2", "keeper")
+        .select("h1", "h2", "keeper"),
+        "common",
     )
-    dropped = lines.join(common, ["h1", "h2"]).filter(F.col("doc") < F.col("keeper"))
+    dropped = lines.join(broadcast_if_small(common, common.count()), ["h1", "h2"]).filter(F.col("doc") < F.col("keeper"))
     words = dropped.groupBy("doc", "body", (F.col("pos") / WORD).cast("int").alias("word")).agg(
         F.expr(f"bit_or(shiftleft(1L, pos % {WORD}))").alias("bits")
     )

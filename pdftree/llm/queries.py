@@ -4,10 +4,24 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pdftree.llm import jaccard_join, line_dedup
+from pdftree.llm import jaccard_join, line_dedup, packing, toxicity
 from pdftree.llm.common import table
 
 
+def tokenizer_file(name: str = "byte_bpe_50k.json") -> str:
+    from pdftree import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_cost_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_file())
+
+
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity_query(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "toxic"))
+
+
 def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.jaccard_components(table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -16,4 +30,4 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_dedup_query(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op3_ngram_jaccard, op5_line_dedup)}
+QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op5_line_dedup)}
