@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pdftree.llm import jaccard_join, line_dedup, packing, toxicity
+from pdftree.llm import jaccard_join, license_scan, line_dedup, packing, pii, toxicity
 from pdftree.llm.common import table
 
 
@@ -30,4 +30,12 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_dedup_query(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op5_line_dedup)}
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.license_query(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find_personal_data(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op5_line_dedup, op7_license_scan, op9_personal_data)}
