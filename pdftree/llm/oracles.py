@@ -36,3 +36,14 @@ r AS (SELECT doc_id AS v, doc_id AS u FROM documents UNION SELECT r.v, e.q FROM
 SELECT v AS doc_id, coalesce(any_value(n.k), 0) AS n_shingles, min(u) AS component_id
 FROM r LEFT JOIN n ON n.doc_id = v GROUP BY v
 """
+
+ORACLES["op10_exact_topk"] = """
+WITH v AS MATERIALIZED (
+  SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (
+  SELECT q.vec_id AS query_id, c.vec_id, CAST(list_inner_product(q.e, c.e) AS BIGINT) AS score
+  FROM v q JOIN v c ON c.vec_id <> q.vec_id WHERE q.vec_id % 50 = 0),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5
+"""

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pdftree.llm import jaccard_join, license_scan, line_dedup, packing, pii, toxicity
+from pdftree.llm import collision_search, exact_topk, jaccard_join, license_scan, line_dedup, packing, pii, toxicity
 from pdftree.llm.common import table
 
 
@@ -34,8 +34,18 @@ def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.license_query(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op8_collision_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    return collision_search.nearest(v, v.filter("vec_id % 20 = 0"))
+
+
+def op10_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    return exact_topk.exact_top_k(v, v.filter("vec_id % 50 = 0"))
+
+
 def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op5_line_dedup, op7_license_scan, op9_personal_data)}
+QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op5_line_dedup, op7_license_scan, op8_collision_search, op9_personal_data, op10_exact_topk)}
