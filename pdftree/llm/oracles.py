@@ -47,3 +47,32 @@ s AS (
 r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s)
 SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5
 """
+
+_TARGET = """pow(m_{d}, {t}) / sum(pow(m_{d}, {t}) * own / (m_{d} * total)) OVER () * total AS t_{d}"""
+_ALL = ", ".join(_TARGET.format(d=d, t=t) for d, t in (("source", 0.7), ("lang", 0.8), ("topic", 0.9)))
+
+ORACLES["op6_source_mixing"] = rf"""
+WITH RECURSIVE d AS MATERIALIZED (
+  SELECT doc_id, coalesce(source, '(none)') AS source, coalesce(lang, '(none)') AS lang,
+    CASE WHEN contains(coalesce(text, ''), 'icense') THEN 'license' WHEN contains(coalesce(text, ''), '@') THEN 'contact'
+      WHEN contains(coalesce(text, ''), '***') THEN 'markup' WHEN length(coalesce(text, '')) < 600 THEN 'note'
+      WHEN length(coalesce(text, '')) < 6000 THEN 'article' ELSE 'book' END AS topic,
+    len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS n_tokens,
+    ('0x' || substr(md5(concat_ws('|', doc_id::VARCHAR, 'mix')), 1, 8))::BIGINT / 4294967296.0 AS draw
+  FROM documents),
+c AS (SELECT source, lang, topic, sum(n_tokens)::DOUBLE AS own FROM d GROUP BY ALL HAVING sum(n_tokens) > 0),
+m AS (
+  SELECT *, sum(own) OVER () AS total, sum(own) OVER (PARTITION BY source) / sum(own) OVER () AS m_source,
+    sum(own) OVER (PARTITION BY lang) / sum(own) OVER () AS m_lang, sum(own) OVER (PARTITION BY topic) / sum(own) OVER () AS m_topic FROM c),
+t AS MATERIALIZED (SELECT source, lang, topic, own, {_ALL} FROM m),
+r AS (
+  SELECT 0 AS turn, source, lang, topic, own, t_source, t_lang, t_topic, own AS x FROM t
+  UNION ALL
+  SELECT turn + 1, source, lang, topic, own, t_source, t_lang, t_topic, y * t_topic / sum(y) OVER (PARTITION BY topic) FROM (
+    SELECT *, w * t_lang / sum(w) OVER (PARTITION BY lang) AS y FROM (
+      SELECT *, x * t_source / sum(x) OVER (PARTITION BY source) AS w FROM r WHERE turn < 20))),
+f AS (SELECT source, lang, topic, 0.8 * x / own AS ratio FROM r WHERE turn = 20)
+SELECT doc_id, d.source, d.lang, d.topic, n_tokens, round(coalesce(ratio, 1), 6) AS ratio,
+  round(least(coalesce(ratio, 1), 1), 6) AS probability, draw < least(coalesce(ratio, 1), 1) AS kept
+FROM d LEFT JOIN f USING (source, lang, topic)
+"""

@@ -60,6 +60,9 @@ class BytePairTokenizer:
             return np.array(self.fast.encode_ordinary(text), np.uint32)
         return np.array(self.slow.encode(text, add_special_tokens=False).ids, np.uint32)
 
+    def count(self, text: str) -> int:
+        return len(self.ids(text))
+
 
 def capacities(tokens: int, length: int) -> list[int]:
     """Sequence lengths that tokens fill exactly: full ones, then powers of two."""

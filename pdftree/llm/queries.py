@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
-from pdftree.llm import collision_search, exact_topk, jaccard_join, license_scan, line_dedup, packing, pii, toxicity
-from pdftree.llm.common import table
+from pdftree.llm import collision_search, exact_topk, jaccard_join, license_scan, line_dedup, packing, pii, source_mixing, token_rollup, toxicity
+from pdftree.llm.common import shared_dir, table
 
 
 def tokenizer_file(name: str = "byte_bpe_50k.json") -> str:
@@ -26,10 +28,20 @@ def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.jaccard_components(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op4_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang")
+    path = f"{shared_dir(spark)}/rollup-{uuid.uuid4().hex}"
+    return token_rollup.rollup_of(docs, path, {"byte_bpe_50k": tokenizer_file(), "words-1": None})
+
+
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_dedup_query(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return source_mixing.mixing_query(table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang"))
+
+
 def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.license_query(table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -48,4 +60,4 @@ def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op5_line_dedup, op7_license_scan, op8_collision_search, op9_personal_data, op10_exact_topk)}
+QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op4_token_rollup, op5_line_dedup, op6_source_mixing, op7_license_scan, op8_collision_search, op9_personal_data, op10_exact_topk)}
