@@ -1,7 +1,7 @@
 """Connected components of an edge table by rounds of random-mate contraction.
 
-Each round hooks every node on the neighbour of smallest hashed priority (a new hash each round, so long paths shrink by
-a constant factor), relabels the edges and drops loops. Rounds are written to the shared folder, never collected.
+Each round hooks every node on its best neighbour (most links first, so stars fold at once; then a new hash each round, so long
+paths shrink by a constant factor), relabels the edges and drops loops. Rounds are written to the shared folder, never collected.
 """
 
 from __future__ import annotations
@@ -19,9 +19,12 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     for turn in range(max_rounds):
         if edges.isEmpty():
             break
-        rank = lambda c: F.struct(F.xxhash64(F.col(c), F.lit(turn)), F.col(c).alias("v"))  # noqa: E731, B023
         both = edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        hook = both.groupBy(F.col("a").alias("node")).agg(F.min(rank("b")).alias("m"), F.first(rank("a")).alias("own"))
+        degree = materialise(both.groupBy("a").agg(F.count("*").alias("d")), "degrees")
+        rank = lambda c, d: F.struct((-F.col(d)).alias("d"), F.xxhash64(F.col(c), F.lit(turn)).alias("h"), F.col(c).alias("v"))  # noqa: E731, B023
+        ends = both.join(degree.withColumnsRenamed({"a": "b", "d": "db"}), "b")
+        hook = ends.groupBy(F.col("a").alias("node")).agg(F.min(rank("b", "db")).alias("m"), F.count("*").alias("da"))
+        hook = hook.withColumn("own", rank("node", "da"))
         hook = materialise(hook.select("node", F.least("m", "own")["v"].alias("up")), "hooks")
         edges = materialise(
             edges.join(hook.withColumnsRenamed({"node": "a", "up": "x"}), "a").join(hook.withColumnsRenamed({"node": "b", "up": "y"}), "b")

@@ -34,7 +34,10 @@ def rotation_of(rows: DataFrame, sample: int) -> np.ndarray | None:
     """Right singular vectors of at most about sample vectors drawn by a hash of their ids."""
     share = int((1 << 30) * min(1.0, sample / max(rows.count(), 1)))
     drawn = rows.filter(F.pmod(F.xxhash64("vec_id"), F.lit(1 << 30)) < share).select("v").limit(2 * sample).collect()
-    return np.linalg.svd(np.array([r.v for r in drawn]), full_matrices=True)[2].T if drawn else None
+    if not drawn:
+        return None
+    x = np.array([r.v for r in drawn])
+    return np.linalg.eigh(x.T @ x)[1][:, ::-1].copy()  # eigenvectors of the Gram matrix, largest first
 
 
 def search_block(ids: np.ndarray, x: np.ndarray, q_ids: np.ndarray, q: np.ndarray, bar: np.ndarray, rotation: np.ndarray, k: int, head: int, slice_rows: int) -> tuple:

@@ -2,8 +2,8 @@
 
 1. One pass names each set by a 64-bit signature (equal sets collapse to one node), takes min-hashes, and adds every
    shingle to a fixed-size count table; buckets far above the mean mark very frequent shingles.
-2. Nodes whose min-hashes mostly agree with those of their group's first node are verified and merged, so that a large family of near
-   copies is one component before any pair is formed.
+2. Nodes whose min-hashes mostly agree with those of one member of their group are verified and merged, so that a large
+   family of near copies is one component before any pair is formed.
 3. Under each of several token orders (frequent shingles last, the rest by a hash of that order) a set emits its prefix. Token groups that lie in one component
    are dropped; the others give pairs, which must pass the size filter and share enough prefix tokens under
    *every* order. With prefixes p, sizes n and the required overlap r, at least min(r - n_x + p_x, r - n_y + p_y)
@@ -138,8 +138,8 @@ class JaccardJoin:
         nodes = materialise(
             rows.filter("n > 0").groupBy(F.col("sig").alias("node")).agg(F.first("n").alias("n"), F.min("doc_id").alias("first_id"), F.first("mins").alias("mins")), "nodes"
         )
-        near = materialise(self._verified(self._promising(nodes), nodes), "links")
-        pairs = self._residual_pairs(self._residual_rows(components(near), heavy))
+        near, roots = self._families(nodes)
+        pairs = self._residual_pairs(self._residual_rows(roots, heavy))
         links = near.union(materialise(self._verified(pairs, nodes), "links"))
         roots = components(links)
         named = nodes.select("node", "first_id").join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root"))
@@ -149,14 +149,34 @@ class JaccardJoin:
             "doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")
         )
 
-    def _promising(self, nodes: DataFrame) -> DataFrame:
-        """Pairs of a node and its group's first node that agree in at least half of the min-hashes."""
-        mins = nodes.select("node", F.posexplode("mins").alias("i", "value"))
-        anchors = materialise(mins.groupBy("i", "value").agg(F.min("node").alias("a"), F.count("*").alias("k")).filter("k > 1").drop("k"), "anchors")
-        return (
-            mins.join(anchors, ["i", "value"]).filter("node <> a").groupBy("a", F.col("node").alias("b")).count()
-            .filter(F.col("count") * 2 >= self.hashes).select("a", "b")
-        )
+    def _families(self, nodes: DataFrame, turns: int = 3) -> tuple[DataFrame, DataFrame]:
+        """(links, components) found by verifying, in each min-hash group, one member a component against one of another.
+
+        In a family of near copies a member that is too far from the anchor of one turn is mostly near enough to that of the next.
+        """
+        # Sets of like size meet: a passage of many documents would else group short texts that are all passage with long ones.
+        band = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(100 / self.percent)) * 2)
+        mins = nodes.select("node", F.posexplode("mins").alias("i", "value"), band.alias("band"))
+        group = ["i", "value", "band"]
+        sizes = materialise(mins.groupBy(*group).agg(F.count("*").alias("k")).filter("k > 1"), "sizes")
+        met = materialise(mins.join(sizes, group).drop("k").withColumn("comp", F.col("node")), "met")
+        links, roots = None, None
+        for turn in range(turns):
+            if roots is not None:
+                met = materialise(met.drop("comp").join(broadcast_if_small(roots, roots.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root"), "met")
+            rank = F.struct(F.xxhash64("node", F.lit(turn)).alias("r"), "node", "comp")
+            members = materialise(met.groupBy(*group, "comp").agg(F.min(rank)["node"].alias("node")), "members")
+            anchors = materialise(
+                members.groupBy(*group).agg(F.count("*").alias("k"), F.min(rank).alias("best")).filter("k > 1").select(*group, F.col("best.node").alias("a"), F.col("best.comp").alias("ca")), "anchors"
+            )
+            pairs = (
+                members.join(anchors, group).filter("comp <> ca").groupBy("a", F.col("node").alias("b")).count()
+                .filter(F.col("count") * 8 >= 3 * self.hashes).select("a", "b")
+            )
+            found = materialise(self._verified(pairs, nodes), "links")
+            links = found if links is None else links.union(found)
+            roots = materialise(components(links), "families")
+        return links, roots
 
     def _residual_rows(self, family: DataFrame, heavy: np.ndarray) -> DataFrame:
         """Prefix rows of token groups that span components."""
@@ -167,7 +187,6 @@ class JaccardJoin:
             rows.withColumns({"lo": F.min("node").over(group), "hi": F.max("node").over(group)})
             .filter("lo <> hi").groupBy("o", "token", "node", "n").agg(F.lit(1).alias("_")).drop("_")
         )
-        family = materialise(family, "family")
         shared = shared.join(broadcast_if_small(family, family.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
         return materialise(shared.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi"), "residual")
 

@@ -107,6 +107,9 @@ def top_rows(q_ids: np.ndarray, ids: list[np.ndarray], scores: list[np.ndarray],
     """The k best of each query's candidates, as columns query_id, vec_id, score."""
     out_q, out_v, out_s = [], [], []
     for q, i, s in zip(q_ids, ids, scores, strict=True):
+        if len(s) > 4 * k:  # keep ties with the k-th
+            keep = np.flatnonzero(s >= np.partition(s, len(s) - k)[len(s) - k])
+            i, s = i[keep], s[keep]
         best = np.lexsort((i, -s))[:k]
         out_q.append(np.full(len(best), q))
         out_v.append(i[best])
