@@ -1,4 +1,4 @@
-"""Connected components of an edge table by rounds of random-mate contraction.
+"""Connected components of an edge table by rounds of contraction.
 
 Each round hooks every node on its best neighbour (most links first, so stars fold at once; then a new hash each round, so long
 paths shrink by a constant factor), relabels the edges and drops loops. Rounds are written to the shared folder, never collected.
@@ -14,21 +14,20 @@ from pdftree.llm.common import materialise
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """edges(a bigint, b bigint) -> (node, root) for every node with an edge. Roots are arbitrary members."""
-    edges = materialise(edges.select("a", "b").filter("a <> b").distinct(), "edges")
+    edges = materialise(edges.select(F.col("a").alias("u"), F.col("b").alias("v")).filter("u <> v").distinct(), "edges")
     label = None
     for turn in range(max_rounds):
         if edges.isEmpty():
             break
-        both = edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        degree = materialise(both.groupBy("a").agg(F.count("*").alias("d")), "degrees")
-        rank = lambda c, d: F.struct((-F.col(d)).alias("d"), F.xxhash64(F.col(c), F.lit(turn)).alias("h"), F.col(c).alias("v"))  # noqa: E731, B023
-        ends = both.join(degree.withColumnsRenamed({"a": "b", "d": "db"}), "b")
-        hook = ends.groupBy(F.col("a").alias("node")).agg(F.min(rank("b", "db")).alias("m"), F.count("*").alias("da"))
-        hook = hook.withColumn("own", rank("node", "da"))
-        hook = materialise(hook.select("node", F.least("m", "own")["v"].alias("up")), "hooks")
+        both = edges.union(edges.select("v", "u"))
+        degree = materialise(both.groupBy(F.col("u").alias("node")).agg(F.count("*").alias("degree")), "degrees")
+        rank = lambda node, degree: F.struct((-F.col(degree)).alias("d"), F.xxhash64(F.col(node), F.lit(turn)).alias("h"), F.col(node).alias("node"))  # noqa: E731, B023
+        ends = both.join(degree.withColumnRenamed("node", "v"), "v")
+        hook = ends.groupBy(F.col("u").alias("node")).agg(F.min(rank("v", "degree")).alias("best"), F.count("*").alias("own"))
+        hook = materialise(hook.select("node", F.least("best", rank("node", "own"))["node"].alias("up")), "hooks")
         edges = materialise(
-            edges.join(hook.withColumnsRenamed({"node": "a", "up": "x"}), "a").join(hook.withColumnsRenamed({"node": "b", "up": "y"}), "b")
-            .select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).filter("a <> b").distinct(),
+            edges.join(hook.withColumnsRenamed({"node": "u", "up": "x"}), "u").join(hook.withColumnsRenamed({"node": "v", "up": "y"}), "v")
+            .select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v")).filter("u <> v").distinct(),
             "edges",
         )
         if label is None:
@@ -39,4 +38,4 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
             )
     else:
         raise RuntimeError("components did not settle")
-    return label if label is not None else edges.select(F.col("a").alias("node"), F.col("b").alias("root"))
+    return label if label is not None else edges.select(F.col("u").alias("node"), F.col("v").alias("root"))

@@ -139,8 +139,16 @@ class JaccardJoin:
             rows.filter("n > 0").groupBy(F.col("sig").alias("node")).agg(F.first("n").alias("n"), F.min("doc_id").alias("first_id"), F.first("mins").alias("mins")), "nodes"
         )
         near, roots = self._families(nodes)
-        pairs = self._residual_pairs(self._residual_rows(roots, heavy))
-        links = near.union(materialise(self._verified(pairs, nodes), "links"))
+        spread = self._residual_rows(roots, heavy)
+        # First a few likely pairs of each component, the best of each of four parts: what they join need not be compared further.
+        pairs = self._residual_pairs(spread).withColumn("part", F.pmod(F.xxhash64("a", "b"), F.lit(4)))
+        best = pairs.groupBy("ca", "cb", "part").agg(F.max(F.struct("k", "a", "b")).alias("p"))
+        own = best.select(F.col("ca").alias("c"), "part", "p").union(best.select("cb", "part", "p")).groupBy("c", "part").agg(F.max("p").alias("p"))
+        likely = materialise(own.select("p.a", "p.b").distinct(), "likely")
+        links = near.union(materialise(self._verified(likely, nodes), "links"))
+        roots = materialise(components(links), "families")
+        rest = self._residual_pairs(materialise(self._spanning(spread.drop("comp"), roots), "residual")).select("a", "b")
+        links = links.union(materialise(self._verified(rest.join(likely, ["a", "b"], "left_anti"), nodes), "links"))
         roots = components(links)
         named = nodes.select("node", "first_id").join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root"))
         least = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
@@ -187,20 +195,29 @@ class JaccardJoin:
             rows.withColumns({"lo": F.min("node").over(group), "hi": F.max("node").over(group)})
             .filter("lo <> hi").groupBy("o", "token", "node", "n").agg(F.lit(1).alias("_")).drop("_")
         )
-        shared = shared.join(broadcast_if_small(family, family.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
-        return materialise(shared.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi"), "residual")
+        return materialise(self._spanning(shared, family), "residual")
+
+    @staticmethod
+    def _spanning(rows: DataFrame, roots: DataFrame) -> DataFrame:
+        """rows with their components, without token groups that lie in one."""
+        group = Window.partitionBy("o", "token")
+        named = rows.join(broadcast_if_small(roots, roots.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+        return named.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi")
 
     def _residual_pairs(self, rows: DataFrame) -> DataFrame:
-        """Pairs of different components that share enough prefix tokens under every order."""
+        """(a, b, k, ca, cb): pairs of different components that share enough prefix tokens under every order; k is their number against the sizes."""
         x = rows.select("o", "token", F.col("node").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
         y = rows.select("o", "token", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
         p = self.percent
         met = x.join(y, ["o", "token"]).filter(f"a < b and ca <> cb and 100 * least(na, nb) >= {p} * greatest(na, nb)")
-        shared = met.groupBy("a", "b", "o").agg(F.count("*").alias("shared"), F.first("na").alias("na"), F.first("nb").alias("nb"))
+        shared = met.groupBy("a", "b", "o").agg(F.count("*").alias("shared"), *[F.first(c).alias(c) for c in ("na", "nb", "ca", "cb")])
         need = F.ceil(F.lit(p) * (F.col("na") + F.col("nb")) / F.lit(100 + p) - F.lit(1e-9))
         short = lambda n: F.col(n) - F.floor((F.lit(p) * F.col(n) + 99) / 100) + 1 - F.col(n)  # noqa: E731  prefix length less n
         enough = F.col("shared") >= need + F.least(short("na"), short("nb"))
-        return shared.filter(enough).groupBy("a", "b").agg(F.count("*").alias("k")).filter(F.col("k") == self.orders).select("a", "b")
+        pairs = shared.filter(enough).groupBy("a", "b").agg(
+            F.count("*").alias("met"), (F.sum("shared") / F.first(F.col("na") + F.col("nb"))).alias("k"), F.min(F.least("ca", "cb")).alias("ca"), F.max(F.greatest("ca", "cb")).alias("cb")
+        )
+        return pairs.filter(F.col("met") == self.orders).drop("met")
 
     def _verified(self, pairs: DataFrame, nodes: DataFrame) -> DataFrame:
         """The pairs whose whole sets reach the threshold."""
