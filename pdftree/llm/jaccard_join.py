@@ -33,6 +33,8 @@ from pdftree.llm.shingles import U, order_key, prefix, shingle_set, signature
 SKETCH = "doc_id bigint, n bigint, sig bigint, mins array<bigint>, part int, counts binary"
 #: The count table travels in this many parts.
 PARTS = 16
+#: Bins of the counts that rule out pairs before their sets are fetched.
+BINS = 128
 
 
 def _sketches(bits: int, hashes: int):
@@ -106,7 +108,24 @@ def _prefixes(heavy_blob: bytes, bits: int, orders: int, percent: int):
 def _whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         sets = [shingle_set(x.as_py()) for x in batch.column(0)]
-        yield pa.RecordBatch.from_arrays([pa.array([signature(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "tokens"])
+        spread = [np.bincount((s & U(BINS - 1)).astype(np.int64), minlength=BINS).astype(np.uint32).tobytes() for s in sets]
+        yield pa.RecordBatch.from_arrays(
+            [pa.array([signature(s) for s in sets], pa.int64()), pa.array(spread, pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "spread", "tokens"]
+        )
+
+
+def _close(percent: int):
+    """Pairs whose tokens, counted in BINS bins, do not differ by more than a qualifying pair may: those counts differ no more than the sets do."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ok = []
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                p, q = np.frombuffer(x.as_buffer(), np.uint32).astype(np.int64), np.frombuffer(y.as_buffer(), np.uint32)
+                ok.append((100 + percent) * np.abs(p - q).sum() <= (100 - percent) * (p.sum() + q.sum()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
+
+    return run
 
 
 def _verify(percent: int):
@@ -140,14 +159,10 @@ class JaccardJoin:
         )
         near, roots = self._families(nodes)
         spread = self._residual_rows(roots, heavy)
-        # First a few likely pairs of each component, the best of each of four parts: what they join need not be compared further.
-        pairs = self._residual_pairs(spread).withColumn("part", F.pmod(F.xxhash64("a", "b"), F.lit(4)))
-        best = pairs.groupBy("ca", "cb", "part").agg(F.max(F.struct("k", "a", "b")).alias("p"))
-        own = best.select(F.col("ca").alias("c"), "part", "p").union(best.select("cb", "part", "p")).groupBy("c", "part").agg(F.max("p").alias("p"))
-        likely = materialise(own.select("p.a", "p.b").distinct(), "likely")
+        likely = materialise(self._anchored_pairs(spread), "likely")
         links = near.union(materialise(self._verified(likely, nodes), "links"))
         roots = materialise(components(links), "families")
-        rest = self._residual_pairs(materialise(self._spanning(spread.drop("comp"), roots), "residual")).select("a", "b")
+        rest = self._residual_pairs(materialise(self._spanning(spread.drop("comp"), roots), "residual"))
         links = links.union(materialise(self._verified(rest.join(likely, ["a", "b"], "left_anti"), nodes), "links"))
         roots = components(links)
         named = nodes.select("node", "first_id").join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root"))
@@ -157,7 +172,7 @@ class JaccardJoin:
             "doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")
         )
 
-    def _families(self, nodes: DataFrame, turns: int = 3) -> tuple[DataFrame, DataFrame]:
+    def _families(self, nodes: DataFrame, turns: int = 2) -> tuple[DataFrame, DataFrame]:
         """(links, components) found by verifying, in each min-hash group, one member a component against one of another.
 
         In a family of near copies a member that is too far from the anchor of one turn is mostly near enough to that of the next.
@@ -204,20 +219,35 @@ class JaccardJoin:
         named = rows.join(broadcast_if_small(roots, roots.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
         return named.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi")
 
+    def _anchored_pairs(self, rows: DataFrame) -> DataFrame:
+        """(a, b): each node with the most typical member of its token groups, if that is of another component.
+
+        The most typical node shares most of its prefix with most others: in a family of near copies, the one they were made from.
+        What these pairs join need not be compared further. One row an input row at most is made.
+        """
+        group = Window.partitionBy("o", "token")
+        sized = rows.withColumn("size", F.count("*").over(group))
+        typical = materialise(sized.groupBy("node").agg((F.sum("size") / F.first("n")).alias("typical")), "typical")
+        best = F.max(F.struct("typical", "node", "comp", "n")).over(group)
+        met = rows.join(typical, "node").withColumn("t", best).select("o", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("t.node").alias("a"), F.col("t.n").alias("na"), F.col("t.comp").alias("ca"))
+        p = self.percent
+        return self._enough(met.filter(f"ca <> cb and 100 * least(na, nb) >= {p} * greatest(na, nb)")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
     def _residual_pairs(self, rows: DataFrame) -> DataFrame:
-        """(a, b, k, ca, cb): pairs of different components that share enough prefix tokens under every order; k is their number against the sizes."""
+        """(a, b): pairs of different components that share enough prefix tokens under every order."""
         x = rows.select("o", "token", F.col("node").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
         y = rows.select("o", "token", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
         p = self.percent
-        met = x.join(y, ["o", "token"]).filter(f"a < b and ca <> cb and 100 * least(na, nb) >= {p} * greatest(na, nb)")
-        shared = met.groupBy("a", "b", "o").agg(F.count("*").alias("shared"), *[F.first(c).alias(c) for c in ("na", "nb", "ca", "cb")])
+        return self._enough(x.join(y, ["o", "token"]).filter(f"a < b and ca <> cb and 100 * least(na, nb) >= {p} * greatest(na, nb)"))
+
+    def _enough(self, met: DataFrame) -> DataFrame:
+        """(a, b) of meetings (o, a, b, na, nb) that are enough under every order."""
+        p = self.percent
+        shared = met.groupBy("a", "b", "o").agg(F.count("*").alias("shared"), F.first("na").alias("na"), F.first("nb").alias("nb"))
         need = F.ceil(F.lit(p) * (F.col("na") + F.col("nb")) / F.lit(100 + p) - F.lit(1e-9))
-        short = lambda n: F.col(n) - F.floor((F.lit(p) * F.col(n) + 99) / 100) + 1 - F.col(n)  # noqa: E731  prefix length less n
+        short = lambda n: 1 - F.floor((F.lit(p) * F.col(n) + 99) / 100)  # noqa: E731  prefix length less n
         enough = F.col("shared") >= need + F.least(short("na"), short("nb"))
-        pairs = shared.filter(enough).groupBy("a", "b").agg(
-            F.count("*").alias("met"), (F.sum("shared") / F.first(F.col("na") + F.col("nb"))).alias("k"), F.min(F.least("ca", "cb")).alias("ca"), F.max(F.greatest("ca", "cb")).alias("cb")
-        )
-        return pairs.filter(F.col("met") == self.orders).drop("met")
+        return shared.filter(enough).groupBy("a", "b").agg(F.count("*").alias("k")).filter(F.col("k") == self.orders).select("a", "b")
 
     def _verified(self, pairs: DataFrame, nodes: DataFrame) -> DataFrame:
         """The pairs whose whole sets reach the threshold."""
@@ -226,12 +256,13 @@ class JaccardJoin:
         few = broadcast_if_small(wanted.select("first_id").distinct(), wanted.count())
         texts = self.docs.join(few, F.col("doc_id").eqNullSafe(F.col("first_id")), "left_semi").select("text")
         # A repeated id brings texts that nobody asked for; the join with the pairs leaves them out.
-        sets = materialise(texts.mapInArrow(_whole_sets, "node bigint, tokens binary").dropDuplicates(["node"]), "sets")
-        both = (
-            pairs.join(sets.withColumnsRenamed({"node": "a", "tokens": "ta"}), "a").join(sets.withColumnsRenamed({"node": "b", "tokens": "tb"}), "b")
+        sets = materialise(texts.mapInArrow(_whole_sets, "node bigint, spread binary, tokens binary").dropDuplicates(["node"]), "sets")
+        with_both = lambda pairs, c: (
+            pairs.join(sets.select(F.col("node").alias("a"), F.col(c).alias("ta")), "a").join(sets.select(F.col("node").alias("b"), F.col(c).alias("tb")), "b")
             .select("a", "b", "ta", "tb")
         )
-        return both.mapInArrow(_verify(self.percent), "a bigint, b bigint")
+        near = materialise(with_both(pairs, "spread").mapInArrow(_close(self.percent), "a bigint, b bigint"), "near")
+        return with_both(near, "tokens").mapInArrow(_verify(self.percent), "a bigint, b bigint")
 
 
 def jaccard_components(docs: DataFrame, percent: int = 80, orders: int = 2) -> DataFrame:
