@@ -158,7 +158,7 @@ class JaccardJoin:
             rows.filter("n > 0").groupBy(F.col("sig").alias("node")).agg(F.first("n").alias("n"), F.min("doc_id").alias("first_id"), F.first("mins").alias("mins")), "nodes"
         )
         near, roots = self._families(nodes)
-        spread = self._residual_rows(roots, heavy)
+        spread = self._typical(self._residual_rows(roots, heavy))
         likely = materialise(self._anchored_pairs(spread), "likely")
         links = near.union(materialise(self._verified(likely, nodes), "links"))
         roots = materialise(components(links), "families")
@@ -219,34 +219,50 @@ class JaccardJoin:
         named = rows.join(broadcast_if_small(roots, roots.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
         return named.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi")
 
+    def _typical(self, rows: DataFrame) -> DataFrame:
+        """rows with typical (the mean size of the node's token groups, over its whole size) and left (how many prefix tokens of
+        this order the node has in rows: it cannot share more with a node of another component)."""
+        sized = rows.withColumn("size", F.count("*").over(Window.partitionBy("o", "token")))
+        per_node = sized.groupBy("node").agg((F.sum("size") / F.first("n")).alias("typical"), *[F.count_if(F.col("o") == o).alias(f"left{o}") for o in range(self.orders)])
+        named = rows.join(materialise(per_node, "typical"), "node")
+        left = F.coalesce(*[F.when(F.col("o") == o, F.col(f"left{o}")) for o in range(self.orders)]).cast("int")
+        return materialise(named.withColumn("left", left).drop(*[f"left{o}" for o in range(self.orders)]), "spread")
+
     def _anchored_pairs(self, rows: DataFrame) -> DataFrame:
         """(a, b): each node with the most typical member of its token groups, if that is of another component.
 
         The most typical node shares most of its prefix with most others: in a family of near copies, the one they were made from.
         What these pairs join need not be compared further. One row an input row at most is made.
         """
-        group = Window.partitionBy("o", "token")
-        sized = rows.withColumn("size", F.count("*").over(group))
-        typical = materialise(sized.groupBy("node").agg((F.sum("size") / F.first("n")).alias("typical")), "typical")
-        best = F.max(F.struct("typical", "node", "comp", "n")).over(group)
-        met = rows.join(typical, "node").withColumn("t", best).select("o", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("t.node").alias("a"), F.col("t.n").alias("na"), F.col("t.comp").alias("ca"))
-        p = self.percent
-        return self._enough(met.filter(f"ca <> cb and 100 * least(na, nb) >= {p} * greatest(na, nb)")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        best = F.max(F.struct("typical", "node", "comp", "n", "left")).over(Window.partitionBy("o", "token"))
+        met = rows.withColumn("t", best).select(
+            "o", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("left").alias("lb"),
+            F.col("t.node").alias("a"), F.col("t.n").alias("na"), F.col("t.comp").alias("ca"), F.col("t.left").alias("la"),
+        )
+        return self._enough(met.filter(F.expr("ca <> cb") & self._may_meet())).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
     def _residual_pairs(self, rows: DataFrame) -> DataFrame:
         """(a, b): pairs of different components that share enough prefix tokens under every order."""
-        x = rows.select("o", "token", F.col("node").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
-        y = rows.select("o", "token", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
+        x = rows.select("o", "token", F.col("node").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("left").alias("la"))
+        y = rows.select("o", "token", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("left").alias("lb"))
+        return self._enough(x.join(y, ["o", "token"]).filter(F.expr("a < b and ca <> cb") & self._may_meet()))
+
+    def _least_shared(self):
+        """Prefix tokens that a qualifying pair of sizes na and nb shares at least."""
         p = self.percent
-        return self._enough(x.join(y, ["o", "token"]).filter(f"a < b and ca <> cb and 100 * least(na, nb) >= {p} * greatest(na, nb)"))
+        need = F.ceil(F.lit(p) * (F.col("na") + F.col("nb")) / F.lit(100 + p) - F.lit(1e-9))
+        short = lambda n: 1 - F.floor((F.lit(p) * F.col(n) + 99) / 100)  # noqa: E731  prefix length less n
+        return need + F.least(short("na"), short("nb"))
+
+    def _may_meet(self):
+        """Sizes are near enough, and both have enough prefix tokens left to share."""
+        near = F.expr(f"100 * least(na, nb) >= {self.percent} * greatest(na, nb)")
+        return near & (F.least("la", "lb") >= self._least_shared())
 
     def _enough(self, met: DataFrame) -> DataFrame:
         """(a, b) of meetings (o, a, b, na, nb) that are enough under every order."""
-        p = self.percent
         shared = met.groupBy("a", "b", "o").agg(F.count("*").alias("shared"), F.first("na").alias("na"), F.first("nb").alias("nb"))
-        need = F.ceil(F.lit(p) * (F.col("na") + F.col("nb")) / F.lit(100 + p) - F.lit(1e-9))
-        short = lambda n: 1 - F.floor((F.lit(p) * F.col(n) + 99) / 100)  # noqa: E731  prefix length less n
-        enough = F.col("shared") >= need + F.least(short("na"), short("nb"))
+        enough = F.col("shared") >= self._least_shared()
         return shared.filter(enough).groupBy("a", "b").agg(F.count("*").alias("k")).filter(F.col("k") == self.orders).select("a", "b")
 
     def _verified(self, pairs: DataFrame, nodes: DataFrame) -> DataFrame:
