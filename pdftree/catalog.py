@@ -2,10 +2,23 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
+
 
 def queries() -> dict:
-    return {}
+    from pdftree import experiments
+    from pdftree.operators import gallery, method_queries
+
+    sweeps = {f.__name__: f for f in (experiments.sweep_samples, experiments.sweep_width, experiments.ablate_endpoint_fraction, experiments.model_curve)}
+    return method_queries.QUERIES | gallery.QUERIES | sweeps
+
+
+def oracles() -> dict[str, str]:
+    from pdftree.operators import gallery, method_queries
+
+    return method_queries.ORACLES | gallery.ORACLES
 
 
-def oracles() -> dict:
-    return {}
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The best root split of documents by their lines, by sampled end-points."""
+    return queries()["best_split_docs"](spark, sf_dir)

@@ -11,6 +11,8 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from pdftree.functions.portable import normal
+
 POINT = "struct<x:double,p:double,cdf:double>"
 PDF = f"struct<kind:string,a:double,b:double,mu:double,sigma:double,pts:array<{POINT}>>"
 NULL = "cast(null as double)"
@@ -153,6 +155,13 @@ def cdf_at(pdf, z) -> Column:
     )
 
 
+def cdf_at_points(pdf, z) -> Column:
+    """cdf_at for sampled distributions only: a short expression for inner loops."""
+    z = z if isinstance(z, Column) else F.lit(float(z))
+    below = F.try_element_at(F.filter(_c(pdf)["pts"], lambda e: e["x"] <= z), F.lit(-1))["cdf"]
+    return F.coalesce(below, F.lit(0.0))
+
+
 def mass_between(pdf, lo, hi) -> Column:
     """Mass in (lo, hi]."""
     return cdf_at(pdf, hi) - cdf_at(pdf, lo)

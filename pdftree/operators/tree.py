@@ -154,10 +154,13 @@ def prepared(df: DataFrame, schema: UncertainSchema, mode: str, samples: int = 1
     """Attributes as the mode wants them: whole distributions as points, or their means or medians as single points."""
     collapse = {"mean": pdfs.pdf_mean, "median": pdfs.pdf_median, "mode": pdfs.pdf_mode}
     if mode in collapse:
-        return df.withColumns({c: pdfs.point_pdf(collapse[mode](c)) for c in schema.numeric})
+        return df.withColumns({c: pdfs.point_pdf(F.round(collapse[mode](c), 9)) for c in schema.numeric})
     if mode not in ("dist", "point"):
         raise ValueError(f"no mode {mode}")
-    return df if keep_uniform else df.withColumns({c: pdfs.sampled(c, samples) for c in schema.numeric})
+    if keep_uniform:
+        return df
+    closed = df.agg(*[F.max((F.col(c).isNotNull() & F.col(c)["pts"].isNull()).cast("int")).alias(c) for c in schema.numeric]).first() if schema.numeric else ()
+    return df.withColumns({c: pdfs.sampled(c, samples) for c in schema.numeric if closed[c]})
 
 
 def class_list(df: DataFrame, schema: UncertainSchema, most: int = 32) -> list[str]:
@@ -170,36 +173,47 @@ def class_list(df: DataFrame, schema: UncertainSchema, most: int = 32) -> list[s
 
 def build_tree(
     df: DataFrame, schema: UncertainSchema, mode: str = "dist", plan: Plan | None = None, stop: StopRules | None = None, prune_cf: float | None = None, samples: int = 100,
+    local_tuples: int = 20_000,
 ) -> Tree:
-    """Grow a tree over df and prune it if a confidence is given. Tuples without a label take no part."""
+    """Grow a tree over df and prune it if a confidence is given. Tuples without a label take no part.
+
+    Nodes that at most local_tuples tuples reach are finished in one task each; larger ones are split by distributed search, a
+    level at a time. Both follow the same rules and give the same tree.
+    """
     from pdftree.operators.prune import post_prune
 
     plan, stop = plan or Plan(), stop or StopRules()
     schema.check(df)
     df = df.filter(F.col(schema.label).isNotNull())
     classes = class_list(df, schema)
-    data = prepared(df, schema, mode, samples, plan.strategy == "uniform_ends").select(schema.id, schema.label, schema.weight, *schema.attributes).persist()
+    uniform = plan.strategy == "uniform_ends"
+    data = prepared(df, schema, mode, samples, uniform).select(schema.id, schema.label, schema.weight, *schema.attributes).persist()
     tree = Tree(schema, classes, {}, mode)
     try:
-        _grow(data, tree, plan, stop)
+        _grow(data, tree, plan, stop, 0 if uniform else local_tuples)
     finally:
         data.unpersist()
     return post_prune(tree, prune_cf) if prune_cf is not None else tree
 
 
-def _grow(data: DataFrame, tree: Tree, plan: Plan, stop: StopRules) -> None:
+def _grow(data: DataFrame, tree: Tree, plan: Plan, stop: StopRules, local_tuples: int) -> None:
     n = len(tree.classes)
     boxes, depth = [Box(0)], 0
     parent: dict[int, tuple[int, str | None]] = {0: (-1, None)}
+    small: list[Box] = []
     while boxes:
         level = Level(data, boxes, tree.schema, tree.classes, plan)
-        counts = {r.node: [r[f"t{i}"] for i in range(n)] for r in level.totals.collect()}
+        stats = {r.node: ([r[f"t{i}"] for i in range(n)], r.tuples) for r in level.totals.collect()}
         for b in boxes:
             up, branch = parent[b.node]
-            tree.nodes[b.node] = Node(b.node, up, depth, b, counts.get(b.node, [0.0] * n), branch=branch)
+            tree.nodes[b.node] = Node(b.node, up, depth, b, stats.get(b.node, ([0.0] * n, 0))[0], branch=branch)
         open_ = [b for b in boxes if _may_split(tree.nodes[b.node], stop)]
-        if not open_ or depth >= stop.max_depth:
-            return
+        if depth >= stop.max_depth:
+            break
+        small += [b for b in open_ if stats[b.node][1] <= local_tuples]
+        open_ = [b for b in open_ if stats[b.node][1] > local_tuples]
+        if not open_:
+            break
         level = Level(data, open_, tree.schema, tree.classes, plan) if len(open_) < len(boxes) else level
         scored, cost = level.search()
         scored = scored.persist()
@@ -208,6 +222,57 @@ def _grow(data: DataFrame, tree: Tree, plan: Plan, stop: StopRules) -> None:
         scored.unpersist()
         boxes = list(_children(tree, open_, best, level, plan, stop, parent))
         depth += 1
+    if small:
+        _finish(data, tree, small, plan, stop)
+
+
+def _local_tuples(pdf, schema: UncertainSchema, classes: list[str]):
+    """Arrow-made pandas rows of one group as arrays."""
+    from pdftree.plans.local import Tuples
+
+    points = lambda v: None if v is None or v["pts"] is None else ([e["x"] for e in v["pts"]], [e["p"] for e in v["pts"]])
+    maps = lambda v: None if v is None else dict(v)
+    return Tuples.of(pdf[schema.label].tolist(), pdf[schema.weight].to_numpy(float), [[points(v) for v in pdf[c]] for c in schema.numeric], [[maps(v) for v in pdf[c]] for c in schema.categorical], classes)
+
+
+def _finish(data: DataFrame, tree: Tree, boxes: list[Box], plan: Plan, stop: StopRules) -> None:
+    """Grow the subtrees of small nodes, one task a node, and hang them into the tree."""
+    from pdftree.plans.masses import assign_mass
+
+    schema, classes = tree.schema, tree.classes
+    at = assign_mass(data, boxes, schema, True).select("node", schema.id, schema.label, schema.weight, *schema.attributes)
+    todo, depths = {b.node: b for b in boxes}, {b.node: tree.nodes[b.node].depth for b in boxes}
+
+    def one(pdf):
+        import pandas as pd
+
+        from pdftree.plans.local import grow
+
+        node = int(pdf["node"].iloc[0])
+        pdf = pdf.sort_values(schema.id, kind="stable")
+        found = grow(_local_tuples(pdf, schema, classes), todo[node], plan, stop, depths[node])
+        rows = [{**f, "box": {"bounds": {str(a): [None if math.isinf(v) else v for v in b] for a, b in f["box"].bounds.items()}, "cats": f["box"].cats, "missing": f["box"].missing}} for f in found]
+        return pd.DataFrame({"node": [node], "subtree": [json.dumps(rows)]})
+
+    for r in at.groupBy("node").applyInPandas(one, "node int, subtree string").collect():
+        _hang(tree, r.node, json.loads(r.subtree))
+
+
+def _hang(tree: Tree, root: int, found: list[dict]) -> None:
+    first = max(tree.nodes) + 1
+    number = {f["id"]: root if f["id"] == 0 else first + f["id"] - 1 for f in found}
+    for f in found:
+        i = number[f["id"]]
+        b = f["box"]
+        bounds = {int(a): (-INF if v[0] is None else v[0], INF if v[1] is None else v[1]) for a, v in b["bounds"].items()}
+        box = Box(i, bounds, {int(a): v for a, v in b["cats"].items()}, {int(a): v for a, v in b["missing"].items()})
+        if f["cost"]:
+            tree.cost.append({"node": i, **f["cost"]})
+        if f["id"] == 0:
+            tree.nodes[root].attr, tree.nodes[root].z = f["attr"], f["z"]
+            continue
+        tree.nodes[i] = Node(i, number[f["up"]], f["depth"], box, f["counts"], f["attr"], f["z"], f["branch"])
+        tree.nodes[number[f["up"]]].children.append(i)
 
 
 def _may_split(node: Node, stop: StopRules) -> bool:

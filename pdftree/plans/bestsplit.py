@@ -66,7 +66,7 @@ class Level:
 
     def __init__(self, df: DataFrame, boxes: list[Box], schema: UncertainSchema, classes: list[str], plan: Plan):
         self.schema, self.classes, self.plan, self.n = schema, classes, plan, len(classes)
-        self.at = assign_mass(df, boxes, schema)
+        self.at = assign_mass(df, boxes, schema, plan.strategy != "uniform_ends")
         self.totals = node_totals(self.at, classes, schema)
 
     # --- tables -------------------------------------------------------------------------------------------------
@@ -151,7 +151,7 @@ class Level:
         if s == "uniform_ends":
             scored = self.uniform_points().filter("candidate").select(*BY, "x", "score", F.lit("end").alias("origin"))
         else:
-            points = self.points()
+            points = self.points().persist()  # every strategy reads it several times; a lost part is computed again
             ends = points.filter("candidate and is_end")
             inner = points.filter("candidate and not is_end")
             if s == "exhaustive":
@@ -181,11 +181,12 @@ class Level:
 
     def _sampled(self, points: DataFrame, cats: DataFrame | None) -> tuple[DataFrame, DataFrame, DataFrame]:
         """Ends scored, inner points scored and one row a bound, of the two-round search over a sample of the end-points."""
-        points = number_intervals(endpoint_sample(points, self.plan.endpoint_frac), "is_coarse", "wide")
+        points = number_intervals(endpoint_sample(points, self.plan.endpoint_frac), "is_coarse", "wide").persist()
         coarse = points.filter("candidate and is_coarse")
         table = interval_table(points, self.n, "wide", "is_coarse")
         first = self._bounded(table, self._best(coarse, cats, ["node"]), ["node"])
-        alive = points.join(F.broadcast(first.filter("survives").select(*BY, "wide")), [*BY, "wide"], "left_semi")
+        first = first.persist()
+        alive = points.join(F.broadcast(first.filter("survives").select(*BY, "wide")), [*BY, "wide"], "left_semi").persist()
         fresh = alive.filter("candidate and is_end and not is_coarse")
         ends = coarse.unionByName(fresh)
         # Inner intervals of what is left; their first one begins at a coarse end that lies outside, so bounds come from counts, not from neighbours.
@@ -207,6 +208,10 @@ def best_split(df: DataFrame, schema: UncertainSchema, classes: list[str], plan:
         for c in schema.numeric:
             if df.filter(F.col(c)["kind"] != "uniform").limit(1).count():
                 raise ValueError(f"uniform_ends needs closed-form uniform distributions; {c} has others")
+    else:
+        from pdftree.operators.tree import prepared
+
+        df = prepared(df, schema, "dist")  # closed forms become points
     scored, cost = Level(df, boxes or [Box(0)], schema, classes, plan).search()
     return argmin(scored), cost
 
