@@ -220,12 +220,13 @@ class JaccardJoin:
         return named.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi")
 
     def _typical(self, rows: DataFrame) -> DataFrame:
-        """rows with typical (the mean size of the node's token groups, over its whole size) and left (how many prefix tokens of
-        this order the node has in rows: it cannot share more with a node of another component)."""
+        """rows with typical (the mean size of the node's token groups, over its whole size) and left (how many prefix tokens the
+        node has in rows under the order that leaves it fewest: it cannot share more with a node of another component)."""
         sized = rows.withColumn("size", F.count("*").over(Window.partitionBy("o", "token")))
         per_node = sized.groupBy("node").agg((F.sum("size") / F.first("n")).alias("typical"), *[F.count_if(F.col("o") == o).alias(f"left{o}") for o in range(self.orders)])
         named = rows.join(materialise(per_node, "typical"), "node")
-        left = F.coalesce(*[F.when(F.col("o") == o, F.col(f"left{o}")) for o in range(self.orders)]).cast("int")
+        left = [F.col(f"left{o}") for o in range(self.orders)]
+        left = (F.least(*left) if self.orders > 1 else left[0]).cast("int")  # a pair must share enough under every order
         return materialise(named.withColumn("left", left).drop(*[f"left{o}" for o in range(self.orders)]), "spread")
 
     def _anchored_pairs(self, rows: DataFrame) -> DataFrame:
