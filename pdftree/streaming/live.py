@@ -38,7 +38,7 @@ def once_each(events: DataFrame, keys: list[str], ts: str = "ts", late: str = "1
     return events.withWatermark(ts, late).dropDuplicatesWithinWatermark(keys)
 
 
-def running_histograms(events: DataFrame, key: str, value: str, lo: float, hi: float, bins: int = 32, idle: str = "1 day") -> DataFrame:
+def running_histograms(events: DataFrame, key: str, value: str, lo: float, hi: float, bins: int = 32, idle_ms: int = 86_400_000) -> DataFrame:
     """(key, n, counts) after each micro-batch: a histogram of all readings so far on a fixed grid; dropped when a key is idle."""
     def update(k: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -50,7 +50,7 @@ def running_histograms(events: DataFrame, key: str, value: str, lo: float, hi: f
             for i, c in place.value_counts().items():
                 counts[i] += int(c)
         state.update((counts,))
-        state.setTimeoutDuration(idle)
+        state.setTimeoutDuration(idle_ms)
         yield pd.DataFrame({"key": [k[0]], "n": [sum(counts)], "counts": [counts]})
 
     kind = dict(events.dtypes)[key]
