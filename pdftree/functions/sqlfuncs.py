@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, StructField, StructType
 
 from pdftree.functions.pdfs import PDF
 
@@ -20,7 +21,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("unfold_pdf", UnfoldPdf)
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def normal_cdf_exact(z: pd.Series) -> pd.Series:
     """Standard normal distribution function to full precision."""
     from math import erf, sqrt
@@ -28,7 +29,7 @@ def normal_cdf_exact(z: pd.Series) -> pd.Series:
     return z.map(lambda v: 0.5 * (1 + erf(v / sqrt(2))), na_action="ignore")
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def cdf_lookup(xs: pd.Series, cdf: pd.Series, z: pd.Series) -> pd.Series:
     """Mass at or below z by binary search in arrays of points and running shares."""
     import numpy as np
@@ -42,7 +43,7 @@ def cdf_lookup(xs: pd.Series, cdf: pd.Series, z: pd.Series) -> pd.Series:
     return pd.Series([one(x, c, v) for x, c, v in zip(xs, cdf, z, strict=True)], dtype=float)
 
 
-@udtf(returnType="x double, p double, cdf double")
+@udtf(returnType=StructType([StructField(c, DoubleType()) for c in ("x", "p", "cdf")]))
 class UnfoldPdf:
     """Rows (x, p, cdf) of a sampled distribution."""
 
