@@ -38,8 +38,8 @@ def once_each(events: DataFrame, keys: list[str], ts: str = "ts", late: str = "1
     return events.withWatermark(ts, late).dropDuplicatesWithinWatermark(keys)
 
 
-def running_histograms(events: DataFrame, key: str, value: str, lo: float, hi: float, bins: int = 32, idle_ms: int = 86_400_000) -> DataFrame:
-    """(key, n, counts) after each micro-batch: a histogram of all readings so far on a fixed grid; dropped when a key is idle."""
+def running_histograms(events: DataFrame, key: str, value: str, lo: float, hi: float, bins: int = 32, idle_ms: int | None = 86_400_000) -> DataFrame:
+    """(key, n, counts) after each micro-batch: a histogram of all readings so far on a fixed grid; dropped when a key is idle (never, if idle_ms is None)."""
     def update(k: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
             state.remove()
@@ -50,12 +50,13 @@ def running_histograms(events: DataFrame, key: str, value: str, lo: float, hi: f
             for i, c in place.value_counts().items():
                 counts[i] += int(c)
         state.update((counts,))
-        state.setTimeoutDuration(idle_ms)
+        if idle_ms is not None:
+            state.setTimeoutDuration(idle_ms)
         yield pd.DataFrame({"key": [k[0]], "n": [sum(counts)], "counts": [counts]})
 
     kind = dict(events.dtypes)[key]
     rows = events.select(F.col(key).alias("key"), F.col(value).cast("double").alias("value"))
-    return rows.groupBy("key").applyInPandasWithState(update, f"key {kind}, n bigint, counts array<bigint>", "counts array<bigint>", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    return rows.groupBy("key").applyInPandasWithState(update, f"key {kind}, n bigint, counts array<bigint>", "counts array<bigint>", "update", GroupStateTimeout.NoTimeout if idle_ms is None else GroupStateTimeout.ProcessingTimeTimeout)
 
 
 def histogram_pdf(counts, lo: float, hi: float, bins: int = 32):

@@ -90,7 +90,7 @@ def test_streams_equal_batch(spark, tmp_path):
     windows = run(live.windowed_pdfs(stream, "user_id", "value", length="1 day"), "append", "w")
     assert windows.count() > 0
     assert windows.select(F.max(F.abs(F.aggregate("pdf.pts", F.lit(0.0), lambda s, e: s + e["p"]) - 1))).first()[0] < 1e-9
-    hist = run(live.running_histograms(stream, "user_id", "value", 0.0, 500.0, 16), "update", "h")
+    hist = run(live.running_histograms(stream, "user_id", "value", 0.0, 500.0, 16, idle_ms=None), "update", "h")
     last = hist.groupBy("key").agg(F.max("n").alias("n"))
     assert last.agg(F.sum("n")).first()[0] == ev.count()
     assert run(live.once_each(stream, ["user_id", "ts"]), "append", "o").count() == ev.dropDuplicates(["user_id", "ts"]).count()
