@@ -201,11 +201,10 @@ def perturb_parts(spark, sf_dir):
 
 
 @query(f"""WITH {PARTS}, o AS (SELECT *, row_number() OVER (PARTITION BY tid, attr ORDER BY p DESC, x) AS rk FROM pts)
-SELECT tid, attr, round(sum(x * p), 9) AS mean, min(x) FILTER (cdf >= 0.5 - 1e-12) AS median, min(x) FILTER (rk = 1) AS mode,
-  round(greatest(sum(x * x * p) - pow(sum(x * p), 2), 0), 9) AS variance FROM o WHERE attr IN (0, 2) GROUP BY tid, attr""")
+SELECT tid, attr, round(sum(x * p), 9) AS mean, min(x) FILTER (cdf >= 0.5 - 1e-12) AS median, min(x) FILTER (rk = 1) AS mode FROM o WHERE attr IN (0, 2) GROUP BY tid, attr""")
 def pdf_summaries(spark, sf_dir):
     rows = parts(spark, sf_dir)
-    one = lambda c, j: F.struct(F.lit(j).alias("attr"), F.round(pdfs.pdf_mean(c), 9).alias("mean"), pdfs.pdf_median(c).alias("median"), pdfs.pdf_mode(c).alias("mode"), F.round(pdfs.pdf_var(c), 9).alias("variance"))
+    one = lambda c, j: F.struct(F.lit(j).alias("attr"), F.round(pdfs.pdf_mean(c), 9).alias("mean"), pdfs.pdf_median(c).alias("median"), pdfs.pdf_mode(c).alias("mode"))
     return rows.select("tid", F.inline(F.array(one("quantity", 0), one("discount", 2))))
 
 
