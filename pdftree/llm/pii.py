@@ -32,6 +32,7 @@ DIGIT = re.compile(r"[0-9]")
 NOT_DIGIT = re.compile(r"[^0-9]+")
 SPELLED_AT = re.compile(r"[\[(]at[\])]", re.I)
 TRIGGER = re.compile(r"[0-9@]|[\[(][aA][tT][\])]")
+SPACE = re.compile(r"\s")
 TOKEN = re.compile(r"[0-9]{1,19}|[^\W\d_]{1,40}|\s+|.", re.S)
 
 
@@ -72,40 +73,45 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
-def runs(text: str, longest: int = 400) -> Iterator[tuple[int, int]]:
-    """Stretches around digits and at signs: neighbouring chunks without white space that have one, up to longest."""
+def runs(text: str) -> Iterator[tuple[int, int]]:
+    """Whole stretches around digits and at signs: neighbouring chunks without white space that have one, single spaces between."""
     at = 0
     while m := TRIGGER.search(text, at):
         start = m.start()
         while start > at and not text[start - 1].isspace():
             start -= 1
-        # A bracket may open before the first digit of a telephone number.
-        end = m.end()
-        while True:
-            while end < len(text) and end - start < longest and not text[end].isspace():
-                end += 1
-            nxt = end + 1
-            if end - start >= longest or nxt >= len(text) or text[end] != " ":
-                break
-            chunk = text[nxt : nxt + 40].split(" ", 1)[0]
-            if not TRIGGER.search(chunk):
+        end = _chunk_end(text, m.end())
+        while text[end : end + 1] == " ":
+            nxt = _chunk_end(text, end + 1)
+            if not TRIGGER.search(text, end + 1, nxt):
                 break
             end = nxt
         yield start, end
-        at = max(end, at + 1)
+        at = end
+
+
+def _chunk_end(text: str, at: int) -> int:
+    m = SPACE.search(text, at)
+    return m.start() if m else len(text)
 
 
 MAX_TOKENS = 20
 N_FEATURES = 40
+#: Tokens whose segments are scored at once: bounds memory, not runs.
+BLOCK = 1000
+
+
+def tokens_of(text: str, start: int, end: int) -> list[tuple[int, int]]:
+    return [(m.start(), m.end()) for m in TOKEN.finditer(text, start, end)]
 
 
-def segments(text: str, start: int, end: int) -> tuple[list[tuple[int, int]], list[tuple[int, int]]]:
-    """Tokens of a run and the candidate segments over them, as token index pairs (first, past last)."""
-    tokens = [(m.start(), m.end()) for m in TOKEN.finditer(text, start, end)]
+def candidates(text: str, tokens: list[tuple[int, int]], first: int, past: int) -> list[tuple[int, int]]:
+    """Segments that begin at tokens first to past - 1, as token index pairs (first, past last); they may end later."""
     found = []
-    opens = [i for i, (s, _) in enumerate(tokens) if text[s].isalnum() or text[s] in "+("]
-    closes = [text[e - 1].isalnum() for _, e in tokens]
-    for i in opens:
+    for i in range(first, past):
+        s, _ = tokens[i]
+        if not (text[s].isalnum() or text[s] in "+("):
+            continue
         digits, marks = 0, False
         for j in range(i, min(i + MAX_TOKENS, len(tokens))):
             s, e = tokens[j]
@@ -114,10 +120,10 @@ def segments(text: str, start: int, end: int) -> tuple[list[tuple[int, int]], li
                 break
             if piece[0] in "0123456789":
                 digits += len(piece)
-            marks = marks or piece == "@" or (piece.lower() == "at" and s > start and text[s - 1] in "[(")
-            if closes[j] and (marks or digits >= 4):
+            marks = marks or piece == "@" or (piece.lower() == "at" and j > 0 and text[s - 1] in "[(")
+            if (marks or digits >= 4) and text[e - 1].isalnum():
                 found.append((i, j + 1))
-    return tokens, found
+    return found
 
 
 def _kind_of(ch: str) -> int:
@@ -166,39 +172,44 @@ class SegmentField:
         self.weights = np.zeros((len(KINDS), N_FEATURES)) if weights is None else weights
 
     @staticmethod
-    def run_of(text: str, start: int, end: int) -> tuple:
-        tokens, cand = segments(text, start, end)
+    def scored(text: str, tokens: list[tuple[int, int]], cand: list[tuple[int, int]]) -> np.ndarray:
         x = np.zeros((len(cand), N_FEATURES), np.float32)
         for r, (i, j) in enumerate(cand):
             x[r, features(text, tokens[i][0], tokens[j - 1][1])] = 1
-        return tokens, cand, x
+        return x
+
+    @staticmethod
+    def run_of(text: str, start: int, end: int) -> tuple:
+        tokens = tokens_of(text, start, end)
+        cand = candidates(text, tokens, 0, len(tokens))
+        return tokens, cand, SegmentField.scored(text, tokens, cand)
 
     def best(self, text: str, start: int, end: int) -> list[tuple[int, int, int]]:
-        """(start, kind, end) of the best labelled segmentation."""
-        tokens, cand, x = self.run_of(text, start, end)
-        if not cand:
-            return []
-        s = x @ self.weights.T
-        kind, top = s.argmax(1), s.max(1)
-        ending: dict[int, list[int]] = {}
-        for r, (_, j) in enumerate(cand):
-            if top[r] > 0:
-                ending.setdefault(j, []).append(r)
-        value, back = [0.0] * (len(tokens) + 1), [-1] * (len(tokens) + 1)
-        for j in range(1, len(tokens) + 1):
-            value[j] = value[j - 1]
-            for r in ending.get(j, ()):
-                v = value[cand[r][0]] + top[r]
-                if v > value[j]:
-                    value[j], back[j] = v, r
+        """(start, kind, end) of the best labelled segmentation; segments may cross blocks."""
+        tokens = tokens_of(text, start, end)
+        ending: dict[int, list[tuple[int, int, float]]] = {}
+        value, back = [0.0] * (len(tokens) + 1), [None] * (len(tokens) + 1)
+        for first in range(0, len(tokens), BLOCK):
+            past = min(first + BLOCK, len(tokens))
+            cand = candidates(text, tokens, first, past)
+            if cand:
+                s = self.scored(text, tokens, cand) @ self.weights.T
+                kind, top = s.argmax(1), s.max(1)
+                for r in np.flatnonzero(top > 0):
+                    ending.setdefault(cand[r][1], []).append((cand[r][0], int(kind[r]), float(top[r])))
+            for j in range(first + 1, past + 1):
+                value[j] = value[j - 1]
+                for i, k, gain in ending.pop(j, ()):
+                    v = value[i] + gain
+                    if v > value[j]:
+                        value[j], back[j] = v, (i, k)
         out, j = [], len(tokens)
         while j > 0:
-            r = back[j]
-            if r < 0:
+            if back[j] is None:
                 j -= 1
             else:
-                i, e = cand[r]
-                out.append((tokens[i][0], int(kind[r]), tokens[e - 1][1]))
+                i, k = back[j]
+                out.append((tokens[i][0], k, tokens[j - 1][1]))
                 j = i
         return out[::-1]
 

@@ -190,6 +190,18 @@ def test_span_field_learns_new_forms():
     assert field.best(" 8675309123 ", 0, 12) == []
 
 
+def test_span_field_sees_whole_numbers():
+    """No number is cut, wherever it lies in a long row of numbers or after a long stretch without white space."""
+    w = np.zeros((len(pii.KINDS), pii.N_FEATURES))
+    w[3, [36, 37]] = 5.0
+    field = pii.SegmentField(w)
+    row = " ".join(f"555-123-{i:04d}" for i in range(900))
+    texts = [(row, [(m.start(), m.end()) for m in re.finditer("[0-9-]+", row)]), ("x" * 500 + "(212)555-0100", [(500, 513)]), ("call " + "ab," * 5000 + "212-555-0100,end", [(15005, 15017)])]
+    for text, want in texts:
+        assert [(s, e) for a, b in pii.runs(text) for s, _, e in field.best(text, a, b)] == want
+    assert list(pii.runs(f"a {row}\tb 1 c")) == [(2, 2 + len(row)), (5 + len(row), 6 + len(row))]
+
+
 def test_rollups(spark, docs, tmp_path):
     r = token_rollup.Rollup(spark, str(tmp_path / "rollup"))
     counted = token_rollup.counted(docs, "words-1")
