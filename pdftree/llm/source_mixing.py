@@ -1,9 +1,10 @@
 """Mixing sources to target weights by iterative proportional fitting, in DataFrame functions only.
 
 Token totals of (source, language, topic) cells are raked in turn to the three target marginals. The ratio of a cell's
-fitted to its own weight, times the wished share of all tokens, is the expected number of copies of each of its documents;
-up to 1 it is the sampling probability, above 1 it is left as a weight. A document stays when a number drawn from a hash
-of its id is below the probability, so samples are reproducible and nested in the rate.
+fitted to its own weight, times the wished share of all tokens, is the expected number of copies of each of its documents:
+its whole part always, one more when a number drawn from a hash of the id is below the rest, so samples are reproducible and
+nested in the rate. sample_mixed returns these copies and rakes until every marginal is within residual of its target; the
+query instead returns each document once with its ratio, and says whether it is kept at all.
 
 Targets default to tempered shares (share ** temper, normalised): large sources are cut, small ones lifted.
 Cells are few (keys met, not rows) and are fitted in one task while their counted number is within max_cells, over all tasks beyond it.
@@ -14,6 +15,8 @@ keeps its cell's probability; cells without tokens have ratio 1; repeated ids sh
 
 from __future__ import annotations
 
+import warnings
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -45,12 +48,26 @@ def described(docs: DataFrame, topic: Column | None = None) -> DataFrame:
     })
 
 
-def fitted_cells(rows: DataFrame, tempers: dict[str, float], rate: float, rounds: int, max_cells: int = 1_000_000) -> DataFrame:
-    """(_source, _lang, _topic, ratio) of each cell: expected copies of its documents."""
+def _one_task(cells: DataFrame, max_cells: int) -> DataFrame:
+    """While cells are few one task has them all: windows over them need no exchange."""
+    return cells.coalesce(1) if cells.count() <= max_cells else cells
+
+
+def _farthest(cells: DataFrame) -> float:
+    """Greatest relative distance of a marginal from its target."""
+    gaps = [F.abs(F.sum("x").over(Window.partitionBy(f"_{d}")) / F.col(f"target_{d}") - 1) for d in DIMENSIONS]
+    return cells.select(F.greatest(*gaps).alias("gap")).agg(F.max("gap")).first()[0] or 0.0
+
+
+def fitted_cells(rows: DataFrame, tempers: dict[str, float], rate: float, rounds: int, max_cells: int = 1_000_000, residual: float | None = None) -> DataFrame:
+    """(_source, _lang, _topic, ratio) of each cell: expected copies of its documents.
+
+    With a residual, raking goes on after rounds until no marginal is farther than that from its target. Targets that the cells
+    met cannot reach (the distance falls by less than 5 % in ten rounds) are reported by a warning.
+    """
     cells = materialise(rows.groupBy("_source", "_lang", "_topic").agg(F.sum("_tokens").cast("double").alias("own")), "cells")
     whole = Window.partitionBy(F.lit(0))
-    if cells.count() <= max_cells:
-        cells = cells.coalesce(1)  # one task has every cell: the windows below need no exchange
+    cells = _one_task(cells, max_cells)
     cells = cells.filter("own > 0").withColumns({"total": F.sum("own").over(whole), "x": F.col("own")})
     for d in DIMENSIONS:
         by = Window.partitionBy(f"_{d}")
@@ -58,25 +75,39 @@ def fitted_cells(rows: DataFrame, tempers: dict[str, float], rate: float, rounds
         # Each key's tempered share counts once: spread it over the key's cells before summing.
         cells = cells.withColumn(f"target_{d}", F.col("p") / F.sum(F.col("p") * F.col("own") / (F.col("m") * F.col("total"))).over(whole) * F.col("total"))
     cells = cells.drop("m", "p")
-    for turn in range(rounds):
+    turn, gap = 0, None
+    while True:
+        if turn >= rounds and turn % 10 == 0:
+            if residual is None:
+                break
+            last, gap = gap, _farthest(cells)
+            if gap <= residual:
+                break
+            if last is not None and gap > 0.95 * last:
+                warnings.warn(f"source mixing: marginals stay up to {gap:.3g} from their targets after {turn} rounds", stacklevel=2)
+                break
+        elif turn >= rounds and residual is None:
+            break
         for d in DIMENSIONS:
             cells = cells.withColumn("x", F.col("x") * F.col(f"target_{d}") / F.sum("x").over(Window.partitionBy(f"_{d}")))
-        if turn % 10 == 9:
-            cells = materialise(cells, "raked")
-            cells = cells.coalesce(1) if cells.count() <= max_cells else cells
+        turn += 1
+        if turn % 10 == 0:
+            cells = _one_task(materialise(cells, "raked"), max_cells)
     return cells.select("_source", "_lang", "_topic", (F.lit(rate) * F.col("x") / F.col("own")).alias("ratio"))
 
 
 def mixed(
     docs: DataFrame, rate: float = 0.8, tempers: dict[str, float] | None = None, rounds: int = 20, salt: str = "mix", topic: Column | None = None,
+    residual: float | None = None,
 ) -> DataFrame:
-    """docs with _source, _lang, _topic, _tokens, _ratio, _probability, _draw and _kept added; every row is returned."""
+    """docs with _source, _lang, _topic, _tokens, _ratio, _probability, _draw, _kept and _copies added; every row is returned."""
     rows = described(docs, topic)
-    cells = fitted_cells(rows, tempers or {"source": 0.7, "lang": 0.8, "topic": 0.9}, rate, rounds)
+    cells = fitted_cells(rows, tempers or {"source": 0.7, "lang": 0.8, "topic": 0.9}, rate, rounds, residual=residual)
     cells = materialise(cells.withColumnRenamed("ratio", "_ratio"), "ratios")
     out = rows.join(broadcast_if_small(cells, cells.count()), ["_source", "_lang", "_topic"], "left").withColumn("_ratio", F.coalesce("_ratio", F.lit(1.0)))
     out = out.withColumns({"_probability": F.least(F.col("_ratio"), F.lit(1.0)), "_draw": unit_draw(F.col("doc_id"), salt=salt)})
-    return out.withColumn("_kept", F.col("_draw") < F.col("_probability"))
+    whole = F.floor("_ratio")
+    return out.withColumns({"_kept": F.col("_draw") < F.col("_probability"), "_copies": (whole + (F.col("_draw") < F.col("_ratio") - whole).cast("int")).cast("int")})
 
 
 def mixing_query(docs: DataFrame) -> DataFrame:
@@ -86,6 +117,6 @@ def mixing_query(docs: DataFrame) -> DataFrame:
     )
 
 
-def sample_mixed(docs: DataFrame, **params) -> DataFrame:
-    """The rows of docs that the sample keeps; same columns."""
-    return mixed(docs, **params).filter("_kept").select(*docs.columns)
+def sample_mixed(docs: DataFrame, residual: float = 1e-6, **params) -> DataFrame:
+    """The sample: each row of docs as often as its ratio says; same columns."""
+    return mixed(docs, residual=residual, **params).withColumn("_copy", F.explode(F.array_repeat(F.lit(0), F.col("_copies")))).select(*docs.columns)

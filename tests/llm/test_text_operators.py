@@ -231,6 +231,28 @@ def test_mixing_meets_targets(docs):
     assert out.count() == len(fixture()) and source_mixing.sample_mixed(docs).columns == docs.columns
 
 
+def test_sample_meets_targets(spark):
+    """A hot source is cut to its tempered share and the small ones are lifted by copies, so all tokens are there again."""
+    rows = [(i, "a b c d", "en", "hot" if i % 3 == 0 else f"s{i % 67}", 7) for i in range(6000)]
+    got = source_mixing.sample_mixed(spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint"), rate=1.0).groupBy("source").count().collect()
+    total, hot = sum(r["count"] for r in got), next(r["count"] for r in got if r.source == "hot")
+    own = [sum(r[3] == s for r in rows) / 6000 for s in {r[3] for r in rows}]
+    assert hot / total == pytest.approx((1 / 3) ** 0.7 / sum(x**0.7 for x in own), abs=0.012)
+    assert total == pytest.approx(6000, rel=0.03)
+
+
+def test_raking_until_residual(spark):
+    """Sources that nearly fix the language need more than the 20 rounds of the query."""
+    counts = {("a", "x"): 700, ("a", "y"): 14, ("b", "x"): 6, ("b", "y"): 280}
+    rows = [(0, "w " * n, lang, source, n) for (source, lang), n in counts.items()]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    out = source_mixing.mixed(docs, rate=1.0, topic=F.lit("t"), residual=1e-6)
+    for dim, temper in (("_source", 0.7), ("_lang", 0.8)):
+        cells = out.groupBy(dim).agg(F.sum(F.col("_tokens") * F.col("_ratio")).alias("x"), F.sum("_tokens").alias("own")).collect()
+        norm = sum((c.own / 1000) ** temper for c in cells)
+        assert [c.x / 1000 for c in cells] == pytest.approx([(c.own / 1000) ** temper / norm for c in cells], rel=2e-6)
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], DOCS)
     labels = spark.createDataFrame([], "doc_id bigint, toxic int")
