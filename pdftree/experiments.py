@@ -1,7 +1,7 @@
 """Experiment workloads: accuracy and cost over error models, widths, noise, sample counts, strategies and measures.
 
-One trial (a fold of a setting) builds and tests one tree inside one task, so a grid of trials runs in parallel. A trial holds
-its whole dataset, which must not exceed MOST_TUPLES; larger data go through build_tree and predict.
+One trial (a fold of a setting) builds and tests one tree. Up to MOST_TUPLES tuples it does so inside one task that holds the
+whole dataset, so a grid of trials runs in parallel; larger data go through build_tree and predict, one trial after the other.
 """
 
 from __future__ import annotations
@@ -18,9 +18,10 @@ from pyspark.sql import functions as F
 from pdftree.functions import pdfs
 from pdftree.functions.portable import fold_of, normal
 from pdftree.operators import evaluate
-from pdftree.operators.tree import StopRules
+from pdftree.operators.predict import classified_by_join
+from pdftree.operators.tree import StopRules, build_tree
 from pdftree.plans.bestsplit import Plan
-from pdftree.plans.schema import Box
+from pdftree.plans.schema import Box, UncertainSchema
 from pdftree.sources import datasets as ds
 from pdftree.sources.tables import load
 
@@ -47,10 +48,10 @@ def settings(dataset: str, folds: Iterable[int], **grid) -> list[dict]:
 
 
 def run_trials(data: DataFrame, trials: list[dict], attrs: int, stop: StopRules | None = None) -> DataFrame:
-    """Results of the trials on data; each trial is one group of data's rows."""
+    """Results of the trials on data; each trial is one group of data's rows while these fit a task."""
     stop = stop or StopRules(max_depth=6, min_weight=4, min_gain=0.01)
     if data.limit(MOST_TUPLES + 1).count() > MOST_TUPLES:
-        raise ValueError("too many tuples for trials; grow a tree with build_tree")
+        return data.sparkSession.createDataFrame([distributed_trial(data, t, attrs, stop) for t in trials], RESULT)
     plan = data.sparkSession.createDataFrame([(i, json.dumps(t)) for i, t in enumerate(trials)], "number int, setting string")
     rows = data.crossJoin(F.broadcast(plan)).repartition(len(trials), "number")
 
@@ -71,6 +72,52 @@ def _column(frame: pd.DataFrame, j: int, t: dict, span: float) -> list:
     return [None if x is None else (x, p) for x, p in zip(xs, ps, strict=True)]
 
 
+def _spans(data: DataFrame, attrs: int) -> list[float]:
+    r = data.agg(*[(F.max(F.array_max(f"xs{j}")) - F.min(F.array_min(f"xs{j}"))).alias(f"s{j}") for j in range(attrs)]).first()
+    return [float(x or 0.0) for x in r]
+
+
+def _distributions(data: DataFrame, t: dict, attrs: int) -> DataFrame:
+    """(tid, label, fold, w, a0, a1, ...): the distributions that a trial's setting makes of data."""
+    if t["u"] > 0:
+        spans = _spans(data.select(*[F.slice(f"xs{j}", 1, 1).alias(f"xs{j}") for j in range(attrs)]), attrs)
+        data = data.withColumns({f"xs{j}": F.array(F.col(f"xs{j}")[0] + F.col(f"z{j}") * t["u"] / 4 * spans[j]) for j in range(attrs)})
+    spans = _spans(data, attrs)
+
+    def made(frames: Iterable[pd.DataFrame]) -> Iterable[pd.DataFrame]:
+        for frame in frames:
+            out = frame[["tid", "label", "fold"]].copy()
+            for j in range(attrs):
+                column = _column(frame, j, t, spans[j])
+                out[f"x{j}"] = pd.Series([None if c is None else np.asarray(c[0], float) for c in column], frame.index, object)
+                out[f"p{j}"] = pd.Series([None if c is None else np.asarray(c[1], float) for c in column], frame.index, object)
+                out[f"c{j}"] = pd.Series([None if c is None else np.append(np.cumsum(c[1])[:-1], 1.0) for c in column], frame.index, object)
+            yield out
+
+    plain = data.mapInPandas(made, f"tid {dict(data.dtypes)['tid']}, label string, fold int, " + ", ".join(f"{k}{j} array<double>" for j in range(attrs) for k in "xpc"))
+    pdf = lambda j: F.when(F.col(f"x{j}").isNotNull(), pdfs.from_points(F.arrays_zip(F.col(f"x{j}").alias("x"), F.col(f"p{j}").alias("p"), F.col(f"c{j}").alias("cdf"))))
+    return plain.select("tid", "label", "fold", F.lit(1.0).alias("w"), *[pdf(j).cast(pdfs.PDF).alias(f"a{j}") for j in range(attrs)])
+
+
+def distributed_trial(data: DataFrame, t: dict, attrs: int, stop: StopRules) -> tuple:
+    """run_trial for data of any size: its tree is grown by build_tree and tested on a broadcast table of its leaves."""
+    rows = _distributions(data, t, attrs).persist()
+    try:
+        train = test = rows
+        if t["fold"] >= 0:
+            folds = max(1, rows.agg(F.max("fold")).first()[0] + 1)
+            tested = (F.col("fold") + t["trial"]) % folds == t["fold"]
+            train, test = rows.filter(~tested), rows.filter(tested)
+        began = time.perf_counter()
+        tree = build_tree(train, UncertainSchema(tuple(f"a{j}" for j in range(attrs))), plan=Plan(t["measure"], t["strategy"], t["frac"]), stop=stop)
+        seconds = time.perf_counter() - began
+        right, tuples = classified_by_join(test, tree).filter("correct").count(), test.count()
+    finally:
+        rows.unpersist()
+    said = tuple(t[k] for k in ("dataset", "method", "kind", "measure", "strategy", "w", "u", "s", "frac", "fold", "trial"))
+    return (*said, tuples, right, right / max(1, tuples), tree.evaluations, len(tree.nodes), seconds)
+
+
 def run_trial(frame: pd.DataFrame, t: dict, attrs: int, stop: StopRules) -> pd.DataFrame:
     from pdftree.plans.local import Tuples, grow
 

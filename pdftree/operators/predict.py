@@ -84,6 +84,13 @@ def predict(df: DataFrame, tree: Tree) -> DataFrame:
     return out.withColumn("correct", F.col("predicted") == F.col(tree.schema.label)) if tree.schema.label in out.columns else out
 
 
+def classified_by_join(df: DataFrame, tree: Tree) -> DataFrame:
+    """(id, label, probs, predicted, correct) over a broadcast table of leaves, whatever their number: plans stay small."""
+    out = _by_join(prepared(df, tree.schema, tree.mode, keep_uniform=True), tree, [tree.schema.id, tree.schema.label])
+    out = out.withColumn("predicted", top_label(F.col("probs")))
+    return out.withColumn("correct", F.col("predicted") == F.col(tree.schema.label))
+
+
 def fractional_split(df: DataFrame, attr: str, z: float, weight: str = "w") -> DataFrame:
     """df with left_weight and right_weight: a tuple's parts at or below z and above it."""
     left = cdf_at(attr, F.lit(float(z)))

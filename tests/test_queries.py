@@ -54,6 +54,18 @@ def test_experiments(spark):
     assert grid[0.0, 0.0] > grid[0.4, 0.0]
 
 
+def test_trials_beyond_one_task(spark, monkeypatch):
+    """Above MOST_TUPLES the same trials go through build_tree and predict, with the same results."""
+    parts = experiments.planted_parts(spark, SF, folds=3).persist()
+    trials = experiments.settings("parts", [1], method=["mean"], u=[0.3]) + experiments.settings("parts", [0], kind=["gaussian"], w=[0.1], u=[0.3], trial=[1])
+    docs = experiments.as_trial_data(experiments.ds.documents_by_lines(spark, SF), experiments.ds.LINE_ATTRS, 1).persist()
+    jobs = [(parts, trials, 2), (docs, experiments.settings("docs", [-1], method=["median", "dist"]), 6)]
+    say = lambda r: sorted((x.dataset, x.method, x.w, x.fold, x.trial, x.tuples, x.correct, x.evaluations, x.nodes) for x in r.collect())
+    inside = [say(experiments.run_trials(*j)) for j in jobs]
+    monkeypatch.setattr(experiments, "MOST_TUPLES", 50)
+    assert [say(experiments.run_trials(*j)) for j in jobs] == inside
+
+
 def test_intervals_of_trials(spark):
     t = spark.createDataFrame([(w, a) for w, m in ((0.0, 0.8), (0.1, 0.9), (0.2, 0.9), (0.4, 0.7)) for a in (m - 0.01, m, m + 0.01)], "w double, accuracy double")
     assert evaluate.estimate_base_width(t) == pytest.approx(0.15)
