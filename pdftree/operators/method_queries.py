@@ -317,6 +317,52 @@ for _m, _name in (("entropy", "split_entropy_all"), ("gini", "split_gini_all"),
     QUERIES[_name] = _all_scores(_m)
     ORACLES[_name] = f"WITH {counts_sql(SAMPLES, TYPES)} SELECT attr, x AS z, round({score_sql(6, _m)}, 6) AS score FROM c WHERE x < x_last AND attr <> 1"
 
+
+# --- the same over every attribute: the queries above leave out price, as their SQL does -------------------------------
+
+def _every(name: str, sql: str):
+    def keep(f):
+        QUERIES[f"{name}_every"], ORACLES[f"{name}_every"] = f, sql
+        return f
+
+    return keep
+
+
+@_every("class_density_curve", ORACLES["class_density_curve"].removesuffix(" WHERE attr <> 1"))
+def class_density_curve_every(spark, sf_dir):
+    return _level(spark, sf_dir).points().select("attr", "x", *[F.round(f"m{i}", 6).alias(f"m{i}") for i in range(6)])
+
+
+def _every_bounds(f):
+    def run(spark, sf_dir):
+        t = interval_table(_level(spark, sf_dir).points(), 6)
+        return t.filter("kind > 1").select("attr", F.col("iv").cast("long").alias("iv"), F.round(f(cols("n", 6), cols("k", 6), cols("r", 6)), 6).alias("bound"))
+
+    return run
+
+
+def _every_scores(measure):
+    def run(spark, sf_dir):
+        return _level(spark, sf_dir, measure=measure).points().filter("candidate").select("attr", F.col("x").alias("z"), F.round("score", 6).alias("score"))
+
+    return run
+
+
+for _name, _f in (("entropy_bounds", entropy_bound), ("gini_bounds", gini_bound)):
+    _every(_name, ORACLES[_name].replace("WHERE attr <> 1 AND ", "WHERE "))(_every_bounds(_f))
+for _m, _name in (("entropy", "split_entropy_all"), ("gini", "split_gini_all"), ("gain_ratio", "split_gain_ratio_all")):
+    _every(_name, ORACLES[_name].removesuffix(" AND attr <> 1"))(_every_scores(_m))
+
+
+@_every("pdf_summaries", f"""WITH {PARTS}, o AS (SELECT *, row_number() OVER (PARTITION BY tid, attr ORDER BY p DESC, x) AS rk, sum(x * p) OVER (PARTITION BY tid, attr) AS mu FROM pts)
+SELECT tid, attr, sum(x * p) AS mean, min(x) FILTER (cdf >= 0.5 - 1e-12) AS median, min(x) FILTER (rk = 1) AS mode, sum(p * (x - mu) * (x - mu)) AS variance FROM o GROUP BY tid, attr""")
+def pdf_summaries_every(spark, sf_dir):
+    """Mean and variance are not rounded: compare them with a tolerance."""
+    rows = parts(spark, sf_dir)
+    one = lambda c, j: F.struct(F.lit(j).alias("attr"), pdfs.pdf_mean(c).alias("mean"), pdfs.pdf_median(c).alias("median"), pdfs.pdf_mode(c).alias("mode"), pdfs.pdf_var(c).alias("variance"))
+    return rows.select("tid", F.inline(F.array(*[one(c, j) for j, c in enumerate(ATTRS)])))
+
+
 # --- best splits: every strategy against the exhaustive SQL of its measure --------------------------------------------
 
 for _s in ("exhaustive", "skip_flat", "bound_local", "bound_global", "sampled_ends"):

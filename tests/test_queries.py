@@ -38,6 +38,17 @@ def test_query_equals_sql(spark, db, name):
     assert rows(entry.queries()[name](spark, SF).toPandas()) == rows(db.execute(entry.oracle_sql()[name]).df())
 
 
+@pytest.mark.parametrize("name", ["class_density_curve", "entropy_bounds", "gini_bounds", "split_entropy_all", "split_gini_all", "split_gain_ratio_all", "pdf_summaries"])
+def test_every_attribute(spark, db, name):
+    """All four attributes, and the variance, equal SQL within a tolerance."""
+    a, b = entry.queries()[f"{name}_every"](spark, SF).toPandas(), db.execute(entry.oracle_sql()[f"{name}_every"]).df()
+    keys = [c for c in ("tid", "attr", "x", "z", "iv") if c in b]
+    a, b = a.sort_values(keys)[b.columns], b.sort_values(keys)
+    assert len(a) == len(b) and set(a.attr) == {0, 1, 2, 3}
+    for c in b.columns:
+        assert a[c].to_numpy(float) == pytest.approx(b[c].to_numpy(float), rel=1e-6, abs=2e-6 if c != "variance" else 1e-5), c
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 1
 
