@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -33,17 +35,44 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
+#: Folders to delete at the end of each scratch() that is open, the innermost last.
+_SCRATCH: list[list[str]] = []
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[None]:
+    """Deletes, when left, the tables that materialise() wrote inside; those kept pass to the scratch around it, if any."""
+    _SCRATCH.append([])
+    try:
+        yield
+    finally:
+        for path in _SCRATCH.pop():
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def materialise(df: DataFrame, label: str, keep: bool = False) -> DataFrame:
     """Write df as Parquet into the shared folder and read it back: a lineage cut that survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    around = _SCRATCH[:-1] if keep else _SCRATCH
+    if around:
+        around[-1].append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def broadcast_if_small(df: DataFrame, rows: int, limit: int = 200_000) -> DataFrame:
-    """Broadcast a side whose counted rows are within limit; beyond it Spark picks a shuffle join."""
-    return F.broadcast(df) if rows <= limit else df
+def measured_bytes(df: DataFrame) -> int:
+    """Bytes of a (materialised) table's values: eight a number, the length of texts and blobs, eight an array element."""
+    wide = [F.coalesce(F.octet_length(c), F.lit(0)) for c, kind in df.dtypes if kind in ("string", "binary")]
+    wide += [F.greatest(F.size(c), F.lit(0)) * 8 for c, kind in df.dtypes if kind.startswith(("array", "map"))]
+    one = sum(wide, F.lit(16 + 8 * (len(df.columns) - len(wide))))
+    return df.agg(F.sum(one)).first()[0] or 0
+
+
+def broadcast_if_small(df: DataFrame, limit: int = 48 << 20) -> DataFrame:
+    """Broadcast a side whose measured bytes are within limit; beyond it Spark picks a shuffle join."""
+    return F.broadcast(df) if measured_bytes(df) <= limit else df
 
 
 def ascii_lower(text):

@@ -1,16 +1,23 @@
 """Exact Jaccard similarity join on word 5-shingle sets, filtered under several global token orders.
 
-1. One pass names each set by a 64-bit signature (equal sets collapse to one node), takes min-hashes, and adds every
-   shingle to a fixed-size count table; buckets far above the mean mark very frequent shingles.
+1. One pass names each set by a 64-bit signature (equal sets collapse to one node), takes min-hashes and a parity bitmap, and adds
+   every shingle to a fixed-size count table; buckets far above the mean mark heavy shingles.
 2. Nodes whose min-hashes mostly agree with those of one member of their group are verified and merged, so that a large
    family of near copies is one component before any pair is formed.
-3. Under each of several token orders (frequent shingles last, the rest by a hash of that order) a set emits its prefix. Token groups that lie in one component
-   are dropped; the others give pairs, which must pass the size filter and share enough prefix tokens under
-   *every* order. With prefixes p, sizes n and the required overlap r, at least min(r - n_x + p_x, r - n_y + p_y)
-   prefix tokens are shared by any pair that qualifies.
-4. Surviving pairs are verified on the whole sets, and components are closed over all links.
-
-No pair between different components that qualifies is lost; pairs inside a component are not listed.
+3. Under each of several token orders (heavy shingles last, the rest by a hash of that order) a set emits its prefix: first under
+   one order, then, for nodes that meet others there, under the rest. Token groups that lie in one component are dropped. With
+   prefixes p, sizes n and the required overlap r, at least min(r - n_x + p_x, r - n_y + p_y) prefix tokens are shared
+   by any pair that qualifies, under *every* order.
+4. Each node is verified against the anchor (the most typical member) of its token groups, one row an input row at most.
+5. Groups of at most most_paired rows give pairs, filtered by size, prefix tokens shared under every order and parity bitmaps.
+   Larger groups are never joined with themselves. Their members are described by the tokens in which they differ from the
+   group's anchor c: a set x that is not linked with c and any partner y of x differ from c in a common token, since
+   |x ^ y| = |x ^ c| + |y ^ c| - 2 |(x ^ c) & (y ^ c)| and x is farther from c than a partner may be from x. These differences
+   are joined on prefixes of their own, in an order that puts tokens outside c first: they are rare, whatever the size of the family.
+6. Surviving pairs are verified on the whole sets, and components are closed over all links.
+
+No pair between different components that qualifies is lost; pairs inside a component are not listed. A window over a token
+group only holds light shingles, whose groups the count table bounds; heavy groups are summed before the shuffle and joined back.
 
 Defined results: null or empty text has the empty set, is its own component; a null id counts as larger than
 any id; rows repeating an id keep their own sets; extra columns are left alone.
@@ -23,14 +30,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from pdftree.llm.common import broadcast_if_small, materialise
+from pdftree.llm.common import broadcast_if_small, materialise, scratch
 from pdftree.llm.components import components
-from pdftree.llm.shingles import U, order_key, prefix, shingle_set, signature
+from pdftree.llm.shingles import U, farthest, is_heavy, mix, order_key, parities, prefix, shingle_set, signature
 
-SKETCH = "doc_id bigint, n bigint, sig bigint, mins array<bigint>, part int, counts binary"
+SKETCH = "doc_id bigint, n bigint, sig bigint, mins array<bigint>, odd array<bigint>, part int, counts binary"
+#: Numbers of a parity bitmap.
+ODD = 4
 #: The count table travels in this many parts.
 PARTS = 16
 #: Bins of the counts that rule out pairs before their sets are fetched.
@@ -38,28 +47,28 @@ BINS = 128
 
 
 def _sketches(bits: int, hashes: int):
+    names = [c.split()[0] for c in SKETCH.split(", ")]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = np.zeros(1 << bits, np.int64)
         for batch in batches:
-            ids, n, sig, mins = batch.column(0), [], [], []
+            ids, n, sig, mins, odd = batch.column(0), [], [], [], []
             for text in batch.column(1):
                 s = shingle_set(text.as_py())
                 n.append(len(s))
                 sig.append(signature(s))
                 mins.append([int(order_key(s, 1000 + i).min().view(np.int64)) for i in range(hashes)] if len(s) else [])
+                odd.append(parities(s, ODD))
                 np.add.at(table, (s >> U(64 - bits)).astype(np.int64), 1)
-            rows = len(n)
+            rows, longs = len(n), pa.list_(pa.int64())
             yield pa.RecordBatch.from_arrays(
-                [ids.cast(pa.int64()), pa.array(n, pa.int64()), pa.array(sig, pa.int64()), pa.array(mins, pa.list_(pa.int64())), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())],
-                names=["doc_id", "n", "sig", "mins", "part", "counts"],
+                [ids.cast(pa.int64()), pa.array(n, pa.int64()), pa.array(sig, pa.int64()), pa.array(mins, longs), pa.array(odd, longs), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())],
+                names=names,
             )
         if table.any():
             blobs = [zlib.compress(part.astype(np.uint32).tobytes(), 1) for part in np.split(table, PARTS)]
-            null = pa.nulls(PARTS, pa.int64())
-            yield pa.RecordBatch.from_arrays(
-                [null, null, null, pa.nulls(PARTS, pa.list_(pa.int64())), pa.array(range(PARTS), pa.int32()), pa.array(blobs, pa.binary())],
-                names=["doc_id", "n", "sig", "mins", "part", "counts"],
-            )
+            null, nulls = pa.nulls(PARTS, pa.int64()), pa.nulls(PARTS, pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([null, null, null, nulls, nulls, pa.array(range(PARTS), pa.int32()), pa.array(blobs, pa.binary())], names=names)
 
     return run
 
@@ -85,26 +94,71 @@ def heavy_buckets(parts: DataFrame, bits: int, floor: int) -> np.ndarray:
     return table > table.mean() + 6 * np.sqrt(table.mean()) + floor
 
 
-def _prefixes(heavy_blob: bytes, bits: int, orders: int, percent: int):
+def _packed_flags(heavy: np.ndarray) -> bytes:
+    return zlib.compress(np.packbits(heavy.astype(np.uint8)).tobytes())
+
+
+def _unpacked_flags(blob: bytes, bits: int) -> np.ndarray:
+    return np.unpackbits(np.frombuffer(zlib.decompress(blob), np.uint8))[: 1 << bits]
+
+
+PREFIXES = "o tinyint, token bigint, heavy boolean, node bigint, n int"
+
+
+def _prefixes(flags: bytes, bits: int, orders: tuple[int, ...], percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        heavy = np.unpackbits(np.frombuffer(zlib.decompress(heavy_blob), np.uint8))[: 1 << bits]
+        heavy = _unpacked_flags(flags, bits)
         for batch in batches:
             sets = [s for s in (shingle_set(x.as_py()) for x in batch.column(0)) if len(s)]
             if not sets:
                 continue
             node = np.array([signature(s) for s in sets], np.int64)
             n = np.array([len(s) for s in sets], np.int32)
-            for o in range(orders):
+            for o in orders:
                 tokens = [prefix(s, o, heavy, bits, percent) for s in sets]
                 at = np.repeat(np.arange(len(sets)), [len(x) for x in tokens])
+                token = np.concatenate(tokens)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(len(at), o, np.int8)), pa.array(np.concatenate(tokens).view(np.int64)), pa.array(node[at]), pa.array(n[at])],
-                    names=["o", "token", "node", "n"],
+                    [pa.array(np.full(len(at), o, np.int8)), pa.array(token.view(np.int64)), pa.array(is_heavy(token, heavy, bits)), pa.array(node[at]), pa.array(n[at])],
+                    names=["o", "token", "heavy", "node", "n"],
                 )
 
     return run
 
 
+DIFFERENCES = "c bigint, token bigint, node bigint, n int, comp bigint, apart int, pos int"
+
+
+def _differences(flags: bytes, bits: int, percent: int):
+    """(c, node, n, comp, tokens of the node, tokens of c) to the first tokens in which node and c differ, those outside c first."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        heavy = _unpacked_flags(flags, bits)
+        for batch in batches:
+            rows, found = [], []
+            for r, (x, y) in enumerate(zip(batch.column(4), batch.column(5), strict=True)):
+                x, y = np.frombuffer(x.as_buffer(), U), np.frombuffer(y.as_buffer(), U)
+                own, lost = np.setdiff1d(x, y, assume_unique=True), np.setdiff1d(y, x, assume_unique=True)
+                own = own[np.lexsort((mix(own), is_heavy(own, heavy, bits)))]
+                lost = lost[np.argsort(mix(lost))]
+                first = np.concatenate([own, lost])[: farthest(len(x), percent) + 1]
+                rows.append((r, len(own) + len(lost), len(first)))
+                found.append(first)
+            if not rows:
+                continue
+            at = np.repeat([r[0] for r in rows], [r[2] for r in rows])
+            take = pa.array(at)
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0).take(take), pa.array(np.concatenate(found).view(np.int64)), batch.column(1).take(take), batch.column(2).take(take), batch.column(3).take(take),
+                    pa.array(np.array([r[1] for r in rows], np.int32)[at]), pa.array(np.concatenate([np.arange(r[2], dtype=np.int32) for r in rows])),
+                ],
+                names=[c.split()[0] for c in DIFFERENCES.split(", ")],
+            )
+
+    return run
+
+
 def _whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         sets = [shingle_set(x.as_py()) for x in batch.column(0)]
@@ -144,28 +198,35 @@ def _verify(percent: int):
 class JaccardJoin:
     """The stages of the join over docs(doc_id, text)."""
 
-    def __init__(self, docs: DataFrame, percent: int = 80, orders: int = 2, bits: int = 20, hashes: int = 8, floor: int = 32):
-        self.percent, self.orders, self.bits, self.hashes, self.floor = percent, orders, bits, hashes, floor
+    def __init__(self, docs: DataFrame, percent: int = 80, orders: int = 3, bits: int = 20, hashes: int = 8, floor: int = 32, most_paired: int = 64):
+        self.percent, self.orders, self.bits, self.hashes, self.floor, self.most_paired = percent, orders, bits, hashes, floor, most_paired
         self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
     def run(self) -> DataFrame:
         """(doc_id, n_shingles, component_id) per row of docs."""
+        with scratch(self.docs.sparkSession):
+            return materialise(self._run(), "jaccard", keep=True)
+
+    def _run(self) -> DataFrame:
         sketch = materialise(self.docs.mapInArrow(_sketches(self.bits, self.hashes), SKETCH), "sketch")
-        rows = sketch.filter("part is null").select("doc_id", "n", "sig", "mins")
-        heavy = heavy_buckets(sketch.filter("part is not null").select("part", "counts"), self.bits, self.floor)
+        rows = sketch.filter("part is null").select("doc_id", "n", "sig", "mins", "odd")
+        self.flags = _packed_flags(heavy_buckets(sketch.filter("part is not null").select("part", "counts"), self.bits, self.floor))
         # One row a set; a document of the smallest id stands for all.
-        nodes = materialise(
-            rows.filter("n > 0").groupBy(F.col("sig").alias("node")).agg(F.first("n").alias("n"), F.min("doc_id").alias("first_id"), F.first("mins").alias("mins")), "nodes"
+        self.nodes = materialise(
+            rows.filter("n > 0").groupBy(F.col("sig").alias("node"))
+            .agg(F.first("n").cast("int").alias("n"), F.min("doc_id").alias("first_id"), F.first("mins").alias("mins"), *[F.first(F.col("odd")[i]).alias(f"odd{i}") for i in range(ODD)]), "nodes"
         )
-        near, roots = self._families(nodes)
-        spread = self._typical(self._residual_rows(roots, heavy))
-        likely = materialise(self._anchored_pairs(spread), "likely")
-        links = near.union(materialise(self._verified(likely, nodes), "links"))
-        roots = materialise(components(links), "families")
-        rest = self._residual_pairs(materialise(self._spanning(spread.drop("comp"), roots), "residual"))
-        links = links.union(materialise(self._verified(rest.join(likely, ["a", "b"], "left_anti"), nodes), "links"))
+        near, roots = self._families(self.nodes)
+        meetings = self._described(self._meetings(roots))
+        likely = materialise(self._anchored_pairs(meetings), "likely")
+        links = near.union(materialise(self._verified(likely), "links"))
+        meetings = materialise(self._spanning(meetings.drop("comp"), materialise(components(links), "families")), "rest")
+        few = self._paired(meetings)
+        many = self._apart(meetings)
+        rest = few.union(many).distinct().join(likely, ["a", "b"], "left_anti")
+        links = links.union(materialise(self._verified(rest), "links"))
         roots = components(links)
-        named = nodes.select("node", "first_id").join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root"))
+        named = self.nodes.select("node", "first_id").join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root"))
         least = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
         ids = named.join(least, "root").select(F.col("node").alias("sig"), "component_id")
         return rows.join(ids, "sig", "left").select(
@@ -186,7 +247,7 @@ class JaccardJoin:
         links, roots = None, None
         for turn in range(turns):
             if roots is not None:
-                met = materialise(met.drop("comp").join(broadcast_if_small(roots, roots.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root"), "met")
+                met = materialise(met.drop("comp").join(broadcast_if_small(roots), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root"), "met")
             rank = F.struct(F.xxhash64("node", F.lit(turn)).alias("r"), "node", "comp")
             members = materialise(met.groupBy(*group, "comp").agg(F.min(rank)["node"].alias("node")), "members")
             anchors = materialise(
@@ -196,38 +257,58 @@ class JaccardJoin:
                 members.join(anchors, group).filter("comp <> ca").groupBy("a", F.col("node").alias("b")).count()
                 .filter(F.col("count") * 8 >= 3 * self.hashes).select("a", "b")
             )
-            found = materialise(self._verified(pairs, nodes), "links")
+            found = materialise(self._verified(pairs), "links")
             links = found if links is None else links.union(found)
             roots = materialise(components(links), "families")
         return links, roots
 
-    def _residual_rows(self, family: DataFrame, heavy: np.ndarray) -> DataFrame:
-        """Prefix rows of token groups that span components."""
-        blob = zlib.compress(np.packbits(heavy.astype(np.uint8)).tobytes())
-        rows = self.docs.select("text").mapInArrow(_prefixes(blob, self.bits, self.orders, self.percent), "o tinyint, token bigint, node bigint, n int")
-        group = Window.partitionBy("o", "token")
-        shared = (
-            rows.withColumns({"lo": F.min("node").over(group), "hi": F.max("node").over(group)})
-            .filter("lo <> hi").groupBy("o", "token", "node", "n").agg(F.lit(1).alias("_")).drop("_")
-        )
-        return materialise(self._spanning(shared, family), "residual")
+    # --- token groups -------------------------------------------------------------------------------------------
 
     @staticmethod
-    def _spanning(rows: DataFrame, roots: DataFrame) -> DataFrame:
-        """rows with their components, without token groups that lie in one."""
-        group = Window.partitionBy("o", "token")
-        named = rows.join(broadcast_if_small(roots, roots.count()), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
-        return named.withColumns({"lo": F.min("comp").over(group), "hi": F.max("comp").over(group)}).filter("lo <> hi").drop("lo", "hi")
-
-    def _typical(self, rows: DataFrame) -> DataFrame:
-        """rows with typical (the mean size of the node's token groups, over its whole size) and left (how many prefix tokens the
-        node has in rows under the order that leaves it fewest: it cannot share more with a node of another component)."""
-        sized = rows.withColumn("size", F.count("*").over(Window.partitionBy("o", "token")))
-        per_node = sized.groupBy("node").agg((F.sum("size") / F.first("n")).alias("typical"), *[F.count_if(F.col("o") == o).alias(f"left{o}") for o in range(self.orders)])
-        named = rows.join(materialise(per_node, "typical"), "node")
+    def _with_group(rows: DataFrame, found: dict[str, Column]) -> DataFrame:
+        """rows (materialised) with aggregates of their token groups: by a window where the count table bounds the group, by sums joined back elsewhere."""
+        key = ["o", "token"]
+        light = rows.filter("not heavy").withColumns({k: v.over(Window.partitionBy(*key)) for k, v in found.items()})
+        sums = materialise(rows.filter("heavy").groupBy(*key).agg(*[v.alias(k) for k, v in found.items()]), "heavy")
+        return light.unionByName(rows.filter("heavy").join(broadcast_if_small(sums), key).select(*light.columns))
+
+    def _spanning(self, rows: DataFrame, roots: DataFrame) -> DataFrame:
+        """rows with their components and the size of their token group, without groups that lie in one component."""
+        named = rows.drop("size").join(broadcast_if_small(roots), "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+        named = materialise(named, "named")
+        return self._with_group(named, {"lo": F.min("comp"), "hi": F.max("comp"), "size": F.count("*")}).filter("lo <> hi").drop("lo", "hi")
+
+    def _emitted(self, docs: DataFrame, orders: tuple[int, ...]) -> DataFrame:
+        """Prefix rows of light groups with more than one set, and of all heavy groups, one a set."""
+        rows = docs.select("text").mapInArrow(_prefixes(self.flags, self.bits, orders, self.percent), PREFIXES)
+        # A heavy group would fill one task: its rows part ways by node and all stay for the counts that follow.
+        group = Window.partitionBy("o", "token", F.when(F.col("heavy"), F.col("node")))
+        met = rows.withColumns({"lo": F.min("node").over(group), "hi": F.max("node").over(group)}).filter("heavy or lo <> hi")
+        return met.groupBy("o", "token", "heavy", "node", "n").agg(F.lit(1).alias("_")).drop("_")
+
+    def _meetings(self, roots: DataFrame) -> DataFrame:
+        """Prefix rows of token groups that span components: of the first order for all sets, of the others for sets that meet there."""
+        first = materialise(self._spanning(materialise(self._emitted(self.docs, (0,)), "emitted"), roots), "first")
+        if self.orders == 1:
+            return first
+        alive = materialise(first.select("node").distinct().join(self.nodes.select("node", "first_id"), "node"), "alive")
+        more = self._emitted(self._texts_of(alive), tuple(range(1, self.orders))).join(broadcast_if_small(alive.select("node")), "node", "left_semi")
+        return materialise(first.unionByName(self._spanning(materialise(more.select(*[c.split()[0] for c in PREFIXES.split(", ")]), "emitted"), roots).select(*first.columns)), "meetings")
+
+    def _described(self, rows: DataFrame) -> DataFrame:
+        """rows with their node's parity bitmap, typical (the mean size of its token groups, over its whole size) and left (how many
+        prefix tokens it has in rows under the order that leaves it fewest: it cannot share more with a node of another component)."""
+        per_node = rows.groupBy("node").agg((F.sum("size") / F.first("n")).alias("typical"), *[F.count_if(F.col("o") == o).cast("int").alias(f"left{o}") for o in range(self.orders)])
         left = [F.col(f"left{o}") for o in range(self.orders)]
-        left = (F.least(*left) if self.orders > 1 else left[0]).cast("int")  # a pair must share enough under every order
-        return materialise(named.withColumn("left", left).drop(*[f"left{o}" for o in range(self.orders)]), "spread")
+        per_node = per_node.select("node", "typical", (F.least(*left) if self.orders > 1 else left[0]).alias("left")).filter("left > 0")
+        per_node = materialise(per_node.join(self.nodes.select("node", *[f"odd{i}" for i in range(ODD)]), "node"), "described")
+        return materialise(rows.join(broadcast_if_small(per_node), "node"), "meetings")
+
+    # --- pairs --------------------------------------------------------------------------------------------------
+
+    @staticmethod
+    def _side(name: str) -> list[Column]:
+        return [F.col("node").alias(name), *[F.col(c).alias(f"{c}_{name}") for c in ("n", "comp", "left", *[f"odd{i}" for i in range(ODD)])]]
 
     def _anchored_pairs(self, rows: DataFrame) -> DataFrame:
         """(a, b): each node with the most typical member of its token groups, if that is of another component.
@@ -235,45 +316,89 @@ class JaccardJoin:
         The most typical node shares most of its prefix with most others: in a family of near copies, the one they were made from.
         What these pairs join need not be compared further. One row an input row at most is made.
         """
-        best = F.max(F.struct("typical", "node", "comp", "n", "left")).over(Window.partitionBy("o", "token"))
-        met = rows.withColumn("t", best).select(
-            "o", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("left").alias("lb"),
-            F.col("t.node").alias("a"), F.col("t.n").alias("na"), F.col("t.comp").alias("ca"), F.col("t.left").alias("la"),
+        met = self._with_group(rows, {"best": F.max(F.struct("typical", "node", "n", "comp", "left", *[f"odd{i}" for i in range(ODD)]))})
+        best = [F.col("best.node").alias("b"), *[F.col(f"best.{c}").alias(f"{c}_b") for c in ("n", "comp", "left", *[f"odd{i}" for i in range(ODD)])]]
+        met = met.select("o", *self._side("a"), *best).filter(F.expr("comp_a <> comp_b") & self._may_meet())
+        return self._enough(met).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+    def _paired(self, rows: DataFrame) -> DataFrame:
+        """(a, b): pairs of different components in groups of at most most_paired rows that may share enough prefix tokens under every order."""
+        large = materialise(rows.filter(F.col("size") > self.most_paired).groupBy("node").agg(*[F.count_if(F.col("o") == o).cast("int").alias(f"large{o}") for o in range(self.orders)]), "large")
+        few = rows.filter(F.col("size") <= self.most_paired)
+        side = lambda name: few.select("o", "token", *self._side(name))
+        met = side("a").join(side("b"), ["o", "token"]).filter(F.expr("a < b and comp_a <> comp_b") & self._may_meet())
+        return self._enough(met, large)
+
+    def _apart(self, rows: DataFrame) -> DataFrame:
+        """(a, b): pairs of different components in larger groups, found by a common token in which both differ from the group's anchor."""
+        large = rows.filter((F.col("size") > self.most_paired) & (F.col("o") == 0))  # a pair that qualifies meets under any order
+        large = self._with_group(materialise(large, "large"), {"best": F.max(F.struct("typical", "node"))}).withColumn("c", F.col("best.node"))
+        members = materialise(large.filter("c <> node").select("c", "node", "n", "comp").distinct(), "members")
+        wanted = materialise(members.select(F.explode(F.array("c", "node")).alias("node")).distinct().join(self.nodes.select("node", "first_id"), "node"), "wanted")
+        sets = self._sets_of(wanted).select("node", "tokens")
+        anchors = materialise(members.select("c").distinct().join(sets.withColumnsRenamed({"node": "c", "tokens": "centre"}), "c"), "anchors")
+        both = members.join(sets, "node").join(broadcast_if_small(anchors), "c").select("c", "node", "n", "comp", "tokens", "centre")
+        parts = both.select("c", "node", "n", "comp", "tokens", "centre").mapInArrow(_differences(self.flags, self.bits, self.percent), DIFFERENCES)
+        parts = materialise(parts, "differences")
+        key = ["c", "token"]
+        spans = parts.groupBy(*key).agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select(*key)
+        parts = materialise(parts.join(spans, key, "left_semi").join(self.nodes.select("node", *[f"odd{i}" for i in range(ODD)]), "node").withColumn("left", F.col("n")), "differences")
+        side = lambda name: parts.select(*key, *self._side(name), F.col("apart").alias(f"apart_{name}"), F.col("pos").alias(f"pos_{name}"))
+        p = self.percent
+        reach = F.expr(f"((n_a + n_a * 100 div {p}) * {100 - p}) div {100 + p}")
+        met = side("a").join(side("b"), key).filter(
+            F.expr("comp_a <> comp_b and (apart_a < apart_b or apart_a = apart_b and a < b)") & (2 * F.col("pos_a") <= reach)
+            & (F.lit(100 + p) * (F.col("apart_b") - F.col("apart_a")) <= F.lit(100 - p) * (F.col("n_a") + F.col("n_b"))) & self._near()
         )
-        return self._enough(met.filter(F.expr("ca <> cb") & self._may_meet())).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
-    def _residual_pairs(self, rows: DataFrame) -> DataFrame:
-        """(a, b): pairs of different components that share enough prefix tokens under every order."""
-        x = rows.select("o", "token", F.col("node").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("left").alias("la"))
-        y = rows.select("o", "token", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), F.col("left").alias("lb"))
-        return self._enough(x.join(y, ["o", "token"]).filter(F.expr("a < b and ca <> cb") & self._may_meet()))
-
-    def _least_shared(self):
-        """Prefix tokens that a qualifying pair of sizes na and nb shares at least."""
+    def _least_shared(self) -> Column:
+        """Prefix tokens that a qualifying pair of sizes n_a and n_b shares at least."""
         p = self.percent
-        need = F.ceil(F.lit(p) * (F.col("na") + F.col("nb")) / F.lit(100 + p) - F.lit(1e-9))
+        need = F.ceil(F.lit(p) * (F.col("n_a") + F.col("n_b")) / F.lit(100 + p) - F.lit(1e-9))
         short = lambda n: 1 - F.floor((F.lit(p) * F.col(n) + 99) / 100)  # noqa: E731  prefix length less n
-        return need + F.least(short("na"), short("nb"))
+        return need + F.least(short("n_a"), short("n_b"))
 
-    def _may_meet(self):
-        """Sizes are near enough, and both have enough prefix tokens left to share."""
-        near = F.expr(f"100 * least(na, nb) >= {self.percent} * greatest(na, nb)")
-        return near & (F.least("la", "lb") >= self._least_shared())
+    def _near(self) -> Column:
+        """Sizes and parities do not differ by more than those of a qualifying pair may."""
+        p = self.percent
+        apart = sum(F.bit_count(F.col(f"odd{i}_a").bitwiseXOR(F.col(f"odd{i}_b"))) for i in range(ODD))
+        return F.expr(f"100 * least(n_a, n_b) >= {p} * greatest(n_a, n_b)") & (F.lit(100 + p) * apart <= F.lit(100 - p) * (F.col("n_a") + F.col("n_b")))
 
-    def _enough(self, met: DataFrame) -> DataFrame:
-        """(a, b) of meetings (o, a, b, na, nb) that are enough under every order."""
-        shared = met.groupBy("a", "b", "o").agg(F.count("*").alias("shared"), F.first("na").alias("na"), F.first("nb").alias("nb"))
-        enough = F.col("shared") >= self._least_shared()
-        return shared.filter(enough).groupBy("a", "b").agg(F.count("*").alias("k")).filter(F.col("k") == self.orders).select("a", "b")
+    def _may_meet(self) -> Column:
+        """Sets are near enough by size and parity, and both have enough prefix tokens left to share."""
+        return self._near() & (F.least("left_a", "left_b") >= self._least_shared())
 
-    def _verified(self, pairs: DataFrame, nodes: DataFrame) -> DataFrame:
+    def _enough(self, met: DataFrame, large: DataFrame | None = None) -> DataFrame:
+        """(a, b) of meetings (o, a, b, n_a, n_b) that are enough under every order; large has, by node and order, meetings that met leaves out."""
+        shared = met.groupBy("a", "b").agg(
+            F.first("n_a").alias("n_a"), F.first("n_b").alias("n_b"), *[F.count_if(F.col("o") == o).alias(f"shared{o}") for o in range(self.orders)]
+        )
+        more = [F.lit(0)] * self.orders
+        if large is not None:
+            for side in ("a", "b"):
+                shared = shared.join(large.select(F.col("node").alias(side), *[F.col(f"large{o}").alias(f"large{o}_{side}") for o in range(self.orders)]), side, "left")
+            more = [F.coalesce(F.least(f"large{o}_a", f"large{o}_b") * (F.col(f"large{o}_a").isNotNull() & F.col(f"large{o}_b").isNotNull()).cast("int"), F.lit(0)) for o in range(self.orders)]
+        for o in range(self.orders):
+            shared = shared.filter(F.col(f"shared{o}") + more[o] >= self._least_shared())
+        return shared.select("a", "b")
+
+    # --- verification -------------------------------------------------------------------------------------------
+
+    def _texts_of(self, wanted: DataFrame) -> DataFrame:
+        """Texts of wanted(node, first_id); a repeated id brings texts that nobody asked for."""
+        few = broadcast_if_small(wanted.select("first_id").distinct())
+        return self.docs.join(few, F.col("doc_id").eqNullSafe(F.col("first_id")), "left_semi").select("text")
+
+    def _sets_of(self, wanted: DataFrame) -> DataFrame:
+        """(node, spread, tokens) of wanted(node, first_id) and of sets that share an id with them."""
+        return materialise(self._texts_of(wanted).mapInArrow(_whole_sets, "node bigint, spread binary, tokens binary").dropDuplicates(["node"]), "sets")
+
+    def _verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs whose whole sets reach the threshold."""
         pairs = materialise(pairs, "pairs")
-        wanted = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "first_id"), "node"), "wanted")
-        few = broadcast_if_small(wanted.select("first_id").distinct(), wanted.count())
-        texts = self.docs.join(few, F.col("doc_id").eqNullSafe(F.col("first_id")), "left_semi").select("text")
-        # A repeated id brings texts that nobody asked for; the join with the pairs leaves them out.
-        sets = materialise(texts.mapInArrow(_whole_sets, "node bigint, spread binary, tokens binary").dropDuplicates(["node"]), "sets")
+        wanted = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(self.nodes.select("node", "first_id"), "node"), "wanted")
+        sets = self._sets_of(wanted)  # the joins with the pairs leave out sets that nobody asked for
         with_both = lambda pairs, c: (
             pairs.join(sets.select(F.col("node").alias("a"), F.col(c).alias("ta")), "a").join(sets.select(F.col("node").alias("b"), F.col(c).alias("tb")), "b")
             .select("a", "b", "ta", "tb")
@@ -282,9 +407,9 @@ class JaccardJoin:
         return with_both(near, "tokens").mapInArrow(_verify(self.percent), "a bigint, b bigint")
 
 
-def jaccard_components(docs: DataFrame, percent: int = 80, orders: int = 2) -> DataFrame:
+def jaccard_components(docs: DataFrame, percent: int = 80, orders: int = 3, **params) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of docs."""
-    return JaccardJoin(docs, percent, orders).run()
+    return JaccardJoin(docs, percent, orders, **params).run()
 
 
 def first_of_each(docs: DataFrame, **params) -> DataFrame:

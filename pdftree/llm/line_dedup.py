@@ -59,7 +59,7 @@ def drop_bitmaps(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", mi
         .select("h1", "h2", "keeper"),
         "common",
     )
-    dropped = lines.join(broadcast_if_small(common, common.count()), ["h1", "h2"]).filter(F.col("doc") < F.col("keeper"))
+    dropped = lines.join(broadcast_if_small(common), ["h1", "h2"]).filter(F.col("doc") < F.col("keeper"))
     words = dropped.groupBy("doc", "body", (F.col("pos") / WORD).cast("int").alias("word")).agg(
         F.expr(f"bit_or(shiftleft(1L, pos % {WORD}))").alias("bits")
     )

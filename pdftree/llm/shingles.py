@@ -48,16 +48,31 @@ def signature(s: np.ndarray) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
+def parities(s: np.ndarray, words: int = 4) -> np.ndarray:
+    """For 64 * words bins of tokens, whether each holds an odd number: two sets differ in no more bins than in tokens."""
+    bins = np.bincount((s >> U(20)).astype(np.int64) & (64 * words - 1), minlength=64 * words) & 1
+    return np.packbits(bins.astype(np.uint8), bitorder="little").view(np.int64)
+
+
 def prefix_length(n, percent: int = 80):
     """Tokens of a set of n that any partner with Jaccard >= percent must share one of, under any order."""
     return n - (percent * n + 99) // 100 + 1
 
 
+def farthest(n, percent: int = 80):
+    """Tokens in which a set of n and any partner with Jaccard >= percent differ at most."""
+    return (n + n * 100 // percent) * (100 - percent) // (100 + percent)
+
+
+def is_heavy(s: np.ndarray, heavy: np.ndarray, bits: int) -> np.ndarray:
+    return heavy[(s >> U(64 - bits)).astype(np.int64)].astype(bool)
+
+
 def prefix(s: np.ndarray, order: int, heavy: np.ndarray, bits: int, percent: int = 80) -> np.ndarray:
     """The first tokens of s under an order that puts heavy buckets last."""
     k = prefix_length(len(s), percent)
     if k >= len(s):
         return s
     key = order_key(s, order) >> U(1)
-    key |= heavy[(s >> U(64 - bits)).astype(np.int64)].astype(U) << U(63)
+    key |= is_heavy(s, heavy, bits).astype(U) << U(63)
     return s[np.argpartition(key, k - 1)[:k]]

@@ -104,7 +104,7 @@ def mixed(
     rows = described(docs, topic)
     cells = fitted_cells(rows, tempers or {"source": 0.7, "lang": 0.8, "topic": 0.9}, rate, rounds, residual=residual)
     cells = materialise(cells.withColumnRenamed("ratio", "_ratio"), "ratios")
-    out = rows.join(broadcast_if_small(cells, cells.count()), ["_source", "_lang", "_topic"], "left").withColumn("_ratio", F.coalesce("_ratio", F.lit(1.0)))
+    out = rows.join(broadcast_if_small(cells), ["_source", "_lang", "_topic"], "left").withColumn("_ratio", F.coalesce("_ratio", F.lit(1.0)))
     out = out.withColumns({"_probability": F.least(F.col("_ratio"), F.lit(1.0)), "_draw": unit_draw(F.col("doc_id"), salt=salt)})
     whole = F.floor("_ratio")
     return out.withColumns({"_kept": F.col("_draw") < F.col("_probability"), "_copies": (whole + (F.col("_draw") < F.col("_ratio") - whole).cast("int")).cast("int")})

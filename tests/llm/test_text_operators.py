@@ -66,6 +66,45 @@ def test_jaccard_components(docs):
     assert got == brute_components(fixture())
 
 
+def family():
+    """One text and near copies of it at many distances, in two sizes; some are near each other only."""
+    r = np.random.default_rng(5)
+    words = [f"v{i}" for i in range(5000)]
+    base, rows = list(r.choice(words, 150)), []
+    for i in range(70):
+        t = list(base if i % 3 else base + list(r.choice(words, 15)))
+        for at in r.choice(len(t), int(r.integers(0, 9)), replace=False):
+            t[at] = f"own{i}" if i % 2 else f"shared{i % 7}"
+        rows.append((i, " ".join(t)))
+    far = list(base)
+    for k in range(0, 150, 15):
+        far[k] = f"far{k}"
+    for i in range(70, 90):
+        t = list(far)
+        t[int(r.integers(150))] = f"own{i}"
+        rows.append((i, " ".join(t)))
+    return rows
+
+
+@pytest.mark.parametrize("most_paired", [1, 8])
+def test_family_of_near_copies_by_any_way(spark, most_paired):
+    """Pairs inside a family are found by groups as well as by differences from anchors."""
+    docs = spark.createDataFrame(family(), "doc_id bigint, text string").repartition(4)
+    got = sorted((str(r.doc_id), r.n_shingles, str(r.component_id)) for r in jaccard_join.jaccard_components(docs, most_paired=most_paired).collect())
+    want = brute_components(family())
+    assert got == want and len({w[2] for w in want}) > 3
+
+
+def test_pairs_survive_without_families_and_anchors(spark, monkeypatch):
+    """Differences alone find every link: nothing is merged before."""
+    docs = spark.createDataFrame(family(), "doc_id bigint, text string")
+    join = jaccard_join.JaccardJoin
+    none = lambda self, *_: self.docs.sparkSession.createDataFrame([], "a bigint, b bigint")
+    monkeypatch.setattr(join, "_families", lambda self, nodes: (none(self), self.docs.sparkSession.createDataFrame([], "node bigint, root bigint")))
+    got = sorted((str(r.doc_id), r.n_shingles, str(r.component_id)) for r in join(docs, most_paired=1).run().collect())
+    assert got == brute_components(family())
+
+
 def test_first_of_each_keeps_columns(docs):
     kept = jaccard_join.first_of_each(docs)
     assert kept.columns == docs.columns
