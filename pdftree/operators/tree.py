@@ -215,11 +215,12 @@ def _grow(data: DataFrame, tree: Tree, plan: Plan, stop: StopRules, local_tuples
         if not open_:
             break
         level = Level(data, open_, tree.schema, tree.classes, plan) if len(open_) < len(boxes) else level
-        scored, cost = level.search()
-        scored = scored.persist()
-        best = {r.node: r for r in argmin(scored).collect()}
-        tree.cost += [r.asDict() for r in cost.collect()]
-        scored.unpersist()
+        try:
+            scored, cost = level.search()
+            best = {r.node: r for r in argmin(scored).collect()}
+            tree.cost += [r.asDict() for r in cost.collect()]
+        finally:
+            level.release()
         boxes = list(_children(tree, open_, best, level, plan, stop, parent))
         depth += 1
     if small:

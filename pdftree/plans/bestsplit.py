@@ -1,7 +1,7 @@
 """Best splits of all nodes of a tree level, by strategies that prune candidates without changing the result.
 
 Every strategy scores end-points first (but exhaustive, for which all points are alike), then decides by
-intervals which inner points are worth a score:
+intervals which inner points are fetched and scored:
 
   exhaustive     all points
   skip_flat      inner points of intervals in which more than one class has mass
@@ -11,18 +11,26 @@ intervals which inner points are worth a score:
   uniform_ends   end-points only; legal for closed-form uniform distributions alone
 
 Ties go to the smaller score rounded to 9 digits, then the lower attribute number, then the lower split point.
+
+The pruning strategies never list the points they skip: class masses of whole intervals are summed inside the tasks against the
+broadcast end-points (plans/grid.py), and a second pass returns the points of surviving intervals alone. Where a level has
+more than max_grid end-points, sampled_ends takes its sample at approximate quantiles instead, which is as safe (any cuts are),
+and the other strategies list all points and decide afterwards. So do percentile end-points, which need running counts.
 """
 
 from __future__ import annotations
 
+from collections import defaultdict
 from dataclasses import dataclass, replace
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pdftree.functions.dispersion import MEASURES, Measure, x_lg
-from pdftree.plans.intervals import BY, TINY, cumulate, endpoint_sample, interval_table, number_intervals, percentile_ends
+from pdftree.plans import grid as gp
+from pdftree.plans.intervals import BY, TINY, cumulate, endpoint_sample, interval_table, percentile_ends
 from pdftree.plans.masses import assign_mass, class_sums, explode_masses, node_totals, point_masses
 from pdftree.plans.schema import Box, UncertainSchema
 
@@ -40,7 +48,8 @@ class Plan:
     endpoints: str = "support"  # or "percentile"
     steps: int = 9
     prune_ties: bool = False
-    buckets: int = 0
+    buckets: int | None = None  # None: by the number of tuples
+    max_grid: int = 2_000_000
 
     def __post_init__(self):
         if self.measure not in MEASURES:
@@ -62,26 +71,41 @@ def cols(prefix: str, n: int) -> list[Column]:
 
 
 class Level:
-    """The tuples of all nodes of one level with what every strategy needs."""
+    """The tuples of all nodes of one level with what every strategy needs. release() gives back what it holds in memory."""
 
     def __init__(self, df: DataFrame, boxes: list[Box], schema: UncertainSchema, classes: list[str], plan: Plan):
         self.schema, self.classes, self.plan, self.n = schema, classes, plan, len(classes)
         self.at = assign_mass(df, boxes, schema, plan.strategy != "uniform_ends")
         self.totals = node_totals(self.at, classes, schema)
+        self._held: list[DataFrame] = []
+
+    def held(self, df: DataFrame) -> DataFrame:
+        """df kept for several reads; a lost part is computed again."""
+        self._held.append(df.persist())
+        return df
+
+    def release(self) -> None:
+        for df in self._held:
+            df.unpersist()
+        self._held.clear()
 
     # --- tables -------------------------------------------------------------------------------------------------
 
     def points(self) -> DataFrame:
-        """Distinct points with running counts, node totals, scores and end-point marks."""
+        """Distinct points with running counts, attribute totals, scores, end-point marks and interval numbers."""
         base = point_masses(explode_masses(self.at, self.schema), self.classes)
-        run = cumulate(base, self.n, self.plan.buckets).join(F.broadcast(self.totals.drop("tuples")), "node")
-        # Totals of an attribute: below the node's when some tuples have no value there.
-        whole = Window.partitionBy(*BY)
-        run = run.withColumns({f"t{i}": F.max(f"c{i}").over(whole) for i in range(self.n)}) if self.plan.buckets == 0 else run
+        buckets = self.plan.buckets
+        if buckets is None:
+            tuples = self.totals.agg(F.sum("tuples")).first()[0] or 0
+            buckets = min(1024, tuples // 100_000)
+        if buckets:
+            base = self.held(base)
+        run = cumulate(base, self.n, buckets)
         if self.plan.endpoints == "percentile":
             run = percentile_ends(run, self.n, self.plan.steps)
+            run = cumulate(run, self.n, buckets)  # numbers the intervals anew
         score = self.plan.rule.score(cols("c", self.n), cols("t", self.n))
-        return number_intervals(run).withColumns({"score": score, "candidate": F.col("x") < F.col("x_last")})
+        return run.withColumns({"score": score, "candidate": F.col("x") < F.col("x_last")})
 
     def categorical(self) -> DataFrame:
         """(node, attr, z null, score) of splits into one branch a value, for attributes not used above the node."""
@@ -147,29 +171,20 @@ class Level:
     def search(self) -> tuple[DataFrame, DataFrame]:
         """(scored candidates, cost): candidates(node, attr, z, score, origin); cost(node, endpoint_scores, bound_scores, interior_scores)."""
         s, cats = self.plan.strategy, self.categorical()
+        if cats is not None:
+            cats = self.held(cats)
         bounds = None
         if s == "uniform_ends":
             scored = self.uniform_points().filter("candidate").select(*BY, "x", "score", F.lit("end").alias("origin"))
+        elif s == "exhaustive":
+            points = self.points().filter("candidate")
+            scored = points.select(*BY, "x", "score", F.when(F.col("is_end"), "end").otherwise("inner").alias("origin"))
+        elif not self.schema.numeric:
+            scored = self.at.sparkSession.createDataFrame([], "node int, attr int, x double, score double, origin string")
         else:
-            points = self.points().persist()  # every strategy reads it several times; a lost part is computed again
-            ends = points.filter("candidate and is_end")
-            inner = points.filter("candidate and not is_end")
-            if s == "exhaustive":
-                chosen = inner
-            elif s == "sampled_ends":
-                ends, chosen, bounds = self._sampled(points, cats)
-            else:
-                table = interval_table(points, self.n)
-                if s == "skip_flat":
-                    live = table.filter(F.col("kind") >= self._lively()).select(*BY, "iv")
-                else:
-                    keys = BY if s == "bound_local" else ["node"]
-                    bounds = self._bounded(table, self._best(ends, cats, keys), keys)
-                    live = bounds.filter("survives").select(*BY, "iv")
-                    bounds = bounds.select("node")
-                chosen = inner.join(live, [*BY, "iv"], "left_semi")
+            ends, chosen, bounds = self._over_points(cats) if self.plan.endpoints == "percentile" else self._over_grid(cats)
             scored = ends.select(*BY, "x", "score", F.lit("end").alias("origin")).union(chosen.select(*BY, "x", "score", F.lit("inner")))
-        scored = scored.withColumnRenamed("x", "z")
+        scored = self.held(scored.withColumnRenamed("x", "z"))
         tally = scored.groupBy("node").agg(F.count_if(F.col("origin") == "end").alias("endpoint_scores"), F.count_if(F.col("origin") == "inner").alias("interior_scores"), F.lit(0).cast("long").alias("bound_scores"))
         if bounds is not None:
             more = bounds.groupBy("node").agg(F.lit(0).cast("long").alias("endpoint_scores"), F.lit(0).cast("long").alias("interior_scores"), F.count("*").alias("bound_scores"))
@@ -179,19 +194,105 @@ class Level:
             scored = scored.union(cats.select(*BY, "z", "score", F.lit("category")))
         return scored, cost
 
+    def _live(self, table: DataFrame, ends: DataFrame, cats: DataFrame | None) -> tuple[DataFrame, DataFrame | None]:
+        """Intervals whose inner points must be scored, and one row a bound computed to find them."""
+        if self.plan.strategy == "skip_flat":
+            return table.filter((F.col("kind") >= self._lively()) & (F.col("inner") > 0)), None
+        keys = BY if self.plan.strategy == "bound_local" else ["node"]
+        bounded = self.held(self._bounded(table, self._best(ends, cats, keys), keys))
+        return bounded.filter("survives"), bounded.select("node")
+
+    # --- over the broadcast end-points ----------------------------------------------------------------------------
+
+    def _grid_of(self, ends: DataFrame, counts: dict[tuple[int, int], int]) -> gp.Grid | None:
+        """The cuts to sum by: all end-points, or a sample of them for sampled_ends; None if the strategy needs more than fit."""
+        sampled, total = self.plan.strategy == "sampled_ends", sum(counts.values())
+        if total <= self.plan.max_grid:
+            found = ends.toArrow().sort_by([("node", "ascending"), ("attr", "ascending"), ("x", "ascending")])
+            node, attr, x = (found[c].to_numpy() for c in (*BY, "x"))
+            new = np.flatnonzero((np.diff(node, prepend=-1) != 0) | (np.diff(attr, prepend=-1) != 0))
+            cuts = {(int(node[a]), int(attr[a])): v for a, v in zip(new, np.split(x, new[1:]), strict=True)} if len(x) else {}
+            if sampled:
+                step = max(1, round(1 / self.plan.endpoint_frac))
+                cuts = {key: x if len(x) < 3 else np.unique(np.append(x[::step], x[-1])) for key, x in cuts.items()}
+            return gp.Grid(cuts)
+        if not sampled:
+            return None
+        share = min(self.plan.endpoint_frac, self.plan.max_grid / total)
+        steps = max(2, int(share * max(counts.values())))
+        rows = ends.groupBy(*BY).agg(F.percentile_approx("x", [i / steps for i in range(steps + 1)], 4 * steps).alias("cuts"), F.min("x").alias("a"), F.max("x").alias("b")).collect()
+        return gp.Grid({(r.node, r.attr): np.unique([r.a, *r.cuts, r.b]) for r in rows})
+
+    def _interval_counts(self, sums: DataFrame) -> DataFrame:
+        """interval_sums with counts below (n), inside (k) and above (r), the score of each interval's end, and kind. One row an end-point: the grid bounds it."""
+        whole = Window.partitionBy(*BY)
+        upto = whole.orderBy("iv").rowsBetween(Window.unboundedPreceding, 0)
+        run = sums.withColumns({f"c{i}": F.sum(f"k{i}").over(upto) for i in range(self.n)} | {f"t{i}": F.sum(f"k{i}").over(whole) for i in range(self.n)} | {"last": F.max("iv").over(whole)})
+        n = {f"n{i}": F.greatest(F.col(f"c{i}") - F.col(f"k{i}"), F.lit(0.0)) for i in range(self.n)}
+        r = {f"r{i}": F.greatest(F.col(f"t{i}") - F.col(f"c{i}"), F.lit(0.0)) for i in range(self.n)}
+        kind = sum(F.when(F.col(f"k{i}") > TINY, 1).otherwise(0) for i in range(self.n))
+        more = {"kind": kind, "x": F.col("hi"), "candidate": F.col("iv") < F.col("last"), "score": self.plan.rule.score(cols("c", self.n), cols("t", self.n))}
+        return run.withColumns(n | r | more).drop("last")
+
+    def _over_grid(self, cats: DataFrame | None) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+        """Ends scored, inner points scored and one row a bound."""
+        k, sampled = len(self.schema.numeric), self.plan.strategy == "sampled_ends"
+        rows = gp.sampled_rows(self.at, self.schema, self.classes)
+        ends = self.held(gp.endpoints(rows, k))
+        counts = {(r.node, r.attr): r["count"] for r in ends.groupBy(*BY).count().collect()}
+        grid = self._grid_of(ends, counts)
+        if grid is None:
+            return self._over_points(cats)
+        table = self.held(self._interval_counts(gp.interval_sums(rows, grid, k, self.n)))
+        scored = table.filter("candidate")
+        live, bounds = self._live(table, scored, cats)
+        alive: dict[tuple[int, int], list[int]] = defaultdict(list)
+        for r in live.select(*BY, "iv").collect():  # cells of the grid, which is bounded
+            alive[r.node, r.attr].append(r.iv)
+        points = gp.points_inside(rows, grid, {key: np.sort(v) for key, v in alive.items()}, k, self.n, with_ends=sampled)
+        cells = live.select(*BY, "iv", *[f"n{i}" for i in range(self.n)], *[f"t{i}" for i in range(self.n)], F.col("hi").alias("wide_hi"))
+        upto = Window.partitionBy(*BY, "iv").orderBy("x").rowsBetween(Window.unboundedPreceding, 0)
+        run = points.join(cells, [*BY, "iv"]).withColumns({f"c{i}": F.col(f"n{i}") + F.sum(f"m{i}").over(upto) for i in range(self.n)})
+        run = run.withColumn("score", self.plan.rule.score(cols("c", self.n), cols("t", self.n))).drop(*[f"n{i}" for i in range(self.n)])
+        # After the last interval's end nothing is left; a point before it is a candidate like any other.
+        if not sampled:
+            return scored, run, bounds
+        return self._refined(run, ends, scored, bounds, cats)
+
+    def _refined(self, run: DataFrame, ends: DataFrame, coarse: DataFrame, bounds: DataFrame, cats: DataFrame | None) -> tuple[DataFrame, DataFrame, DataFrame]:
+        """The second round of sampled_ends: all end-points of surviving coarse intervals, then inner points between those that survive again."""
+        run = run.withColumnRenamed("iv", "wide").withColumn("is_coarse", F.col("x") == F.col("wide_hi"))
+        run = self.held(run.join(ends.withColumn("is_end", F.lit(True)), [*BY, "x"], "left").withColumn("is_end", F.coalesce("is_end", F.lit(False))))
+        before = Window.partitionBy(*BY, "wide").orderBy("x").rowsBetween(Window.unboundedPreceding, -1)
+        run = run.withColumns({"iv": F.coalesce(F.sum(F.col("is_end").cast("int")).over(before), F.lit(0)), "x_last": F.lit(float("inf"))})
+        fresh = run.filter("is_end and not is_coarse")
+        scored = coarse.select(*BY, "x", "score").union(fresh.select(*BY, "x", "score"))
+        fine = self.held(self._bounded(interval_table(run, self.n, "iv", "is_end", ("wide",)), self._best(scored, cats, ["node"]), ["node"]))
+        chosen = run.filter("not is_end").join(fine.filter("survives").select(*BY, "wide", "iv"), [*BY, "wide", "iv"], "left_semi")
+        return scored, chosen, bounds.union(fine.select("node"))
+
+    # --- over all points --------------------------------------------------------------------------------------------
+
+    def _over_points(self, cats: DataFrame | None) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+        """The same decisions over running counts of all points: for percentile end-points, and for more end-points than can be broadcast."""
+        points = self.held(self.points())
+        if self.plan.strategy == "sampled_ends":
+            return self._sampled(points, cats)
+        ends = points.filter("candidate and is_end")
+        live, bounds = self._live(interval_table(points, self.n), ends, cats)
+        return ends, points.filter("candidate and not is_end").join(live.select(*BY, "iv"), [*BY, "iv"], "left_semi"), bounds
+
     def _sampled(self, points: DataFrame, cats: DataFrame | None) -> tuple[DataFrame, DataFrame, DataFrame]:
-        """Ends scored, inner points scored and one row a bound, of the two-round search over a sample of the end-points."""
-        points = number_intervals(endpoint_sample(points, self.plan.endpoint_frac), "is_coarse", "wide").persist()
+        """The two-round search over a sample of the end-points."""
+        points = self.held(endpoint_sample(points, self.plan.endpoint_frac))
         coarse = points.filter("candidate and is_coarse")
         table = interval_table(points, self.n, "wide", "is_coarse")
-        first = self._bounded(table, self._best(coarse, cats, ["node"]), ["node"])
-        first = first.persist()
-        alive = points.join(F.broadcast(first.filter("survives").select(*BY, "wide")), [*BY, "wide"], "left_semi").persist()
-        fresh = alive.filter("candidate and is_end and not is_coarse")
-        ends = coarse.unionByName(fresh)
+        first = self.held(self._bounded(table, self._best(coarse, cats, ["node"]), ["node"]))
+        alive = self.held(points.join(first.filter("survives").select(*BY, "wide"), [*BY, "wide"], "left_semi"))
+        ends = coarse.unionByName(alive.filter("candidate and is_end and not is_coarse"))
         # Inner intervals of what is left; their first one begins at a coarse end that lies outside, so bounds come from counts, not from neighbours.
-        fine = self._bounded(interval_table(alive, self.n), self._best(ends, cats, ["node"]), ["node"])
-        chosen = alive.filter("candidate and not is_end").join(F.broadcast(fine.filter("survives").select(*BY, "iv")), [*BY, "iv"], "left_semi")
+        fine = self.held(self._bounded(interval_table(alive, self.n), self._best(ends, cats, ["node"]), ["node"]))
+        chosen = alive.filter("candidate and not is_end").join(fine.filter("survives").select(*BY, "iv"), [*BY, "iv"], "left_semi")
         return ends, chosen, first.select("node").union(fine.select("node"))
 
 
@@ -201,9 +302,15 @@ def argmin(scored: DataFrame) -> DataFrame:
     return scored.groupBy("node").agg(F.min(order).alias("b")).select("node", "b.attr", "b.z", "b.score", "b.origin")
 
 
+COST = "node int, endpoint_scores bigint, bound_scores bigint, interior_scores bigint"
+
+
 def best_split(df: DataFrame, schema: UncertainSchema, classes: list[str], plan: Plan | None = None, boxes: list[Box] | None = None, **params) -> tuple[DataFrame, DataFrame]:
-    """(node, attr, z, score, origin) of the best split of every box (the whole space by default), and its cost."""
-    plan = replace(plan or Plan(), **params)
+    """(node, attr, z, score, origin) of the best split of every box (the whole space by default), and its cost.
+
+    The search runs at once; what it returns has a row a box, and nothing of it stays in executor memory.
+    """
+    plan, spark = replace(plan or Plan(), **params), df.sparkSession
     if plan.strategy == "uniform_ends":
         for c in schema.numeric:
             if df.filter(F.col(c)["kind"] != "uniform").limit(1).count():
@@ -212,8 +319,18 @@ def best_split(df: DataFrame, schema: UncertainSchema, classes: list[str], plan:
         from pdftree.operators.tree import prepared
 
         df = prepared(df, schema, "dist")  # closed forms become points
-    scored, cost = Level(df, boxes or [Box(0)], schema, classes, plan).search()
-    return argmin(scored), cost
+    data = df.select(schema.label, schema.weight, *schema.attributes)
+    once = plan.strategy == "exhaustive" and not schema.categorical and plan.buckets == 0
+    data = data if once else data.persist()
+    level = Level(data, boxes or [Box(0)], schema, classes, plan)
+    try:
+        scored, cost = level.search()
+        best, spent = argmin(scored).collect(), cost.collect()
+    finally:
+        level.release()
+        if not once:
+            data.unpersist()
+    return spark.createDataFrame(best, "node int, attr int, z double, score double, origin string"), spark.createDataFrame(spent, COST)
 
 
 def expected_candidates(tuples: int, attributes: int, samples: int) -> dict[str, int]:

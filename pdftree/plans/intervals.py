@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 TINY = 1e-12
@@ -10,23 +10,26 @@ BY = ["node", "attr"]
 
 
 def cumulate(points: DataFrame, n: int, buckets: int = 0) -> DataFrame:
-    """points with c0, c1, ... (class masses at or below x), x_last (largest x) of each (node, attr).
+    """points with c0, c1, ... (class masses at or below x), t0, ... (of the attribute), x_last (largest x) and iv (end-points below x).
 
-    With buckets, x is first cut at approximate quantiles: sums within buckets and over the few bucket totals replace one
-    sort of a whole attribute, which for the root is the whole column.
+    Interval i is (i-th end, next end]; 0 lies up to the first. With buckets, x is first cut at approximate quantiles: sums within
+    buckets and over the few bucket totals replace one sort of a whole attribute, which for the root is the whole column.
     """
+    points = points.drop("iv", "x_last", *[f"{p}{i}" for i in range(n) for p in "ct"]).withColumn("_e", F.col("is_end").cast("int"))
     whole = Window.partitionBy(*BY)
+    sums = {f"c{i}": F.sum(f"m{i}") for i in range(n)} | {"iv": F.sum("_e")}
     if not buckets:
         upto = whole.orderBy("x").rowsBetween(Window.unboundedPreceding, 0)
-        return points.withColumns({f"c{i}": F.sum(f"m{i}").over(upto) for i in range(n)} | {"x_last": F.max("x").over(whole)})
-    cuts = points.groupBy(*BY).agg(F.percentile_approx("x", [i / buckets for i in range(1, buckets)], 1000).alias("cuts"), F.max("x").alias("x_last"))
-    cut = points.join(F.broadcast(cuts), BY).withColumn("bucket", F.size(F.filter("cuts", lambda q: q < F.col("x")))).drop("cuts")
-    sums = cut.groupBy(*BY, "bucket").agg(*[F.sum(f"m{i}").alias(f"b{i}") for i in range(n)])
-    before = whole.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sums.select(*BY, "bucket", *[F.coalesce(F.sum(f"b{i}").over(before), F.lit(0.0)).alias(f"o{i}") for i in range(n)])
-    upto = Window.partitionBy(*BY, "bucket").orderBy("x").rowsBetween(Window.unboundedPreceding, 0)
-    out = cut.join(F.broadcast(offsets), [*BY, "bucket"]).withColumns({f"c{i}": F.col(f"o{i}") + F.sum(f"m{i}").over(upto) for i in range(n)})
-    return out.drop("bucket", *[f"o{i}" for i in range(n)])
+        run = points.withColumns({k: v.over(upto) for k, v in sums.items()} | {"x_last": F.max("x").over(whole)} | {f"t{i}": F.sum(f"m{i}").over(whole) for i in range(n)})
+        return run.withColumn("iv", F.col("iv") - F.col("_e")).drop("_e")
+    cuts = points.groupBy(*BY).agg(F.percentile_approx("x", [i / buckets for i in range(1, buckets)], 1000).alias("cuts"), F.max("x").alias("x_last"), *[F.sum(f"m{i}").alias(f"t{i}") for i in range(n)])
+    cut = points.join(F.broadcast(cuts), BY).withColumn("_b", F.size(F.filter("cuts", lambda q: q < F.col("x")))).drop("cuts")
+    per = cut.groupBy(*BY, "_b").agg(*[v.alias(f"_{k}") for k, v in sums.items()])
+    before = whole.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = per.select(*BY, "_b", *[F.coalesce(F.sum(f"_{k}").over(before), F.lit(0)).alias(f"_{k}") for k in sums])
+    upto = Window.partitionBy(*BY, "_b").orderBy("x").rowsBetween(Window.unboundedPreceding, 0)
+    run = cut.join(F.broadcast(offsets), [*BY, "_b"]).withColumns({k: F.col(f"_{k}") + v.over(upto) for k, v in sums.items()})
+    return run.withColumn("iv", F.col("iv") - F.col("_e")).drop("_e", "_b", *[f"_{k}" for k in sums])
 
 
 def percentile_ends(points: DataFrame, n: int, steps: int = 9) -> DataFrame:
@@ -37,13 +40,6 @@ def percentile_ends(points: DataFrame, n: int, steps: int = 9) -> DataFrame:
     return points.withColumn("is_end", F.array_contains(F.array(*hit), True))
 
 
-def number_intervals(points: DataFrame, end: Column | str = "is_end", name: str = "iv") -> DataFrame:
-    """points with the number of end-points below x: interval i is (i-th end, next end], 0 lies up to the first."""
-    end = F.col(end) if isinstance(end, str) else end
-    before = Window.partitionBy(*BY).orderBy("x").rowsBetween(Window.unboundedPreceding, -1)
-    return points.withColumn(name, F.coalesce(F.sum(end.cast("int")).over(before), F.lit(0)))
-
-
 def interval_table(points: DataFrame, n: int, iv: str = "iv", end: str = "is_end", keys: tuple[str, ...] = ()) -> DataFrame:
     """One row an interval: lo, hi, n<i>/k<i>/r<i> (class masses below, inside, above), kind and the number of inner points.
 
@@ -62,10 +58,12 @@ def interval_table(points: DataFrame, n: int, iv: str = "iv", end: str = "is_end
 
 
 def endpoint_sample(points: DataFrame, fraction: float) -> DataFrame:
-    """points with is_coarse: about a fraction of the end-points in order, the first and last of each attribute always."""
+    """points with is_coarse and wide: about a fraction of the end-points in order, the first and last of each attribute always, and the
+    number of coarse end-points below x. Both follow from iv, the number of end-points below, without another sort."""
     step = max(1, round(1 / fraction))
-    ends = F.col("is_end")
-    order = Window.partitionBy(*BY).orderBy("x")
-    rank = F.sum(ends.cast("int")).over(order.rowsBetween(Window.unboundedPreceding, 0)) - 1
-    total = F.sum(ends.cast("int")).over(Window.partitionBy(*BY))
-    return points.withColumns({"_rank": rank, "_total": total}).withColumn("is_coarse", ends & ((F.col("_rank") % step == 0) | (F.col("_rank") == F.col("_total") - 1))).drop("_rank", "_total")
+    ends, rank = F.col("is_end"), F.col("iv")
+    last = points.filter("is_end").groupBy(*BY).agg(F.max("iv").alias("_last"))
+    coarse = ends & ((rank % step == 0) | (rank == F.col("_last")))
+    # Ends 0, step, 2 step, ... lie below a point with iv ends below it; the very last has nothing above.
+    wide = F.ceil(rank / F.lit(step)).cast("long")
+    return points.join(F.broadcast(last), BY).withColumns({"is_coarse": coarse, "wide": wide}).drop("_last")

@@ -153,3 +153,41 @@ def test_illegal_plans(spark):
         Plan("gain_ratio", "uniform_ends")
     with pytest.raises(ValueError):
         Plan("nonsense")
+
+
+@pytest.mark.parametrize("measure", ["entropy", "gain_ratio"])
+def test_distributed_strategies_agree_with_the_local_search(spark, measure):
+    """Same split and the same evaluations by broadcast end-points, by lists of points, and inside one task."""
+    rows = random_rows(3, missing=False)
+    df = frame(spark, rows).drop("c").persist()
+    schema = UncertainSchema(("x", "y"))
+    spent = {}
+    for s in ("exhaustive", "skip_flat", "bound_local", "bound_global", "sampled_ends"):
+        plan = Plan(measure, s)
+        want, cost = search(attributes(3, plan), [], plan)
+        for ways in ({}, {"max_grid": 40} if s == "sampled_ends" else {"buckets": 4, "max_grid": 0}):
+            best, tally = best_split(df, schema, ["a", "b", "c"], plan, **ways)
+            got, spent_here = best.first(), tally.first()
+            assert (got.attr, got.z) == (want[1], pytest.approx(want[2])) and got.score == pytest.approx(want[0], abs=1e-9), (s, ways)
+            if not ways:
+                spent[s] = spent_here.endpoint_scores + spent_here.bound_scores + spent_here.interior_scores
+                assert spent[s] == sum(cost.values()), s
+    assert spent["exhaustive"] >= spent["skip_flat"] and spent["bound_local"] >= spent["bound_global"]
+    assert spark.sparkContext._jsc.sc().getPersistentRDDs().size() <= 1 + 2  # only what this test keeps
+
+
+def test_points_between_kept_end_points_only(spark):
+    """Only points of surviving intervals are listed."""
+    from pdftree.plans.bestsplit import Level
+
+    rows = random_rows(4, m=80, missing=False)
+    schema = UncertainSchema(("x", "y"))
+    df = prepared(frame(spark, rows), schema, "dist")
+    listed = {}
+    for s in ("skip_flat", "bound_global"):
+        level = Level(df, [Box(0)], schema, ["a", "b", "c"], Plan("entropy", s))
+        scored, cost = level.search()
+        listed[s] = scored.filter("origin = 'inner'").count()
+        assert listed[s] == cost.first().interior_scores
+        level.release()
+    assert listed["bound_global"] < listed["skip_flat"]
