@@ -4,17 +4,17 @@
    every shingle to a fixed-size count table; buckets far above the mean mark heavy shingles.
 2. Nodes whose min-hashes mostly agree with those of one member of their group are verified and merged, so that a large
    family of near copies is one component before any pair is formed.
-3. Under each of several token orders (heavy shingles last, the rest by a hash of that order) a set emits its prefix: first under
-   one order, then, for nodes that meet others there, under the rest. Token groups that lie in one component are dropped. With
-   prefixes p, sizes n and the required overlap r, at least min(r - n_x + p_x, r - n_y + p_y) prefix tokens are shared
-   by any pair that qualifies, under *every* order.
+3. Under each of the first (joined) of several token orders (heavy shingles last, the rest by a hash of that order) a set emits its
+   prefix. Token groups that lie in one component are dropped. With prefixes p, sizes n and the required overlap r, at least
+   min(r - n_x + p_x, r - n_y + p_y) prefix tokens are shared by any pair that qualifies, under *every* order.
 4. Each node is verified against the anchor (the most typical member) of its token groups, one row an input row at most.
 5. Groups of at most most_paired rows give pairs, filtered by size, prefix tokens shared under every order and parity bitmaps.
    Larger groups are never joined with themselves. Their members are described by the tokens in which they differ from the
    group's anchor c: a set x that is not linked with c and any partner y of x differ from c in a common token, since
    |x ^ y| = |x ^ c| + |y ^ c| - 2 |(x ^ c) & (y ^ c)| and x is farther from c than a partner may be from x. These differences
    are joined on prefixes of their own, in an order that puts tokens outside c first: they are rare, whatever the size of the family.
-6. Surviving pairs are verified on the whole sets, and components are closed over all links.
+6. Pairs must also share enough prefix tokens under the orders that were not joined; those left are verified on the whole sets,
+   and components are closed over all links.
 
 No pair between different components that qualifies is lost; pairs inside a component are not listed. A window over a token
 group only holds light shingles, whose groups the count table bounds; heavy groups are summed before the shuffle and joined back.
@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from pdftree.llm.common import broadcast_if_small, materialise, scratch
 from pdftree.llm.components import components
-from pdftree.llm.shingles import U, farthest, is_heavy, mix, order_key, parities, prefix, shingle_set, signature
+from pdftree.llm.shingles import U, farthest, is_heavy, mix, order_key, parities, prefix, prefix_length, shingle_set, signature
 
 SKETCH = "doc_id bigint, n bigint, sig bigint, mins array<bigint>, odd array<bigint>, part int, counts binary"
 #: Numbers of a parity bitmap.
@@ -159,24 +159,43 @@ def _differences(flags: bytes, bits: int, percent: int):
     return run
 
 
-def _whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        sets = [shingle_set(x.as_py()) for x in batch.column(0)]
-        spread = [np.bincount((s & U(BINS - 1)).astype(np.int64), minlength=BINS).astype(np.uint32).tobytes() for s in sets]
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([signature(s) for s in sets], pa.int64()), pa.array(spread, pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "spread", "tokens"]
-        )
+SETS = "node bigint, spread binary, others array<binary>, tokens binary"
+
+
+def _whole_sets(flags: bytes, bits: int, others: tuple[int, ...], percent: int):
+    """Sets with what rules out pairs before whole sets meet: counts in BINS bins, and the prefixes under the orders that are not joined."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        heavy = _unpacked_flags(flags, bits)
+        for batch in batches:
+            sets = [shingle_set(x.as_py()) for x in batch.column(0)]
+            spread = [np.bincount((s & U(BINS - 1)).astype(np.int64), minlength=BINS).astype(np.uint32).tobytes() for s in sets]
+            first = [[np.sort(prefix(s, o, heavy, bits, percent)).tobytes() if len(s) else b"" for o in others] for s in sets]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([signature(s) for s in sets], pa.int64()), pa.array(spread, pa.binary()), pa.array(first, pa.list_(pa.binary())), pa.array([s.tobytes() for s in sets], pa.binary())],
+                names=[c.split()[0] for c in SETS.split(", ")],
+            )
+
+    return run
+
+
+def _shared(x: bytes, y: bytes) -> int:
+    return len(np.intersect1d(np.frombuffer(x, U), np.frombuffer(y, U), assume_unique=True))
 
 
 def _close(percent: int):
-    """Pairs whose tokens, counted in BINS bins, do not differ by more than a qualifying pair may: those counts differ no more than the sets do."""
+    """Pairs of (spread, prefixes) that may qualify: their tokens, counted in BINS bins, do not differ by more than the sets may, and
+    they share enough prefix tokens under every order given."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                p, q = np.frombuffer(x.as_buffer(), np.uint32).astype(np.int64), np.frombuffer(y.as_buffer(), np.uint32)
-                ok.append((100 + percent) * np.abs(p - q).sum() <= (100 - percent) * (p.sum() + q.sum()))
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                p, q = (np.frombuffer(v["spread"], np.uint32).astype(np.int64) for v in (x, y))
+                m, n = int(p.sum()), int(q.sum())
+                near = (100 + percent) * np.abs(p - q).sum() <= (100 - percent) * (m + n)
+                least = -(-percent * (m + n) // (100 + percent)) + min(prefix_length(v, percent) - v for v in (m, n))
+                ok.append(bool(near) and all(_shared(f, g) >= least for f, g in zip(x["others"], y["others"], strict=True)))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
     return run
@@ -187,9 +206,8 @@ def _verify(percent: int):
         for batch in batches:
             ok = []
             for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                a, b = np.frombuffer(x.as_buffer(), U), np.frombuffer(y.as_buffer(), U)
-                both = len(np.intersect1d(a, b, assume_unique=True))
-                ok.append(100 * both >= percent * (len(a) + len(b) - both))
+                both = _shared(x.as_buffer(), y.as_buffer())
+                ok.append(100 * both >= percent * (x.as_buffer().size // 8 + y.as_buffer().size // 8 - both))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
     return run
@@ -198,8 +216,9 @@ def _verify(percent: int):
 class JaccardJoin:
     """The stages of the join over docs(doc_id, text)."""
 
-    def __init__(self, docs: DataFrame, percent: int = 80, orders: int = 3, bits: int = 20, hashes: int = 8, floor: int = 32, most_paired: int = 64):
-        self.percent, self.orders, self.bits, self.hashes, self.floor, self.most_paired = percent, orders, bits, hashes, floor, most_paired
+    def __init__(self, docs: DataFrame, percent: int = 80, orders: int = 3, bits: int = 20, hashes: int = 8, floor: int = 32, most_paired: int = 64, joined: int = 2):
+        self.others = tuple(range(joined, orders))
+        self.percent, self.orders, self.bits, self.hashes, self.floor, self.most_paired = percent, min(orders, joined), bits, hashes, floor, most_paired
         self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
     def run(self) -> DataFrame:
@@ -278,22 +297,15 @@ class JaccardJoin:
         named = materialise(named, "named")
         return self._with_group(named, {"lo": F.min("comp"), "hi": F.max("comp"), "size": F.count("*")}).filter("lo <> hi").drop("lo", "hi")
 
-    def _emitted(self, docs: DataFrame, orders: tuple[int, ...]) -> DataFrame:
-        """Prefix rows of light groups with more than one set, and of all heavy groups, one a set."""
-        rows = docs.select("text").mapInArrow(_prefixes(self.flags, self.bits, orders, self.percent), PREFIXES)
+    def _meetings(self, roots: DataFrame) -> DataFrame:
+        """Prefix rows of token groups that span components, one a set."""
+        rows = self.docs.select("text").mapInArrow(_prefixes(self.flags, self.bits, tuple(range(self.orders)), self.percent), PREFIXES)
         # A heavy group would fill one task: its rows part ways by node and all stay for the counts that follow.
-        group = Window.partitionBy("o", "token", F.when(F.col("heavy"), F.col("node")))
+        rows = rows.withColumn("way", F.when(F.col("heavy"), F.col("node")))
+        group = Window.partitionBy("o", "token", "way")
         met = rows.withColumns({"lo": F.min("node").over(group), "hi": F.max("node").over(group)}).filter("heavy or lo <> hi")
-        return met.groupBy("o", "token", "heavy", "node", "n").agg(F.lit(1).alias("_")).drop("_")
-
-    def _meetings(self, roots: DataFrame) -> DataFrame:
-        """Prefix rows of token groups that span components: of the first order for all sets, of the others for sets that meet there."""
-        first = materialise(self._spanning(materialise(self._emitted(self.docs, (0,)), "emitted"), roots), "first")
-        if self.orders == 1:
-            return first
-        alive = materialise(first.select("node").distinct().join(self.nodes.select("node", "first_id"), "node"), "alive")
-        more = self._emitted(self._texts_of(alive), tuple(range(1, self.orders))).join(broadcast_if_small(alive.select("node")), "node", "left_semi")
-        return materialise(first.unionByName(self._spanning(materialise(more.select(*[c.split()[0] for c in PREFIXES.split(", ")]), "emitted"), roots).select(*first.columns)), "meetings")
+        met = met.groupBy("o", "token", "way", "heavy", "node", "n").agg(F.lit(0).alias("size")).drop("way")
+        return materialise(self._spanning(materialise(met, "emitted"), roots), "meetings")
 
     def _described(self, rows: DataFrame) -> DataFrame:
         """rows with their node's parity bitmap, typical (the mean size of its token groups, over its whole size) and left (how many
@@ -391,8 +403,8 @@ class JaccardJoin:
         return self.docs.join(few, F.col("doc_id").eqNullSafe(F.col("first_id")), "left_semi").select("text")
 
     def _sets_of(self, wanted: DataFrame) -> DataFrame:
-        """(node, spread, tokens) of wanted(node, first_id) and of sets that share an id with them."""
-        return materialise(self._texts_of(wanted).mapInArrow(_whole_sets, "node bigint, spread binary, tokens binary").dropDuplicates(["node"]), "sets")
+        """(node, spread, others, tokens) of wanted(node, first_id) and of sets that share an id with them."""
+        return materialise(self._texts_of(wanted).mapInArrow(_whole_sets(self.flags, self.bits, self.others, self.percent), SETS).dropDuplicates(["node"]), "sets")
 
     def _verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs whose whole sets reach the threshold."""
@@ -400,11 +412,11 @@ class JaccardJoin:
         wanted = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(self.nodes.select("node", "first_id"), "node"), "wanted")
         sets = self._sets_of(wanted)  # the joins with the pairs leave out sets that nobody asked for
         with_both = lambda pairs, c: (
-            pairs.join(sets.select(F.col("node").alias("a"), F.col(c).alias("ta")), "a").join(sets.select(F.col("node").alias("b"), F.col(c).alias("tb")), "b")
+            pairs.join(sets.select(F.col("node").alias("a"), c.alias("ta")), "a").join(sets.select(F.col("node").alias("b"), c.alias("tb")), "b")
             .select("a", "b", "ta", "tb")
         )
-        near = materialise(with_both(pairs, "spread").mapInArrow(_close(self.percent), "a bigint, b bigint"), "near")
-        return with_both(near, "tokens").mapInArrow(_verify(self.percent), "a bigint, b bigint")
+        near = materialise(with_both(pairs, F.struct("spread", "others")).mapInArrow(_close(self.percent), "a bigint, b bigint"), "near")
+        return with_both(near, F.col("tokens")).mapInArrow(_verify(self.percent), "a bigint, b bigint")
 
 
 def jaccard_components(docs: DataFrame, percent: int = 80, orders: int = 3, **params) -> DataFrame:
