@@ -51,15 +51,20 @@ def scratch(spark: SparkSession) -> Iterator[None]:
             at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
-def materialise(df: DataFrame, label: str, keep: bool = False) -> DataFrame:
-    """Write df as Parquet into the shared folder and read it back: a lineage cut that survives lost executors."""
-    spark = df.sparkSession
+def scratch_path(spark: SparkSession, label: str, keep: bool = False) -> str:
+    """A new folder in the shared folder; the innermost scratch deletes it, or the one around that if it is kept."""
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     around = _SCRATCH[:-1] if keep else _SCRATCH
     if around:
         around[-1].append(path)
+    return path
+
+
+def materialise(df: DataFrame, label: str, keep: bool = False) -> DataFrame:
+    """Write df as Parquet into the shared folder and read it back: a lineage cut that survives lost executors."""
+    path = scratch_path(df.sparkSession, label, keep)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def measured_bytes(df: DataFrame) -> int:

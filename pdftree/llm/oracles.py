@@ -37,6 +37,12 @@ SELECT v AS doc_id, coalesce(any_value(n.k), 0) AS n_shingles, min(u) AS compone
 FROM r LEFT JOIN n ON n.doc_id = v GROUP BY v
 """
 
+ORACLES["token_rollup_words"] = r"""
+SELECT source, lang, 'words-1' AS tokenizer_version, count(*) AS docs,
+  CAST(sum(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))) AS BIGINT) AS tokens, CAST(sum(length(coalesce(text, ''))) AS BIGINT) AS chars
+FROM documents GROUP BY source, lang
+"""
+
 ORACLES["op10_exact_topk"] = """
 WITH v AS MATERIALIZED (
   SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings

@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from pdftree.llm import collision_search, exact_topk, jaccard_join, license_scan, line_dedup, packing, pii, source_mixing, token_rollup, toxicity
-from pdftree.llm.common import shared_dir, table
+from pdftree.llm.common import materialise, scratch, scratch_path, table
 
 
 def tokenizer_file(name: str = "byte_bpe_50k.json") -> str:
@@ -30,8 +28,16 @@ def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang")
-    path = f"{shared_dir(spark)}/rollup-{uuid.uuid4().hex}"
-    return token_rollup.rollup_of(docs, path, {"byte_bpe_50k": tokenizer_file(), "words-1": None})
+    with scratch(spark):
+        rollup = token_rollup.rollup_of(docs, scratch_path(spark, "rollup"), {"byte_bpe_50k": tokenizer_file(), "words-1": None})
+        return materialise(rollup, "totals", keep=True)
+
+
+def token_rollup_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The half of the rollup that SQL can count."""
+    docs = table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang")
+    with scratch(spark):
+        return materialise(token_rollup.rollup_of(docs, scratch_path(spark, "rollup"), {"words-1": None}), "totals", keep=True)
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -60,4 +66,4 @@ def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op4_token_rollup, op5_line_dedup, op6_source_mixing, op7_license_scan, op8_collision_search, op9_personal_data, op10_exact_topk)}
+QUERIES = {f.__name__: f for f in (op1_cost_packing, op2_toxicity, op3_ngram_jaccard, op4_token_rollup, op5_line_dedup, op6_source_mixing, op7_license_scan, op8_collision_search, op9_personal_data, op10_exact_topk, token_rollup_words)}

@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from pdftree.llm.common import materialise
 from pdftree.llm.packing import BytePairTokenizer
 
 KEYS = ["source", "lang", "tokenizer_version"]
@@ -65,56 +66,85 @@ class Rollup:
         p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
         return p.getFileSystem(self.spark._jsc.hadoopConfiguration()), p
 
-    def _exists(self, path: str) -> bool:
-        fs, p = self._fs(path)
-        return fs.exists(p)
-
-    def committed(self) -> list[str]:
-        """Names of batches that are committed and not yet compacted."""
-        fs, p = self._fs(f"{self.path}/batches")
+    def _names_in(self, folder: str, marker: str) -> list[str]:
+        fs, p = self._fs(f"{self.path}/{folder}")
         names = [s.getPath().getName() for s in fs.listStatus(p)] if fs.exists(p) else []
-        return sorted(n for n in names if self._exists(f"{self.path}/batches/{n}/_SUCCESS"))
+        return sorted(n for n in names if fs.exists(self._fs(f"{self.path}/{folder}/{n}/{marker}")[1]))
+
+    def pending(self) -> list[str]:
+        """Names of batches that are committed and not in the snapshot: a compaction apart at most."""
+        there = self._names_in("batches", "_SUCCESS")
+        done = self._compacted(there)
+        return [n for n in there if n not in done]
+
+    def _snapshot(self) -> str | None:
+        whole = self._names_in("snapshots", "names/_SUCCESS")
+        return f"{self.path}/snapshots/{whole[-1]}" if whole else None
 
-    def _snapshot(self) -> tuple[str | None, set[str]]:
-        fs, p = self._fs(f"{self.path}/snapshots")
-        names = sorted(s.getPath().getName() for s in fs.listStatus(p)) if fs.exists(p) else []
-        whole = [n for n in names if self._exists(f"{self.path}/snapshots/{n}/names/_SUCCESS")]
-        if not whole:
-            return None, set()
-        at = f"{self.path}/snapshots/{whole[-1]}"
-        return at, {r.name for r in self.spark.read.parquet(f"{at}/names").collect()}
+    def _compacted(self, names: list[str]) -> set[str]:
+        """Those of names that the snapshot holds; its list of names is asked, never collected."""
+        at = self._snapshot()
+        if not at or not names:
+            return set()
+        return {r.name for r in self.spark.read.schema("name string").parquet(f"{at}/names").filter(F.col("name").isin(names)).collect()}
 
     def commit(self, name: str, changes: DataFrame) -> bool:
         """Add a batch of change rows; False if a batch of that name is in already."""
-        at = f"{self.path}/batches/{name}"
-        if self._exists(f"{at}/_SUCCESS") or name in self._snapshot()[1]:
+        if name in self._names_in("batches", "_SUCCESS") or self._compacted([name]):
             return False
-        changes.groupBy(*KEYS).agg(*[F.sum(m).alias(m) for m in MEASURES]).write.mode("overwrite").parquet(at)
+        changes.groupBy(*KEYS).agg(*[F.sum(m).alias(m) for m in MEASURES]).write.mode("overwrite").parquet(f"{self.path}/batches/{name}")
         return True
 
-    def totals(self) -> DataFrame:
-        snapshot, done = self._snapshot()
-        paths = [f"{self.path}/batches/{n}" for n in self.committed() if n not in done] + ([f"{snapshot}/totals"] if snapshot else [])
+    def _sums(self, names: list[str], snapshot: str | None) -> DataFrame:
+        paths = [f"{self.path}/batches/{n}" for n in names] + ([f"{snapshot}/totals"] if snapshot else [])
         if not paths:
             return self.spark.createDataFrame([], CHANGE)
         rows = self.spark.read.schema(CHANGE).parquet(*paths)
         sums = rows.groupBy(*KEYS).agg(*[F.sum(m).alias(m) for m in MEASURES])
         return sums.filter("docs <> 0 or tokens <> 0 or chars <> 0")
 
+    def totals(self) -> DataFrame:
+        return self._sums(self.pending(), self._snapshot())
+
     def compact(self) -> None:
-        """Fold all committed batches into a new snapshot; its list of names, written last, commits it."""
-        snapshot, done = self._snapshot()
-        names = sorted(done | set(self.committed()))
-        at = f"{self.path}/snapshots/{int(snapshot.rsplit('/', 1)[1]) + 1 if snapshot else 1:012d}"
-        self.totals().write.mode("overwrite").parquet(f"{at}/totals")
-        self.spark.createDataFrame([(n,) for n in names], "name string").coalesce(1).write.mode("overwrite").parquet(f"{at}/names")
+        """Fold the batches committed so far into a new snapshot; its list of names, written last, commits it.
+
+        Totals and names are of one list, so a batch that is committed meanwhile is in neither and stays pending. Batches of the
+        snapshot before are deleted; those just folded stay for readers that have begun with them.
+        """
+        before, names = self._snapshot(), self.pending()
+        folded = sorted(set(self._names_in("batches", "_SUCCESS")) - set(names))
+        at = f"{self.path}/snapshots/{int(before.rsplit('/', 1)[1]) + 1 if before else 1:012d}"
+        self._sums(names, before).write.mode("overwrite").parquet(f"{at}/totals")
+        listed = self.spark.createDataFrame([(n,) for n in names], "name string")
+        if before:
+            listed = listed.union(self.spark.read.schema("name string").parquet(f"{before}/names"))
+        listed.write.mode("overwrite").parquet(f"{at}/names")
+        for n in folded:
+            fs, p = self._fs(f"{self.path}/batches/{n}")
+            fs.delete(p, True)
+
+
+def estimated(rows: DataFrame) -> DataFrame:
+    """Counted rows with a first guess of their tokens: four characters each."""
+    return rows.withColumn("tokens", F.ceil(F.col("chars") / 4).cast("long"))
 
 
 def rollup_of(docs: DataFrame, path: str, tokenizers: dict[str, str | None]) -> DataFrame:
-    """Load all documents as one batch a tokenizer version, each committed twice (the second does nothing), and return the totals."""
+    """Totals of all documents by tokenizer version, reached by the way a corpus takes.
+
+    All documents come in with estimated tokens, half of them a second time by mistake; that half is deleted; all estimates are
+    revised to true counts; batches are folded twice on the way. Every batch is committed twice, and the second does
+    nothing. Totals must equal a fresh count.
+    """
     rollup = Rollup(docs.sparkSession, path)
     for version, file in tokenizers.items():
-        changes = signed(counted(docs, version, file), 1)
-        for _ in range(2):
-            rollup.commit(f"load-{version}", changes)
+        true = materialise(counted(docs, version, file), "counts")  # tokenized once
+        guess = estimated(true)
+        again = guess.filter(F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0)
+        batches = {"load": signed(guess, 1), "reload": signed(again, 1), "delete": signed(again, -1), "revise": differences(guess, true)}
+        for name, changes in batches.items():
+            for _ in range(2):
+                rollup.commit(f"{name}-{version}", changes)
+        rollup.compact()
     return rollup.totals()

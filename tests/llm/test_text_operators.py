@@ -131,6 +131,22 @@ def test_line_dedup(docs):
     assert cleaned.columns == docs.columns and cleaned.count() == len(rows) and cleaned.filter("text is null").count() == 1
 
 
+def test_common_lines_are_streamed_over_sorted_ranges(spark):
+    """A line of all documents is salted; runs are read from the range exchange, with no exchange by hash behind it."""
+    common = "the very same line in every document of all"
+    rows = [(i, "\n".join([common, f"a line of its own, number {i}", common, f"a line that {i // 3} and its like share"])) for i in range(90)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    lines = line_dedup.materialise(line_dedup.occurrences(df, "doc_id", "text", 20), "lines")
+    runs = line_dedup._runs(lines, 8)
+    assert "hashpartitioning" not in runs._jdf.queryExecution().executedPlan().toString()
+    hot = runs.groupBy("h1").agg(F.count("*").alias("n"), F.countDistinct("salt").alias("s")).orderBy(F.desc("n")).first()
+    assert hot.n == 180 and hot.s > 2
+    got = {r.doc_id: (r.n_lines, r.n_dropped) for r in line_dedup.line_dedup_query(df).collect()}
+    assert got == {i: (4, 0 if i == 89 else 2 if i % 3 == 2 else 3) for i in range(90)}
+    first = line_dedup.drop_bitmaps(df).filter("doc = 0").first()
+    assert [(r.first, r.last) for r in first["drop"]] == [(0, 0), (2, 3)]
+
+
 def test_packing_round_trip(docs):
     tok = packing.BytePairTokenizer(tokenizer_file())
     want = {}
@@ -257,6 +273,38 @@ def test_rollups(spark, docs, tmp_path):
     assert sorted(map(str, r.totals().collect())) == before and not r.commit("b1", token_rollup.signed(counted, 1))
     r.commit("b3", token_rollup.differences(counted, counted))
     assert sorted(map(str, r.totals().collect())) == before
+    r.compact()  # folds b3, deletes b1 and b2
+    assert r.pending() == [] and not r.commit("b2", token_rollup.signed(counted, 1)) and sorted(map(str, r.totals().collect())) == before
+
+
+def test_batch_committed_during_compaction_counts_once(spark, docs, tmp_path, monkeypatch):
+    r = token_rollup.Rollup(spark, str(tmp_path / "rollup"))
+    one = token_rollup.signed(token_rollup.counted(docs, "words-1"), 1)
+    r.commit("b1", one)
+    sums = token_rollup.Rollup._sums
+
+    def late(self, names, snapshot):
+        if names == ["b1"] and "b2" not in self.pending():
+            r.commit("b2", one)
+        return sums(self, names, snapshot)
+
+    monkeypatch.setattr(token_rollup.Rollup, "_sums", late)
+    r.compact()
+    assert r.pending() == ["b2"] and r.totals().agg(F.sum("docs")).first()[0] == 2 * len(fixture())
+
+
+def test_rollup_of_all_documents_equals_a_fresh_count(spark, docs, tmp_path):
+    """Loads, a doubled half, deletes, revisions and foldings leave the counts of the tokenizer itself; no document, no totals."""
+    slow = packing.BytePairTokenizer(tokenizer_file()).slow
+    want = {}
+    for _, text, lang, source, *_ in fixture():
+        for version, n in (("bpe", len(slow.encode(text or "", add_special_tokens=False).ids)), ("words-1", len(re.findall(r"[^\x20\x09-\x0D]+", text or "")))):
+            t = want.setdefault((source, lang, version), [0, 0, 0])
+            want[source, lang, version] = [t[0] + 1, t[1] + n, t[2] + len(text or "")]
+    tokenizers = {"bpe": tokenizer_file(), "words-1": None}
+    got = token_rollup.rollup_of(docs, str(tmp_path / "all"), tokenizers).collect()
+    assert {(r.source, r.lang, r.tokenizer_version): [r.docs, r.tokens, r.chars] for r in got} == want
+    assert token_rollup.rollup_of(docs.limit(0), str(tmp_path / "none"), tokenizers).count() == 0
 
 
 def test_mixing_meets_targets(docs):
