@@ -2,8 +2,8 @@
 
 Vectors are range-partitioned by falling norm and packed into blocks in that order. All are rotated onto the singular
 directions of a bounded sample, so that the first coordinates carry most of the length. For a query, the
-k-th best score of the longest vectors of all is the first bar. A block whose largest norm times the query's norm is below
-the bar is skipped; inside a block, slices of falling norm are tested by the partial sum of the first
+k-th best score of the longest vectors of all is the first bar. A block whose largest norm times the largest norm of a block of
+queries is below all their bars never meets them (a condition of the join, in the JVM); inside a block, slices of falling norm are tested by the partial sum of the first
 coordinates plus the product of the two residual norms (Cauchy-Schwarz), and only survivors get exact scores, which raise the bar. The rotation
 affects speed only.
 
@@ -21,7 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pdftree.llm.vectors import best_of, matrix_of, met, packed, top_rows, valid_vectors
+from pdftree.llm.common import materialise
+from pdftree.llm.vectors import matrix_of, met, packed, searched, top_rows, valid_vectors
 
 FOUND = "query_id bigint, vec_id bigint, score bigint"
 
@@ -71,17 +72,35 @@ def search_block(ids: np.ndarray, x: np.ndarray, q_ids: np.ndarray, q: np.ndarra
     return got, scores, tested
 
 
-def _search(k: int, rotation: np.ndarray, longest: tuple[np.ndarray, np.ndarray], head: int, slice_rows: int):
+BARRED = "block bigint, n int, ids binary, matrix binary, reach double, bars binary, bar double"
+
+
+def _bars(longest: tuple[np.ndarray, np.ndarray], k: int):
+    """Query blocks with each query's first bar, and the lowest of them."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for i, mat, qi, qm in zip(*[batch.column(c) for c in range(1, 5)], strict=True):
-                ids, x = matrix_of(i, mat)
-                order = np.argsort(-(x * x).sum(1), kind="stable")
-                q_ids, q = matrix_of(qi, qm)
+            bars, least = [], []
+            for i, mat in zip(batch.column(2), batch.column(3), strict=True):
+                q_ids, q = matrix_of(i, mat)
                 first = q @ longest[1].T
                 first[q_ids[:, None] == longest[0][None, :]] = -np.inf
                 bar = np.sort(first, axis=1)[:, -k] if first.shape[1] >= k else np.full(len(q), -np.inf)
-                got, scores, _ = search_block(ids[order], x[order], q_ids, q, bar, rotation, k, head, slice_rows)
+                bars.append(bar.tobytes())
+                least.append(float(bar.min()))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(bars, pa.binary()), pa.array(least)], names=[c.split()[0] for c in BARRED.split(", ")])
+
+    return run
+
+
+def _search(k: int, rotation: np.ndarray, head: int, slice_rows: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i, mat, qi, qm, bars in zip(*[batch.column(c) for c in ("ids", "matrix", "q_ids", "q_matrix", "q_bars")], strict=True):
+                ids, x = matrix_of(i, mat)
+                order = np.argsort(-(x * x).sum(1), kind="stable")
+                q_ids, q = matrix_of(qi, qm)
+                got, scores, _ = search_block(ids[order], x[order], q_ids, q, np.frombuffer(bars.as_buffer()), rotation, k, head, slice_rows)
                 cols = top_rows(q_ids, got, scores, k)
                 yield pa.RecordBatch.from_arrays([pa.array(c.astype(np.int64)) for c in cols], names=["query_id", "vec_id", "score"])
 
@@ -102,5 +121,7 @@ def exact_top_k(
     bar = np.array([r.vec_id for r in top]), whole_numbers(np.array([r.v for r in top]))
     n = int(vectors.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ordered = data.repartitionByRange(n, F.desc("norm2"), "vec_id").sortWithinPartitions(F.desc("norm2"), "vec_id")
-    pairs = met(packed(ordered, block, whole_numbers), packed(asked, query_block, whole_numbers))
-    return best_of(pairs.mapInArrow(_search(k, rotation, bar, head, slice_rows), FOUND), k)
+    blocks = materialise(packed(ordered, block, whole_numbers), "blocks")
+    asking = materialise(packed(asked, query_block, whole_numbers).mapInArrow(_bars(bar, k), BARRED), "queries")
+    pairs = met(blocks, asking, worth=F.col("reach") * F.col("q_reach") >= F.col("q_bar") - 1)  # scores are whole numbers
+    return searched(pairs, _search(k, rotation, head, slice_rows), FOUND, k)

@@ -1,17 +1,18 @@
 """Vectors in blocks: valid rows packed into matrices without a shuffle, and query blocks met with data blocks.
 
 A data block holds a bounded number of vectors of one input partition; a query block a bounded number of queries. Every
-query block meets every data block once; the blocks travel as binary rows, so a task holds one pair at a time.
+query block meets every data block that may matter to it once; the blocks travel as binary rows, so a task holds one pair at a time.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pdftree.llm.common import materialise
@@ -80,21 +81,33 @@ def matrix_of(ids: pa.Scalar, matrix: pa.Scalar) -> tuple[np.ndarray, np.ndarray
     return i, np.frombuffer(matrix.as_buffer(), np.float64).reshape(len(i), -1)
 
 
-def met(data: DataFrame, queries: DataFrame, broadcast_bytes: int = 64 << 20) -> DataFrame:
-    """Every (data block, query block) pair, the pairs of a data block one after another.
+def met(data: DataFrame, queries: DataFrame, broadcast_bytes: int = 64 << 20, worth: Column | None = None) -> Iterator[DataFrame]:
+    """(block, ids, matrix, reach, and q_<column> of a query block) for the pairs that are worth it (a condition on these; all by default).
 
-    The query blocks are broadcast if their measured size is within broadcast_bytes. Otherwise data blocks are repeated for
-    each query block and the two are joined by the number of the query block.
+    Query blocks are broadcast in portions of at most broadcast_bytes (measured), one DataFrame a portion: data blocks are read once a
+    portion and never copied or shuffled. A data block's pairs come one after another.
     """
-    data, queries = materialise(data, "blocks"), materialise(queries, "queries")
-    sizes = queries.select("block", F.length("matrix").alias("b")).orderBy("block").collect()  # one row a block
-    q = queries.select(F.col("block").alias("q_block"), F.col("ids").alias("q_ids"), F.col("matrix").alias("q_matrix"), F.col("reach").alias("q_reach"))
-    if sum(r.b for r in sizes) <= broadcast_bytes:
-        pairs = data.crossJoin(F.broadcast(q))
-    else:
-        blocks = F.array(*[F.lit(r.block) for r in sizes])
-        pairs = data.withColumn("q_block", F.explode(blocks)).join(q, "q_block").sortWithinPartitions("block")
-    return pairs.select("block", "ids", "matrix", "q_ids", "q_matrix", "reach", "q_reach")
+    sizes = queries.select("block", (F.length("matrix") + F.length("ids")).alias("b")).orderBy("block").collect()  # one short row a block of queries
+    portions, held = [[]], 0
+    for r in sizes:
+        if portions[-1] and held + r.b > broadcast_bytes:
+            portions.append([])
+            held = 0
+        portions[-1].append(r.block)
+        held += r.b
+    q = queries.select([F.col(c).alias(f"q_{c}") for c in queries.columns])
+    for blocks in portions:
+        # Blocks are in order, so a portion is a range of them.
+        part = q.filter(F.col("q_block").between(blocks[0], blocks[-1])) if blocks else q
+        yield data.join(F.broadcast(part), worth if worth is not None else F.lit(True))
+
+
+def searched(pairs: Iterator[DataFrame], search: Callable, schema: str, k: int) -> DataFrame:
+    """best_of what search finds in the pairs of every portion; a query is in one portion, so its result is whole there."""
+    found = [best_of(p.mapInArrow(search, schema), k) for p in pairs]
+    if len(found) > 1:
+        found = [materialise(f, "found") for f in found]
+    return reduce(DataFrame.union, found)
 
 
 def best_of(found: DataFrame, k: int) -> DataFrame:

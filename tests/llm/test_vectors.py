@@ -4,6 +4,7 @@ import os
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from pdftree.llm import collision_search, exact_topk
 from pdftree.llm.vectors import valid_vectors
@@ -50,6 +51,58 @@ def test_collision_search_recall(spark):
     assert len(found) == 150 and np.mean(hits) >= 0.9
 
 
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.1"), reason="no test tables")
+def test_collision_search_of_the_given_embeddings():
+    """Recall of the 20 nearest within one block, and the share of vectors verified for it."""
+    import pyarrow.parquet as pq
+
+    x = np.array(pq.read_table("/root/testdata/sf0.1/embeddings.parquet")["embedding"].to_pylist(), float)
+    directions = np.random.default_rng(11).standard_normal((x.shape[1] + 1, 192))
+    index = collision_search.SortedProjections(x, directions, float(np.linalg.norm(x, axis=1).max()))
+    at = np.arange(0, len(x), 20)
+    hits, verified = [], []
+    for r, c in zip(at, index.candidates(x[at] / np.linalg.norm(x[at], axis=1)[:, None] @ directions[:-1], 0.8, 400, 1.03), strict=True):
+        s = x @ x[r]
+        s[r] = -np.inf
+        hits.append(len(set(c) & set(np.argsort(-s)[:20])) / 20)
+        verified.append(len(c) / len(x))
+    assert np.mean(hits) >= 0.9 and 0.2 <= np.mean(verified) < 0.3
+
+
+def test_collisions_are_counted_once_as_windows_grow():
+    r = np.random.default_rng(3)
+    x, directions = r.normal(size=(300, 8)), r.normal(size=(9, 32))
+    largest = float(np.linalg.norm(x, axis=1).max())
+    index = collision_search.SortedProjections(x, directions, largest)
+    q = x[:5] / np.linalg.norm(x[:5], axis=1)[:, None] @ directions[:-1]
+    got = index.candidates(q, 0.75, 30, 1.2)
+    p = np.hstack([x, np.sqrt(np.maximum(largest**2 - (x * x).sum(1), 0))[:, None]]) @ directions / largest
+    for a, c in enumerate(got):
+        gap = np.sort(np.abs(p - q[a]), axis=1)[:, 23]  # the width from which a vector is in 24 of 32 windows
+        assert len(c) >= 30 and gap[c].max() <= np.delete(gap, c).min()
+
+
+def test_blocks_that_cannot_reach_the_bar_never_meet_queries(spark):
+    from pdftree.llm import vectors as v
+
+    r = np.random.default_rng(6)
+    x = r.normal(size=(256, 8))
+    x[64:] *= 0.001
+    df = spark.createDataFrame([(i, [float(a) for a in x[i]]) for i in range(256)], "vec_id bigint, embedding array<double>").coalesce(1)
+    data = v.valid_vectors(df)
+    blocks = v.packed(data, 64, exact_topk.whole_numbers)
+    longest = np.arange(64), exact_topk.whole_numbers(x[:64])
+    asking = v.packed(data.filter("vec_id < 8"), 8, exact_topk.whole_numbers).mapInArrow(exact_topk._bars(longest, 5), exact_topk.BARRED)
+    pairs = list(v.met(blocks, asking, worth=F.col("reach") * F.col("q_reach") >= F.col("q_bar") - 1))
+    assert len(pairs) == 1 and pairs[0].count() == 1 and len(list(v.met(blocks, v.packed(data, 64), broadcast_bytes=1))) == 4
+    got = exact_topk.exact_top_k(df, df.filter("vec_id < 8"), block=64).collect()
+    w = exact_topk.whole_numbers(x)
+    for q in range(8):
+        s = w @ w[q]
+        s[q] = -np.inf
+        assert [e.score for e in sorted((e for e in got if e.query_id == q), key=lambda e: e["rank"])] == [int(a) for a in np.sort(s)[::-1][:5]]
+
+
 def test_empty_and_small(spark):
     none = spark.createDataFrame([], "vec_id bigint, embedding array<float>")
     assert valid_vectors(none).count() == 0 and collision_search.nearest(none, none).count() == 0 and exact_topk.exact_top_k(none, none).count() == 0
