@@ -3,8 +3,9 @@
 The fixed patterns give base spans, which always stay. The field adds others: it looks at runs of characters with digits or at
 signs, scores whole candidate segments (of bounded length) by features of the span and its surroundings, and finds the best
 set of segments with their kinds by dynamic programming. It is trained with numpy by conditional likelihood on
-a bounded sample of runs labelled with base spans, and on rewritten copies of these (numbers without a country
-code, spelled-out at signs), so that it knows forms the patterns miss.
+a bounded sample of runs labelled with base spans, and on rewritten copies of these (telephone numbers without a country code, in
+four ways of writing; spelled-out at signs and dots; cards written with dots), so that it knows forms the patterns miss. Runs without
+spans and copies with a digit changed so that a card fails its check, or one taken away, show it what is none.
 
 Defined results: null text is empty: no spans; repeated rows are scanned alike; extra columns are left alone.
 """
@@ -31,6 +32,8 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 DIGIT = re.compile(r"[0-9]")
 NOT_DIGIT = re.compile(r"[^0-9]+")
 SPELLED_AT = re.compile(r"[\[(]at[\])]", re.I)
+SPELLED_DOT = re.compile(r" ?[\[(]dot[\])] ?", re.I)
+SPACED_CARD = re.compile(r"[0-9]{4}(?:\.[0-9]{2,7}){2,4}")
 TRIGGER = re.compile(r"[0-9@]|[\[(][aA][tT][\])]")
 SPACE = re.compile(r"\s")
 TOKEN = re.compile(r"[0-9]{1,19}|[^\W\d_]{1,40}|\s+|.", re.S)
@@ -74,29 +77,42 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 
 def runs(text: str) -> Iterator[tuple[int, int]]:
-    """Whole stretches around digits and at signs: neighbouring chunks without white space that have one, single spaces between."""
+    """Whole stretches around digits and at signs: chunks without white space that have one, single spaces between, and one chunk on either side."""
     at = 0
     while m := TRIGGER.search(text, at):
-        start = m.start()
-        while start > at and not text[start - 1].isspace():
-            start -= 1
+        start = _chunk_start(text, m.start(), at)
+        if start > at and text[start - 1] == " ":
+            start = _chunk_start(text, start - 1, at) if not text[start - 2 : start - 1].isspace() else start
         end = _chunk_end(text, m.end())
         while text[end : end + 1] == " ":
             nxt = _chunk_end(text, end + 1)
-            if not TRIGGER.search(text, end + 1, nxt):
+            after = _chunk_end(text, nxt + 1) if text[nxt : nxt + 1] == " " else nxt
+            if nxt == end + 1:
+                break
+            if TRIGGER.search(text, end + 1, nxt):
+                end = nxt
+            elif TRIGGER.search(text, nxt, after):
+                end = after
+            else:
+                end = nxt
                 break
-            end = nxt
         yield start, end
         at = end
 
 
+def _chunk_start(text: str, at: int, floor: int) -> int:
+    while at > floor and not text[at - 1].isspace():
+        at -= 1
+    return at
+
+
 def _chunk_end(text: str, at: int) -> int:
     m = SPACE.search(text, at)
     return m.start() if m else len(text)
 
 
 MAX_TOKENS = 20
-N_FEATURES = 40
+N_FEATURES = 44
 #: Tokens whose segments are scored at once: bounds memory, not runs.
 BLOCK = 1000
 
@@ -136,8 +152,10 @@ def features(text: str, s: int, e: int) -> list[int]:
     digits = NOT_DIGIT.sub("", piece)
     n = len(digits)
     letters = sum(c.isalpha() for c in piece)
-    out = [0, 1 + sum(n >= b for b in (1, 4, 7, 9, 10, 11, 14, 16, 17, 20))]
-    out.append(12 + (0 if piece[0] == "+" else 1 if piece[0] == "(" else 2 if piece[0].isdigit() else 3))
+    out = [0]
+    if "@" not in piece and not SPELLED_AT.search(piece):  # how many digits there are says nothing about an address
+        out.append(1 + sum(n >= b for b in (1, 4, 7, 9, 10, 11, 14, 16, 17, 20)))
+        out.append(12 + (0 if piece[0] == "+" else 1 if piece[0] == "(" else 2 if piece[0].isdigit() else 3))
     out.append(16 + _kind_of(text[s - 1 : s]))
     out.append(21 + _kind_of(text[e : e + 1]))
     if "@" in piece:
@@ -145,22 +163,29 @@ def features(text: str, s: int, e: int) -> list[int]:
         out.append(26 if piece.count("@") == 1 and local and set(local) <= LOCAL and DOMAIN.fullmatch(domain) else 27)
     elif SPELLED_AT.search(piece):
         local, domain = SPELLED_AT.split(piece, 1)
-        out.append(28 if local.strip() and " " not in local.strip() and DOMAIN.fullmatch(domain.strip()) else 29)
+        domain = SPELLED_DOT.sub(".", domain.strip())
+        out.append(28 if local.strip() and set(local.strip()) <= LOCAL and DOMAIN.fullmatch(domain) else 29)
     if not letters and IP.fullmatch(piece):
         out.append(30 if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in piece.split(".")) else 31)
     if not letters and CARD.fullmatch(piece):
         out.append(32 if 14 <= n <= 19 and luhn(digits) else 33)
     if not letters and PHONE.fullmatch(piece):
         out.append(34)
-    if letters:
+    if letters and "@" not in piece and not SPELLED_AT.search(piece):
         out.append(35)
     if re.fullmatch(r"\([0-9]{3}\) ?[0-9]{3}-[0-9]{4}", piece):
         out.append(36)
     elif re.fullmatch(r"[0-9]{3}-[0-9]{3}-[0-9]{4}", piece):
         out.append(37)
-    if " " in piece and n:
+    elif re.fullmatch(r"[0-9]{3}([. ])[0-9]{3}\1[0-9]{4}", piece):
+        out.append(40)
+    if SPACED_CARD.fullmatch(piece):
+        out.append(41 if 14 <= n <= 19 and luhn(digits) else 42)
+    if "@" not in piece and not n and not SPELLED_AT.search(piece):
+        out.append(43)
+    if " " in piece and n and not letters:
         out.append(38)
-    if piece.count(".") >= 3 and n:
+    if piece.count(".") >= 3 and n and not letters:
         out.append(39)
     return out
 
@@ -251,19 +276,27 @@ class SegmentField:
 
 
 def rewritten(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[str, list[tuple[int, int, int]]]]:
-    """Copies of a run with one span in a form that the patterns miss."""
+    """Copies of a run with one span in a form that the patterns miss, or spoilt so that it is none."""
     out = []
     if len(spans) == 1:
         s, k, e = spans[0]
         piece = text[s:e]
-        forms = []
-        if k == 3 and len(NOT_DIGIT.sub("", piece)) >= 10:
-            d = NOT_DIGIT.sub("", piece)[-10:]
-            forms = [f"({d[:3]}) {d[3:6]}-{d[6:]}", f"{d[:3]}-{d[3:6]}-{d[6:]}"]
+        d = NOT_DIGIT.sub("", piece)
+        forms, spoilt = [], []
+        if k == 3 and len(d) >= 10:
+            d = d[-10:]
+            forms = [f"({d[:3]}) {d[3:6]}-{d[6:]}", f"{d[:3]}-{d[3:6]}-{d[6:]}", f"{d[:3]}.{d[3:6]}.{d[6:]}", f"{d[:3]} {d[3:6]} {d[6:]}"]
+            spoilt = [f"{d[:3]}-{d[3:5]}-{d[6:]}", f"{d[:3]}.{d[3:6]}.{d[6:9]}", d]
         elif k == 0:
-            forms = [piece.replace("@", " [at] "), piece.replace("@", "(at)")]
-        for f in forms:
-            out.append((text[:s] + f + text[e:], [(s, k, s + len(f))]))
+            spelled = piece.replace("@", " [at] ")
+            forms = [spelled, piece.replace("@", "(at)"), piece.replace("@", " (at) "), spelled.replace(".", " [dot] ") if "." not in piece.split("@")[0] else spelled]
+            spoilt = [piece.replace("@", " at "), spelled.split("]")[0] + "]"]
+        elif k == 2:
+            forms = [".".join(d[i : i + 4] for i in range(0, len(d), 4))]
+            wrong = d[:-1] + str((int(d[-1]) + 1) % 10)
+            spoilt = [".".join(wrong[i : i + 4] for i in range(0, len(d), 4)), wrong]
+        out += [(text[:s] + f + text[e:], [(s, k, s + len(f))]) for f in forms]
+        out += [(text[:s] + f + text[e:], []) for f in spoilt]
     return out
 
 

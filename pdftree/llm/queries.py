@@ -54,12 +54,14 @@ def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_collision_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
-    return collision_search.nearest(v, v.filter("vec_id % 20 = 0"))
+    with scratch(spark):
+        return materialise(collision_search.nearest(v, v.filter("vec_id % 20 = 0")), "nearest", keep=True)
 
 
 def op10_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
-    return exact_topk.exact_top_k(v, v.filter("vec_id % 50 = 0"))
+    with scratch(spark):
+        return materialise(exact_topk.exact_top_k(v, v.filter("vec_id % 50 = 0")), "top", keep=True)
 
 
 def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:

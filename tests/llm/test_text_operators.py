@@ -1,6 +1,7 @@
 """Text operators against brute force on small fixtures with nulls, empty and long texts, ties, repeats and clashing columns."""
 
 import hashlib
+import os
 import re
 import zlib
 
@@ -254,7 +255,50 @@ def test_span_field_sees_whole_numbers():
     texts = [(row, [(m.start(), m.end()) for m in re.finditer("[0-9-]+", row)]), ("x" * 500 + "(212)555-0100", [(500, 513)]), ("call " + "ab," * 5000 + "212-555-0100,end", [(15005, 15017)])]
     for text, want in texts:
         assert [(s, e) for a, b in pii.runs(text) for s, _, e in field.best(text, a, b)] == want
-    assert list(pii.runs(f"a {row}\tb 1 c")) == [(2, 2 + len(row)), (5 + len(row), 6 + len(row))]
+    assert list(pii.runs(f"a {row}\tb 1 c d  e")) == [(0, 2 + len(row)), (3 + len(row), 8 + len(row))]
+    assert list(pii.runs("see a [at] b.com  or 1 x 2 y z")) == [(4, 16), (18, 28)]
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="no test tables")
+def test_added_spans_have_precision_and_recall(spark):
+    """Forms that no base pattern knows, in texts and with numbers the field has never seen, among numbers that are none."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    field = pii.fit(docs.select("doc_id", "text"))
+    r = np.random.default_rng(11)
+    n = lambda k: "".join(map(str, r.integers(0, 10, k)))
+    texts, want = [], []
+    for i in range(120):
+        d, name = n(10), "".join(r.choice(list("abcdefghij"), 6))
+        stem = "4" + n(14)
+        card = next(stem + x for x in "0123456789" if pii.luhn(stem + x))
+        wrong = card[:-1] + str((int(card[-1]) + 5) % 10)
+        form, kind = [
+            (f"({d[:3]}) {d[3:6]}-{d[6:]}", 3), (f"{d[:3]}-{d[3:6]}-{d[6:]}", 3), (f"{d[:3]}.{d[3:6]}.{d[6:]}", 3), (f"{name} [at] {name}.org", 0), (f"{name}(at){name}.net", 0),
+            (".".join(card[j : j + 4] for j in range(0, 16, 4)), 2), (f"{n(4)}-{n(2)}-{n(2)}", None), (n(12), None), (f"{n(2)}.{n(3)}", None), (".".join(wrong[j : j + 4] for j in range(0, 16, 4)), None),
+        ][i % 10]
+        before, after = ("we wrote to ", " on that day") if i % 2 else ("Contact: ", ".\nThe end")
+        texts.append(before + form + after)
+        want.append([] if kind is None else [(len(before), kind, len(before) + len(form))])
+    got = [[x for s, e in pii.runs(t) for x in field.best(t, s, e)] for t in texts]
+    hits, found, planted = sum(x in w for g, w in zip(got, want, strict=True) for x in g), sum(map(len, got)), sum(map(len, want))
+    assert hits / planted >= 0.9 and hits / found >= 0.9, (hits, found, planted, [(t, g, w) for t, g, w in zip(texts, got, want, strict=True) if g != w][:12])
+
+
+def test_personal_data_base_digest(spark):
+    """Counts and digest of the base spans against the patterns themselves, kinds alone and mixed."""
+    r = np.random.default_rng(8)
+    bits = ["a.b@c.example.com", "x@y", "10.0.0.1", "999.1.1.1", "1.2.3.4.5.6.7.8", "4111 1111 1111 1111", "4111-1111-1111-1112", "+1 (555) 555-0100", "+49 30 1234", "word", "12", "@", ".", "é"]
+    texts = ["".join(f"{b}{s}" for b, s in zip(r.choice(bits, 8), r.choice([" ", ", ", "", "\n"], 8))) for _ in range(300)]
+    got = {x.doc_id: x for x in pii.find_personal_data(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), pii.SegmentField()).collect()}
+    for i, t in enumerate(texts):
+        spans = [(m.start(), 0, m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
+        spans += [(m.start(), 1, m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(p) <= 255 for p in m[0].split("."))]
+        digits = lambda m: re.sub("[^0-9]", "", m[0])
+        spans += [(m.start(), 2, m.end()) for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t) if 14 <= len(digits(m)) <= 19 and pii.luhn(digits(m))]
+        spans += [(m.start(), 3, m.end()) for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", t) if 10 <= len(digits(m)) <= 15]
+        say = ",".join(f"{pii.KINDS[k]}:{s}:{e}" for s, k, e in sorted(spans))
+        n = [sum(k == j for _, k, _ in spans) for j in range(4)]
+        assert ([got[i].n_email, got[i].n_ip, got[i].n_card, got[i].n_phone], got[i].base_sha256, got[i].spans) == (n, hashlib.sha256(say.encode()).hexdigest(), say), t
 
 
 def test_rollups(spark, docs, tmp_path):
