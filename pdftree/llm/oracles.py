@@ -79,6 +79,7 @@ r AS (
       SELECT *, x * t_source / sum(x) OVER (PARTITION BY source) AS w FROM r WHERE turn < 20))),
 f AS (SELECT source, lang, topic, 0.8 * x / own AS ratio FROM r WHERE turn = 20)
 SELECT doc_id, d.source, d.lang, d.topic, n_tokens, round(coalesce(ratio, 1), 6) AS ratio,
-  round(least(coalesce(ratio, 1), 1), 6) AS probability, draw < least(coalesce(ratio, 1), 1) AS kept
+  round(least(coalesce(ratio, 1), 1), 6) AS probability, draw < least(coalesce(ratio, 1), 1) AS kept,
+  CAST(floor(coalesce(ratio, 1)) + (draw < coalesce(ratio, 1) - floor(coalesce(ratio, 1)))::INT AS INTEGER) AS copies
 FROM d LEFT JOIN f USING (source, lang, topic)
 """

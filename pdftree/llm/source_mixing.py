@@ -3,14 +3,17 @@
 Token totals of (source, language, topic) cells are raked in turn to the three target marginals. The ratio of a cell's
 fitted to its own weight, times the wished share of all tokens, is the expected number of copies of each of its documents:
 its whole part always, one more when a number drawn from a hash of the id is below the rest, so samples are reproducible and
-nested in the rate. sample_mixed returns these copies and rakes until every marginal is within residual of its target; the
-query instead returns each document once with its ratio, and says whether it is kept at all.
+nested in the rate, and ratios above 1 are met by copies.
 
-Targets default to tempered shares (share ** temper, normalised): large sources are cut, small ones lifted.
-Cells are few (keys met, not rows) and are fitted in one task while their counted number is within max_cells, over all tasks beyond it.
+targets may state a dimension's weights by key ({"source": {"web": 3, "books": 1}, ...}); keys left out get none. Dimensions
+not stated get tempered shares (share ** temper, normalised): large sources are cut, small ones lifted. Raking goes on to a stated
+residual (sample_mixed), or for a fixed number of rounds (the query, whose SQL does the same).
 
-Defined results: null sources, languages and topics form cells of their own; null or empty text has no tokens and
-keeps its cell's probability; cells without tokens have ratio 1; repeated ids share their draw; extra columns are left alone.
+Cells are the keys met, not rows. While their counted number is within max_cells one task holds them and no round shuffles;
+beyond it a round's three sums are shuffled by key. Totals of all cells are one-row sums, joined to the cells.
+
+Defined results: null sources, languages and topics form cells of their own, named (none); null or empty text has no tokens and
+keeps its cell's ratio; cells without tokens have ratio 1; repeated ids share their draw; extra columns are left alone, whatever their names.
 """
 
 from __future__ import annotations
@@ -20,7 +23,7 @@ import warnings
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from pdftree.llm.common import broadcast_if_small, materialise, unit_draw
+from pdftree.llm.common import broadcast_if_small, materialise, scratch, unit_draw
 
 DIMENSIONS = ("source", "lang", "topic")
 NONE = "(none)"
@@ -40,12 +43,12 @@ def topic_of(text: Column) -> Column:
 
 
 def described(docs: DataFrame, topic: Column | None = None) -> DataFrame:
-    """docs with the four working columns _source, _lang, _topic and _tokens."""
+    """(row, _source, _lang, _topic, _tokens): docs' columns as one struct, out of reach of the working columns."""
     name = lambda c: F.coalesce(c.cast("string"), F.lit(NONE))
-    return docs.withColumns({
-        "_source": name(F.col("source")), "_lang": name(F.col("lang")),
-        "_topic": name(topic if topic is not None else topic_of(F.col("text"))), "_tokens": word_count(F.col("text")),
-    })
+    return docs.select(
+        F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), name(F.col("source")).alias("_source"), name(F.col("lang")).alias("_lang"),
+        name(topic if topic is not None else topic_of(F.col("text"))).alias("_topic"), word_count(F.col("text")).alias("_tokens"),
+    )
 
 
 def _one_task(cells: DataFrame, max_cells: int) -> DataFrame:
@@ -54,27 +57,41 @@ def _one_task(cells: DataFrame, max_cells: int) -> DataFrame:
 
 
 def _farthest(cells: DataFrame) -> float:
-    """Greatest relative distance of a marginal from its target."""
-    gaps = [F.abs(F.sum("x").over(Window.partitionBy(f"_{d}")) / F.col(f"target_{d}") - 1) for d in DIMENSIONS]
+    """Greatest distance of a marginal from its target, relative to the target (or, where that is 0, to all tokens)."""
+    gaps = []
+    for d in DIMENSIONS:
+        target = F.col(f"target_{d}")
+        gaps.append(F.abs(F.sum("x").over(Window.partitionBy(f"_{d}")) - target) / F.when(target > 0, target).otherwise(F.col("total")))
     return cells.select(F.greatest(*gaps).alias("gap")).agg(F.max("gap")).first()[0] or 0.0
 
 
-def fitted_cells(rows: DataFrame, tempers: dict[str, float], rate: float, rounds: int, max_cells: int = 1_000_000, residual: float | None = None) -> DataFrame:
+def _with_targets(cells: DataFrame, tempers: dict[str, float], targets: dict[str, dict[str, float]]) -> DataFrame:
+    """cells(own) with total and target_<dimension>, the tokens that the dimension's key is to have."""
+    cells = cells.crossJoin(F.broadcast(cells.agg(F.sum("own").alias("total"))))
+    for d in DIMENSIONS:
+        keys = cells.groupBy(f"_{d}").agg(F.sum("own").alias("m"), F.first("total").alias("t"))
+        if d in targets:
+            stated = F.create_map(*[x for k, v in targets[d].items() for x in (F.lit(k), F.lit(float(v)))]) if targets[d] else F.create_map().cast("map<string,double>")
+            keys = keys.withColumn("p", F.coalesce(F.try_element_at(stated, F.col(f"_{d}")), F.lit(0.0)))
+        else:
+            keys = keys.withColumn("p", F.pow(F.col("m") / F.col("t"), F.lit(tempers[d])))
+        keys = keys.crossJoin(F.broadcast(keys.agg(F.sum("p").alias("all"))))
+        share = F.when(F.col("all") > 0, F.col("p") / F.col("all")).otherwise(0.0)
+        cells = cells.join(keys.select(f"_{d}", (share * F.col("t")).alias(f"target_{d}")), f"_{d}")
+    return cells
+
+
+def fitted_cells(
+    rows: DataFrame, tempers: dict[str, float], rate: float, rounds: int, max_cells: int = 1_000_000, residual: float | None = None,
+    targets: dict[str, dict[str, float]] | None = None,
+) -> DataFrame:
     """(_source, _lang, _topic, ratio) of each cell: expected copies of its documents.
 
     With a residual, raking goes on after rounds until no marginal is farther than that from its target. Targets that the cells
     met cannot reach (the distance falls by less than 5 % in ten rounds) are reported by a warning.
     """
-    cells = materialise(rows.groupBy("_source", "_lang", "_topic").agg(F.sum("_tokens").cast("double").alias("own")), "cells")
-    whole = Window.partitionBy(F.lit(0))
-    cells = _one_task(cells, max_cells)
-    cells = cells.filter("own > 0").withColumns({"total": F.sum("own").over(whole), "x": F.col("own")})
-    for d in DIMENSIONS:
-        by = Window.partitionBy(f"_{d}")
-        cells = cells.withColumn("m", F.sum("own").over(by) / F.col("total")).withColumn("p", F.pow("m", F.lit(tempers[d])))
-        # Each key's tempered share counts once: spread it over the key's cells before summing.
-        cells = cells.withColumn(f"target_{d}", F.col("p") / F.sum(F.col("p") * F.col("own") / (F.col("m") * F.col("total"))).over(whole) * F.col("total"))
-    cells = cells.drop("m", "p")
+    cells = materialise(rows.groupBy("_source", "_lang", "_topic").agg(F.sum("_tokens").cast("double").alias("own")), "cells").filter("own > 0")
+    cells = _one_task(materialise(_with_targets(cells, tempers, targets or {}).withColumn("x", F.col("own")), "targets"), max_cells)
     turn, gap = 0, None
     while True:
         if turn >= rounds and turn % 10 == 0:
@@ -89,7 +106,8 @@ def fitted_cells(rows: DataFrame, tempers: dict[str, float], rate: float, rounds
         elif turn >= rounds and residual is None:
             break
         for d in DIMENSIONS:
-            cells = cells.withColumn("x", F.col("x") * F.col(f"target_{d}") / F.sum("x").over(Window.partitionBy(f"_{d}")))
+            have = F.sum("x").over(Window.partitionBy(f"_{d}"))
+            cells = cells.withColumn("x", F.when(have > 0, F.col("x") * F.col(f"target_{d}") / have).otherwise(0.0))
         turn += 1
         if turn % 10 == 0:
             cells = _one_task(materialise(cells, "raked"), max_cells)
@@ -98,25 +116,26 @@ def fitted_cells(rows: DataFrame, tempers: dict[str, float], rate: float, rounds
 
 def mixed(
     docs: DataFrame, rate: float = 0.8, tempers: dict[str, float] | None = None, rounds: int = 20, salt: str = "mix", topic: Column | None = None,
-    residual: float | None = None,
+    residual: float | None = None, targets: dict[str, dict[str, float]] | None = None,
 ) -> DataFrame:
-    """docs with _source, _lang, _topic, _tokens, _ratio, _probability, _draw, _kept and _copies added; every row is returned."""
+    """(row, _source, _lang, _topic, _tokens, _ratio, _probability, _draw, _kept, _copies): every row of docs, as a struct, with its weight."""
     rows = described(docs, topic)
-    cells = fitted_cells(rows, tempers or {"source": 0.7, "lang": 0.8, "topic": 0.9}, rate, rounds, residual=residual)
-    cells = materialise(cells.withColumnRenamed("ratio", "_ratio"), "ratios")
+    with scratch(docs.sparkSession):
+        cells = fitted_cells(rows, {"source": 0.7, "lang": 0.8, "topic": 0.9} | (tempers or {}), rate, rounds, residual=residual, targets=targets)
+        cells = materialise(cells.withColumnRenamed("ratio", "_ratio"), "ratios", keep=True)
     out = rows.join(broadcast_if_small(cells), ["_source", "_lang", "_topic"], "left").withColumn("_ratio", F.coalesce("_ratio", F.lit(1.0)))
-    out = out.withColumns({"_probability": F.least(F.col("_ratio"), F.lit(1.0)), "_draw": unit_draw(F.col("doc_id"), salt=salt)})
+    out = out.withColumns({"_probability": F.least(F.col("_ratio"), F.lit(1.0)), "_draw": unit_draw(F.col("row.doc_id"), salt=salt)})
     whole = F.floor("_ratio")
     return out.withColumns({"_kept": F.col("_draw") < F.col("_probability"), "_copies": (whole + (F.col("_draw") < F.col("_ratio") - whole).cast("int")).cast("int")})
 
 
 def mixing_query(docs: DataFrame) -> DataFrame:
     return mixed(docs).select(
-        "doc_id", F.col("_source").alias("source"), F.col("_lang").alias("lang"), F.col("_topic").alias("topic"), F.col("_tokens").alias("n_tokens"),
-        F.round("_ratio", 6).alias("ratio"), F.round("_probability", 6).alias("probability"), F.col("_kept").alias("kept"),
+        F.col("row.doc_id").alias("doc_id"), F.col("_source").alias("source"), F.col("_lang").alias("lang"), F.col("_topic").alias("topic"), F.col("_tokens").alias("n_tokens"),
+        F.round("_ratio", 6).alias("ratio"), F.round("_probability", 6).alias("probability"), F.col("_kept").alias("kept"), F.col("_copies").alias("copies"),
     )
 
 
 def sample_mixed(docs: DataFrame, residual: float = 1e-6, **params) -> DataFrame:
     """The sample: each row of docs as often as its ratio says; same columns."""
-    return mixed(docs, residual=residual, **params).withColumn("_copy", F.explode(F.array_repeat(F.lit(0), F.col("_copies")))).select(*docs.columns)
+    return mixed(docs, residual=residual, **params).withColumn("_copy", F.explode(F.array_repeat(F.lit(0), F.col("_copies")))).select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns])

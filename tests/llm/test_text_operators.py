@@ -372,6 +372,20 @@ def test_sample_meets_targets(spark):
     assert total == pytest.approx(6000, rel=0.03)
 
 
+def test_sample_meets_stated_weights(spark):
+    """Weights given by key are met by the sampled tokens; keys left out go; columns named like working columns stay as they are."""
+    rows = [(i, "a b c d e" if i % 2 else "a b c", "en" if i % 5 else "fr", f"s{i % 4}", 7, f"mine{i}", i) for i in range(8000)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint, _source string, _tokens int")
+    targets = {"source": {"s0": 6, "s1": 3, "s2": 1}, "lang": {"en": 1, "fr": 1}}
+    got = source_mixing.sample_mixed(docs, rate=1.5, targets=targets)
+    assert got.columns == docs.columns and got.filter("_source <> concat('mine', doc_id) or _tokens <> doc_id").count() == 0
+    words = F.size(F.split("text", " "))
+    total = got.agg(F.sum(words)).first()[0]
+    assert total == pytest.approx(1.5 * sum(len(r[1].split()) for r in rows), rel=0.03)
+    for dim, want in (("source", {"s0": 0.6, "s1": 0.3, "s2": 0.1}), ("lang", {"en": 0.5, "fr": 0.5})):
+        assert {r[0]: r.n / total for r in got.groupBy(dim).agg(F.sum(words).alias("n")).collect()} == pytest.approx(want, abs=0.02)
+
+
 def test_raking_until_residual(spark):
     """Sources that nearly fix the language need more than the 20 rounds of the query."""
     counts = {("a", "x"): 700, ("a", "y"): 14, ("b", "x"): 6, ("b", "y"): 280}
