@@ -216,7 +216,7 @@ def _verify(percent: int):
 class JaccardJoin:
     """The stages of the join over docs(doc_id, text)."""
 
-    def __init__(self, docs: DataFrame, percent: int = 80, orders: int = 3, bits: int = 20, hashes: int = 8, floor: int = 32, most_paired: int = 64, joined: int = 2):
+    def __init__(self, docs: DataFrame, percent: int = 80, orders: int = 3, bits: int = 20, hashes: int = 8, floor: int = 32, most_paired: int = 512, joined: int = 2):
         self.others = tuple(range(joined, orders))
         self.percent, self.orders, self.bits, self.hashes, self.floor, self.most_paired = percent, min(orders, joined), bits, hashes, floor, most_paired
         self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
