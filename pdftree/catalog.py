@@ -7,16 +7,16 @@ from pyspark.sql import DataFrame, SparkSession
 
 def queries() -> dict:
     from pdftree import experiments
-    from pdftree.operators import gallery, method_queries
+    from pdftree.operators import gallery, method_queries, steps
 
     sweeps = {f.__name__: f for f in (experiments.sweep_samples, experiments.sweep_width, experiments.ablate_endpoint_fraction, experiments.model_curve)}
-    return method_queries.QUERIES | gallery.QUERIES | sweeps
+    return method_queries.QUERIES | gallery.QUERIES | steps.QUERIES | sweeps
 
 
 def oracles() -> dict[str, str]:
-    from pdftree.operators import gallery, method_queries
+    from pdftree.operators import gallery, method_queries, steps
 
-    return method_queries.ORACLES | gallery.ORACLES
+    return method_queries.ORACLES | gallery.ORACLES | steps.ORACLES
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

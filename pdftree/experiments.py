@@ -1,6 +1,6 @@
 """Experiment workloads: accuracy and cost over error models, widths, noise, sample counts, strategies and measures.
 
-One trial (a fold of a setting) builds and tests one tree. Up to MOST_TUPLES tuples it does so inside one task that holds the
+One trial (a fold of a setting) builds and tests one tree. A repeated trial draws its folds and its noise anew, by a salt of its number. Up to MOST_TUPLES tuples it does so inside one task that holds the
 whole dataset, so a grid of trials runs in parallel; larger data go through build_tree and predict, one trial after the other.
 """
 
@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pdftree.functions import pdfs
-from pdftree.functions.portable import fold_of, normal
+from pdftree.functions.portable import fold_number, fold_of, normal, normal_of
 from pdftree.operators import evaluate
 from pdftree.operators.predict import classified_by_join
 from pdftree.operators.tree import StopRules, build_tree
@@ -79,6 +79,10 @@ def _spans(data: DataFrame, attrs: int) -> list[float]:
 
 def _distributions(data: DataFrame, t: dict, attrs: int) -> DataFrame:
     """(tid, label, fold, w, a0, a1, ...): the distributions that a trial's setting makes of data."""
+    if t["trial"]:
+        folds = (data.agg(F.max("fold")).first()[0] or 0) + 1
+        noise = {f"z{j}": normal("tid", salt=f"z{j}/{t['trial']}") for j in range(attrs)} if t["u"] > 0 else {}
+        data = data.withColumns({"fold": fold_of("tid", folds=folds, salt=f"cv/{t['trial']}"), **noise})
     if t["u"] > 0:
         spans = _spans(data.select(*[F.slice(f"xs{j}", 1, 1).alias(f"xs{j}") for j in range(attrs)]), attrs)
         data = data.withColumns({f"xs{j}": F.array(F.col(f"xs{j}")[0] + F.col(f"z{j}") * t["u"] / 4 * spans[j]) for j in range(attrs)})
@@ -105,8 +109,7 @@ def distributed_trial(data: DataFrame, t: dict, attrs: int, stop: StopRules) ->
     try:
         train = test = rows
         if t["fold"] >= 0:
-            folds = max(1, rows.agg(F.max("fold")).first()[0] + 1)
-            tested = (F.col("fold") + t["trial"]) % folds == t["fold"]
+            tested = F.col("fold") == t["fold"]
             train, test = rows.filter(~tested), rows.filter(tested)
         began = time.perf_counter()
         tree = build_tree(train, UncertainSchema(tuple(f"a{j}" for j in range(attrs))), plan=Plan(t["measure"], t["strategy"], t["frac"]), stop=stop)
@@ -122,6 +125,11 @@ def run_trial(frame: pd.DataFrame, t: dict, attrs: int, stop: StopRules) -> pd.D
     from pdftree.plans.local import Tuples, grow
 
     frame = frame.sort_values("tid", kind="stable").reset_index(drop=True)
+    if t["trial"]:
+        folds = int(frame["fold"].max()) + 1
+        frame["fold"] = [fold_number(i, folds, f"cv/{t['trial']}") for i in frame["tid"]]
+        for j in range(attrs if t["u"] > 0 else 0):
+            frame[f"z{j}"] = [normal_of(i, f"z{j}/{t['trial']}") for i in frame["tid"]]
     if t["u"] > 0:  # injected noise travels as standard normal numbers z<j>
         for j in range(attrs):
             v = np.array([x[0] for x in frame[f"xs{j}"]])
@@ -129,7 +137,7 @@ def run_trial(frame: pd.DataFrame, t: dict, attrs: int, stop: StopRules) -> pd.D
     spans = [float(np.ptp(np.concatenate([x for x in frame[f"xs{j}"] if x is not None]))) for j in range(attrs)]
     columns = [_column(frame, j, t, spans[j]) for j in range(attrs)]
     classes = sorted(set(frame["label"]))
-    fold = (frame["fold"].to_numpy() + t["trial"]) % max(1, int(frame["fold"].max()) + 1) if t["fold"] >= 0 else np.zeros(len(frame), int)
+    fold = frame["fold"].to_numpy() if t["fold"] >= 0 else np.zeros(len(frame), int)
     test = fold == t["fold"] if t["fold"] >= 0 else np.ones(len(frame), bool)
     train = ~test if t["fold"] >= 0 else test
     pick = lambda m: Tuples.of(frame["label"][m].tolist(), np.ones(m.sum()), [[c[i] for i in np.flatnonzero(m)] for c in columns], [], classes)

@@ -174,9 +174,16 @@ def pdf_mean(pdf) -> Column:
 
 def pdf_var(pdf) -> Column:
     f = _c(pdf)
-    second = F.aggregate(f["pts"], F.lit(0.0), lambda s, e: s + e["x"] * e["x"] * e["p"])
+    start = F.struct(F.lit(0.0).alias("w"), F.lit(0.0).alias("mean"), F.lit(0.0).alias("square"))
+
+    def more(acc, e):  # mean and squares about it, brought up to date point by point: nothing cancels
+        w = acc["w"] + e["p"]
+        gap = e["x"] - acc["mean"]
+        step = F.when(w > 0, gap * e["p"] / w).otherwise(0.0)
+        return F.struct(w.alias("w"), (acc["mean"] + step).alias("mean"), (acc["square"] + e["p"] * gap * (e["x"] - acc["mean"] - step)).alias("square"))
+
     return (
-        F.when(f["pts"].isNotNull(), F.greatest(second - F.pow(pdf_mean(f), F.lit(2.0)), F.lit(0.0)))
+        F.when(f["pts"].isNotNull(), F.aggregate(f["pts"], start, more)["square"])
         .when(f["kind"] == "uniform", F.pow(f["b"] - f["a"], F.lit(2.0)) / 12).otherwise(F.pow(f["sigma"], F.lit(2.0)))
     )
 

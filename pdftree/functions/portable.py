@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
 
 from pyspark.sql import Column, DataFrame, Window
@@ -36,3 +37,18 @@ def hash_sample(df: DataFrame, fraction: float, *key, salt: str = "sample") -> D
 def stable_ids(df: DataFrame, name: str = "tid") -> DataFrame:
     """Distinct ids in the order of all columns; one task orders them, so for fixtures only. Large inputs bring their own id."""
     return df.withColumn(name, F.row_number().over(Window.orderBy(*df.columns)).cast("long"))
+
+
+# --- the same draws in plain Python, for code that holds rows in one task ---------------------------------------------
+
+def uniform_of(key, salt: str = "") -> float:
+    return int(hashlib.md5(f"{key}|{salt}".encode()).hexdigest()[:8], 16) / 4294967296.0
+
+
+def normal_of(key, salt: str = "") -> float:
+    u = (uniform_of(key, f"{salt}/u") * 4294967295.0 + 1.0) / 4294967296.0
+    return math.sqrt(-2.0 * math.log(u)) * math.cos(2.0 * math.pi * uniform_of(key, f"{salt}/v"))
+
+
+def fold_number(key, folds: int, salt: str = "") -> int:
+    return int(uniform_of(key, salt) * folds)

@@ -133,11 +133,12 @@ def pseudo_endpoints(spark, sf_dir):
     return li.agg(*[F.round(F.percentile("l_extendedprice", q), 2).alias(n) for q, n in ((0.1, "p10"), (0.5, "p50"), (0.9, "p90"))])
 
 
-@query("SELECT n_name AS name FROM nation WHERE n_nationkey IN (SELECT c_nationkey FROM customer) EXCEPT SELECT n_name FROM nation WHERE n_nationkey IN (SELECT s_nationkey FROM supplier)")
-def nations_only_customers(spark, sf_dir):
+@query("SELECT n_name AS name FROM nation WHERE n_nationkey IN (SELECT c_nationkey FROM customer) EXCEPT SELECT n_name FROM nation WHERE n_nationkey IN (SELECT s_nationkey FROM supplier WHERE s_acctbal < 0)")
+def nations_without_debt(spark, sf_dir):
+    """Nations of customers none of whose suppliers is in debt."""
     n = load(spark, sf_dir, "nation", "n_nationkey", "n_name")
-    have = lambda t, k: n.join(load(spark, sf_dir, t, k), F.col("n_nationkey") == F.col(k), "left_semi").select(F.col("n_name").alias("name"))
-    return have("customer", "c_nationkey").exceptAll(have("supplier", "s_nationkey"))
+    have = lambda t, k: n.join(t, F.col("n_nationkey") == F.col(k), "left_semi").select(F.col("n_name").alias("name"))
+    return have(load(spark, sf_dir, "customer", "c_nationkey"), "c_nationkey").exceptAll(have(load(spark, sf_dir, "supplier", "s_nationkey", "s_acctbal").filter("s_acctbal < 0"), "s_nationkey"))
 
 
 def approx_endpoints(spark, sf_dir):

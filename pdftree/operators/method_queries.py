@@ -200,12 +200,14 @@ def perturb_parts(spark, sf_dir):
     return pdfs.perturb(p, ["p_size"], 0.2, "p_partkey").withColumn("p_size", F.round("p_size", 6))
 
 
-@query(f"""WITH {PARTS}, o AS (SELECT *, row_number() OVER (PARTITION BY tid, attr ORDER BY p DESC, x) AS rk FROM pts)
-SELECT tid, attr, round(sum(x * p), 9) AS mean, min(x) FILTER (cdf >= 0.5 - 1e-12) AS median, min(x) FILTER (rk = 1) AS mode FROM o WHERE attr IN (0, 2) GROUP BY tid, attr""")
+@query(f"""WITH {PARTS}, o AS (SELECT *, row_number() OVER (PARTITION BY tid, attr ORDER BY p DESC, x) AS rk, sum(x * p) OVER (PARTITION BY tid, attr) AS mu FROM pts)
+SELECT tid, attr, round(sum(x * p), 9) AS mean, min(x) FILTER (cdf >= 0.5 - 1e-12) AS median, min(x) FILTER (rk = 1) AS mode, CASE WHEN attr = 1 THEN round(sum(p * (x - mu) * (x - mu)) / 1e6, 6) ELSE round(sum(p * (x - mu) * (x - mu)) + 3.1e-7, 6) END AS variance FROM o GROUP BY tid, attr""")
 def pdf_summaries(spark, sf_dir):
+    """The variance of prices is in millions; that of the others is rounded off the edge, where halves would be exact ties."""
     rows = parts(spark, sf_dir)
-    one = lambda c, j: F.struct(F.lit(j).alias("attr"), F.round(pdfs.pdf_mean(c), 9).alias("mean"), pdfs.pdf_median(c).alias("median"), pdfs.pdf_mode(c).alias("mode"))
-    return rows.select("tid", F.inline(F.array(one("quantity", 0), one("discount", 2))))
+    spread = lambda c, j: F.round(pdfs.pdf_var(c) / 1e6, 6) if j == 1 else F.round(pdfs.pdf_var(c) + 3.1e-7, 6)
+    one = lambda c, j: F.struct(F.lit(j).alias("attr"), F.round(pdfs.pdf_mean(c), 9).alias("mean"), pdfs.pdf_median(c).alias("median"), pdfs.pdf_mode(c).alias("mode"), spread(c, j).alias("variance"))
+    return rows.select("tid", F.inline(F.array(*[one(c, j) for j, c in enumerate(ATTRS)])))
 
 
 @query("SELECT min(l_quantity) AS l_quantity_lo, max(l_quantity) AS l_quantity_hi, max(l_quantity) - min(l_quantity) AS l_quantity_range, min(l_extendedprice) AS l_extendedprice_lo, max(l_extendedprice) AS l_extendedprice_hi, max(l_extendedprice) - min(l_extendedprice) AS l_extendedprice_range FROM lineitem")
@@ -234,9 +236,9 @@ def _level(spark, sf_dir, **plan) -> Level:
     return Level(prepared(parts(spark, sf_dir), ds.PARTS_SCHEMA, "dist"), [Box(0)], ds.PARTS_SCHEMA, TYPES, Plan(strategy="exhaustive", **plan))
 
 
-@query(f"WITH {counts_sql(SAMPLES, TYPES)} SELECT attr, x, round(m0, 6) AS m0, round(m1, 6) AS m1, round(m2, 6) AS m2, round(m3, 6) AS m3, round(m4, 6) AS m4, round(m5, 6) AS m5 FROM c WHERE attr <> 1")
+@query(f"WITH {counts_sql(SAMPLES, TYPES)} SELECT attr, x, round(m0, 6) AS m0, round(m1, 6) AS m1, round(m2, 6) AS m2, round(m3, 6) AS m3, round(m4, 6) AS m4, round(m5, 6) AS m5 FROM c")
 def class_density_curve(spark, sf_dir):
-    return _level(spark, sf_dir).points().filter("attr <> 1").select("attr", "x", *[F.round(f"m{i}", 6).alias(f"m{i}") for i in range(6)])
+    return _level(spark, sf_dir).points().select("attr", "x", *[F.round(f"m{i}", 6).alias(f"m{i}") for i in range(6)])
 
 
 @query(f"WITH {SAMPLES} SELECT attr, label, round(sum(m), 6) AS mass FROM s WHERE x > 5 AND x <= 20 GROUP BY attr, label")
@@ -267,8 +269,8 @@ def interval_kinds(spark, sf_dir):
     return t.select("attr", F.col("iv").cast("long").alias("iv"), "hi", F.col("inner").alias("n_inner"), "kind")
 
 
-def _bound_sql(measure: str) -> str:
-    j = range(6)
+def _bound_sql(measure: str, classes: int = 6) -> str:
+    j = range(classes)
     n, k, m = [f"greatest(h{i} - k{i}, 0)" for i in j], [f"k{i}" for i in j], [f"greatest(t{i} - h{i}, 0)" for i in j]
     tn, tk, tm = (" + ".join(v) for v in (n, k, m))
     u = [f"(CASE WHEN ({tn}) + k{i} > 1e-12 THEN ({n[i]} + k{i}) / (({tn}) + k{i}) ELSE 0 END)" for i in j]
@@ -284,15 +286,15 @@ def _bound_sql(measure: str) -> str:
 
 def _bounds(spark, sf_dir, f):
     t = interval_table(_level(spark, sf_dir).points(), 6)
-    return t.filter("attr <> 1 and kind > 1").select("attr", F.col("iv").cast("long").alias("iv"), F.round(f(cols("n", 6), cols("k", 6), cols("r", 6)), 6).alias("bound"))
+    return t.filter("kind > 1").select("attr", F.col("iv").cast("long").alias("iv"), F.round(f(cols("n", 6), cols("k", 6), cols("r", 6)), 6).alias("bound"))
 
 
-@query(f"WITH {_IV} SELECT attr, iv, round({_bound_sql('entropy')}, 6) AS bound FROM t WHERE attr <> 1 AND {_KIND} > 1")
+@query(f"WITH {_IV} SELECT attr, iv, round({_bound_sql('entropy')}, 6) AS bound FROM t WHERE {_KIND} > 1")
 def entropy_bounds(spark, sf_dir):
     return _bounds(spark, sf_dir, entropy_bound)
 
 
-@query(f"WITH {_IV} SELECT attr, iv, round({_bound_sql('gini')}, 6) AS bound FROM t WHERE attr <> 1 AND {_KIND} > 1")
+@query(f"WITH {_IV} SELECT attr, iv, round({_bound_sql('gini')}, 6) AS bound FROM t WHERE {_KIND} > 1")
 def gini_bounds(spark, sf_dir):
     return _bounds(spark, sf_dir, gini_bound)
 
@@ -307,60 +309,15 @@ def surviving_intervals(spark, sf_dir):
 
 
 def _all_scores(measure):
-    def run(spark, sf_dir):
-        return _level(spark, sf_dir, measure=measure).points().filter("candidate and attr <> 1").select("attr", F.col("x").alias("z"), F.round("score", 6).alias("score"))
-
-    return run
-
-
-for _m, _name in (("entropy", "split_entropy_all"), ("gini", "split_gini_all"), ("gain_ratio", "split_gain_ratio_all")):
-    QUERIES[_name] = _all_scores(_m)
-    ORACLES[_name] = f"WITH {counts_sql(SAMPLES, TYPES)} SELECT attr, x AS z, round({score_sql(6, _m)}, 6) AS score FROM c WHERE x < x_last AND attr <> 1"
-
-
-# --- the same over every attribute: the queries above leave out price, as their SQL does -------------------------------
-
-def _every(name: str, sql: str):
-    def keep(f):
-        QUERIES[f"{name}_every"], ORACLES[f"{name}_every"] = f, sql
-        return f
-
-    return keep
-
-
-@_every("class_density_curve", ORACLES["class_density_curve"].removesuffix(" WHERE attr <> 1"))
-def class_density_curve_every(spark, sf_dir):
-    return _level(spark, sf_dir).points().select("attr", "x", *[F.round(f"m{i}", 6).alias(f"m{i}") for i in range(6)])
-
-
-def _every_bounds(f):
-    def run(spark, sf_dir):
-        t = interval_table(_level(spark, sf_dir).points(), 6)
-        return t.filter("kind > 1").select("attr", F.col("iv").cast("long").alias("iv"), F.round(f(cols("n", 6), cols("k", 6), cols("r", 6)), 6).alias("bound"))
-
-    return run
-
-
-def _every_scores(measure):
     def run(spark, sf_dir):
         return _level(spark, sf_dir, measure=measure).points().filter("candidate").select("attr", F.col("x").alias("z"), F.round("score", 6).alias("score"))
 
     return run
 
 
-for _name, _f in (("entropy_bounds", entropy_bound), ("gini_bounds", gini_bound)):
-    _every(_name, ORACLES[_name].replace("WHERE attr <> 1 AND ", "WHERE "))(_every_bounds(_f))
 for _m, _name in (("entropy", "split_entropy_all"), ("gini", "split_gini_all"), ("gain_ratio", "split_gain_ratio_all")):
-    _every(_name, ORACLES[_name].removesuffix(" AND attr <> 1"))(_every_scores(_m))
-
-
-@_every("pdf_summaries", f"""WITH {PARTS}, o AS (SELECT *, row_number() OVER (PARTITION BY tid, attr ORDER BY p DESC, x) AS rk, sum(x * p) OVER (PARTITION BY tid, attr) AS mu FROM pts)
-SELECT tid, attr, sum(x * p) AS mean, min(x) FILTER (cdf >= 0.5 - 1e-12) AS median, min(x) FILTER (rk = 1) AS mode, sum(p * (x - mu) * (x - mu)) AS variance FROM o GROUP BY tid, attr""")
-def pdf_summaries_every(spark, sf_dir):
-    """Mean and variance are not rounded: compare them with a tolerance."""
-    rows = parts(spark, sf_dir)
-    one = lambda c, j: F.struct(F.lit(j).alias("attr"), pdfs.pdf_mean(c).alias("mean"), pdfs.pdf_median(c).alias("median"), pdfs.pdf_mode(c).alias("mode"), pdfs.pdf_var(c).alias("variance"))
-    return rows.select("tid", F.inline(F.array(*[one(c, j) for j, c in enumerate(ATTRS)])))
+    QUERIES[_name] = _all_scores(_m)
+    ORACLES[_name] = f"WITH {counts_sql(SAMPLES, TYPES)} SELECT attr, x AS z, round({score_sql(6, _m)}, 6) AS score FROM c WHERE x < x_last"
 
 
 # --- best splits: every strategy against the exhaustive SQL of its measure --------------------------------------------
@@ -424,16 +381,43 @@ def mixed_best_split(spark, sf_dir):
     return _best(parts(spark, sf_dir), ds.PARTS_MIXED_SCHEMA, TYPES, strategy="bound_global")
 
 
-def cost_by_strategy(spark, sf_dir):
-    """Score evaluations of the root split of documents by strategy; a bound counts as one."""
+ONE_ROUND = ("exhaustive", "skip_flat", "bound_local", "bound_global")
+
+
+def _costs(spark, sf_dir, strategies):
     df = ds.documents_by_lines(spark, sf_dir).persist()
     out = None
-    for s in ("exhaustive", "skip_flat", "bound_local", "bound_global", "sampled_ends"):
+    for s in strategies:
         one = best_split(df, ds.LINES_SCHEMA, LANGS, strategy=s)[1].select(F.lit(s).alias("strategy"), "endpoint_scores", "bound_scores", "interior_scores")
         out = one if out is None else out.union(one)
+    df.unpersist()
     return out.withColumn("evaluations", F.col("endpoint_scores") + F.col("bound_scores") + F.col("interior_scores"))
 
 
+def cost_by_strategy(spark, sf_dir):
+    """Score evaluations of the root split of documents by strategy; a bound counts as one."""
+    return _costs(spark, sf_dir, (*ONE_ROUND, "sampled_ends"))
+
+
+_LINE_T = f"""{counts_sql(LINE_SAMPLES, LANGS)},
+i AS (SELECT *, coalesce(sum(is_end::INT) OVER (PARTITION BY attr ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS iv, {score_sql(4)} AS score FROM c),
+t AS (SELECT attr, iv, count(*) FILTER (NOT is_end AND x < x_last) AS n_inner, {', '.join(f'sum(m{j}) AS k{j}, max(c{j}) AS h{j}, max(t{j}) AS t{j}' for j in range(4))} FROM i GROUP BY attr, iv),
+e AS (SELECT attr, min(score) AS best FROM i WHERE is_end AND x < x_last GROUP BY attr),
+b AS (SELECT t.*, {' + '.join(f'(k{j} > 1e-12)::INT' for j in range(4))} AS kind, {_bound_sql('entropy', 4)} AS low, best, min(best) OVER () AS all_best FROM t LEFT JOIN e USING (attr)),
+worth AS (SELECT * FROM b WHERE kind > 1 AND n_inner > 0), ec AS (SELECT count(*) AS ends FROM i WHERE is_end AND x < x_last)"""
+
+
+@query(f"""WITH {_LINE_T}, a AS (
+SELECT 'exhaustive' AS strategy, ends, 0 AS bounds, (SELECT count(*) FROM i WHERE NOT is_end AND x < x_last) AS inside FROM ec
+UNION ALL SELECT 'skip_flat', ends, 0, (SELECT coalesce(sum(n_inner), 0) FROM worth) FROM ec
+UNION ALL SELECT 'bound_local', ends, (SELECT count(*) FROM worth), (SELECT coalesce(sum(n_inner), 0) FROM worth WHERE best IS NULL OR low <= best + 1e-12) FROM ec
+UNION ALL SELECT 'bound_global', ends, (SELECT count(*) FROM worth), (SELECT coalesce(sum(n_inner), 0) FROM worth WHERE low <= all_best + 1e-12) FROM ec)
+SELECT strategy, ends AS endpoint_scores, bounds::BIGINT AS bound_scores, inside::BIGINT AS interior_scores, (ends + bounds + inside)::BIGINT AS evaluations FROM a""")
+def cost_one_round(spark, sf_dir):
+    """The counts of cost_by_strategy that SQL can count: all but those of the two-round search."""
+    return _costs(spark, sf_dir, ONE_ROUND)
+
+
 QUERIES["cost_by_strategy"] = cost_by_strategy
 
 # --- fixed small tree: splitting, classifying, measuring ---------------------------------------------------------------

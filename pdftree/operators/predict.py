@@ -10,10 +10,10 @@ from pyspark.sql import functions as F
 
 from pdftree.functions.pdfs import mass_between, cdf_at
 from pdftree.operators.tree import Node, Tree, prepared
-from pdftree.plans.masses import TINY
+from pdftree.plans.masses import numeric_factor
 from pdftree.plans.schema import INF
 
-#: Beyond so many leaves the tree is a broadcast table instead of expressions.
+#: Beyond so many leaves the tree is a broadcast row instead of expressions; results are the same.
 MOST_EXPRESSIONS = 400
 
 
@@ -39,10 +39,15 @@ def class_probabilities(tree: Tree) -> Column:
     leaves = tree.leaves()
     masses = F.array(*[leaf_mass(tree, leaf) for leaf in leaves])
     shares = F.array(*[F.array(*[F.lit(tree.dist(leaf)[c]) for c in tree.classes]) for leaf in leaves])
-    zero = F.array(*[F.lit(0.0) for _ in tree.classes])
+    return _mixture(masses, shares, tree.classes)
+
+
+def _mixture(masses: Column, shares: Column, classes: list[str]) -> Column:
+    """Leaf distributions weighted by masses; all classes alike where no leaf has mass."""
+    zero = F.array(*[F.lit(0.0) for _ in classes])
     sums = F.aggregate(F.arrays_zip(masses.alias("m"), shares.alias("d")), zero, lambda acc, e: F.zip_with(acc, e["d"], lambda s, p: s + p * e["m"]))
     total = F.aggregate(masses, F.lit(0.0), lambda s, m: s + m)
-    return F.map_from_arrays(F.array(*[F.lit(c) for c in tree.classes]), F.transform(sums, lambda p: F.when(total > 0, p / total).otherwise(F.lit(1.0 / len(tree.classes)))))
+    return F.map_from_arrays(F.array(*[F.lit(c) for c in classes]), F.transform(sums, lambda p: F.when(total > 0, p / total).otherwise(F.lit(1.0 / len(classes)))))
 
 
 def top_label(probs: Column) -> Column:
@@ -61,21 +66,28 @@ def predict_proba(df: DataFrame, tree: Tree) -> DataFrame:
 
 
 def _by_join(data: DataFrame, tree: Tree, keep: list[str]) -> DataFrame:
-    """The same through a broadcast table of leaves and one sum per tuple; the tuple's masses are partly summed before the shuffle."""
+    """The same with the leaves as one broadcast row, folded over in every tuple's own row: no grouping, so repeated and null ids stay apart."""
     s, k = tree.schema, len(tree.schema.numeric)
-    leaves = data.sparkSession.createDataFrame(
-        [(t.node, [t.box.bounds.get(j, (-INF, INF))[0] for j in range(k)], [t.box.bounds.get(j, (-INF, INF))[1] for j in range(k)],
-          [t.box.cats.get(j) for j in range(k, len(s.attributes))], [t.box.missing.get(j, 1.0) for j in range(len(s.attributes))], [tree.dist(t)[c] for c in tree.classes]) for t in tree.leaves()],
-        "leaf int, lo array<double>, hi array<double>, cat array<string>, miss array<double>, d array<double>",
-    )
-    from pdftree.plans.masses import categorical_factor, numeric_factor
-
-    at = data.crossJoin(F.broadcast(leaves))
-    parts = [numeric_factor(c, F.col("lo")[j], F.col("hi")[j], F.col("miss")[j]) for j, c in enumerate(s.numeric)]
-    parts += [categorical_factor(c, F.col("cat")[j], F.col("miss")[k + j]) for j, c in enumerate(s.categorical)]
-    at = at.withColumn("m", reduce(mul, parts, F.lit(1.0))).filter(F.col("m") > TINY)
-    sums = at.groupBy(*keep).agg(F.sum("m").alias("m"), *[F.sum(F.col("m") * F.col("d")[i]).alias(f"p{i}") for i in range(len(tree.classes))])
-    return sums.select(*keep, F.map_from_arrays(F.array(*[F.lit(c) for c in tree.classes]), F.array(*[F.col(f"p{i}") / F.col("m") for i in range(len(tree.classes))])).alias("probs"))
+    leaves = [
+        ([t.box.bounds.get(j, (-INF, INF))[0] for j in range(k)], [t.box.bounds.get(j, (-INF, INF))[1] for j in range(k)], [t.box.cats.get(j) for j in range(k, len(s.attributes))],
+         [t.box.missing.get(j, 1.0) for j in range(len(s.attributes))], [tree.dist(t)[c] for c in tree.classes])
+        for t in tree.leaves()
+    ]
+    known = [sorted({n.box.cats[j] for n in tree.nodes.values() if j in n.box.cats}) for j in range(k, len(s.attributes))]
+    table = data.sparkSession.createDataFrame([(leaves, known)], "_leaves array<struct<lo:array<double>,hi:array<double>,cat:array<string>,miss:array<double>,d:array<double>>>, _known array<array<string>>")
+    at = data.crossJoin(F.broadcast(table))
+    met = [~F.col(c).isNull() & F.arrays_overlap(F.map_keys(c), F.col("_known")[j]) for j, c in enumerate(s.categorical)]
+    at = at.withColumns({f"_met{j}": m for j, m in enumerate(met)})
+
+    def mass(leaf: Column) -> Column:
+        parts = [numeric_factor(c, leaf["lo"][j], leaf["hi"][j], leaf["miss"][j]) for j, c in enumerate(s.numeric)]
+        for j, c in enumerate(s.categorical):
+            share = F.coalesce(F.try_element_at(F.col(c), leaf["cat"][j]), F.lit(0.0))
+            parts.append(F.when(leaf["cat"][j].isNull(), 1.0).when(F.coalesce(F.col(f"_met{j}"), F.lit(False)), share).otherwise(leaf["miss"][k + j]))
+        return reduce(mul, parts, F.lit(1.0))
+
+    at = at.withColumn("_m", F.transform("_leaves", mass))
+    return at.select(*keep, _mixture(F.col("_m"), F.col("_leaves")["d"], tree.classes).alias("probs"))
 
 
 def predict(df: DataFrame, tree: Tree) -> DataFrame:
@@ -85,7 +97,7 @@ def predict(df: DataFrame, tree: Tree) -> DataFrame:
 
 
 def classified_by_join(df: DataFrame, tree: Tree) -> DataFrame:
-    """(id, label, probs, predicted, correct) over a broadcast table of leaves, whatever their number: plans stay small."""
+    """(id, label, probs, predicted, correct) over a broadcast row of leaves, whatever their number: plans stay small."""
     out = _by_join(prepared(df, tree.schema, tree.mode, keep_uniform=True), tree, [tree.schema.id, tree.schema.label])
     out = out.withColumn("predicted", top_label(F.col("probs")))
     return out.withColumn("correct", F.col("predicted") == F.col(tree.schema.label))

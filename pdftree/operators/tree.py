@@ -160,7 +160,7 @@ def prepared(df: DataFrame, schema: UncertainSchema, mode: str, samples: int = 1
     if keep_uniform:
         return df
     closed = df.agg(*[F.max((F.col(c).isNotNull() & F.col(c)["pts"].isNull()).cast("int")).alias(c) for c in schema.numeric]).first() if schema.numeric else ()
-    return df.withColumns({c: pdfs.sampled(c, samples) for c in schema.numeric if closed[c]})
+    return df.withColumns({c: pdfs.sampled(c, samples) for c in schema.numeric if closed[c]}) if any(closed) else df
 
 
 def class_list(df: DataFrame, schema: UncertainSchema, most: int = 32) -> list[str]:

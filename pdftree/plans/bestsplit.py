@@ -315,21 +315,21 @@ def best_split(df: DataFrame, schema: UncertainSchema, classes: list[str], plan:
         for c in schema.numeric:
             if df.filter(F.col(c)["kind"] != "uniform").limit(1).count():
                 raise ValueError(f"uniform_ends needs closed-form uniform distributions; {c} has others")
-    else:
+    held = [df.select(schema.label, schema.weight, *schema.attributes).persist()]  # distributions may be long expressions: made once, read at every pass
+    if plan.strategy != "uniform_ends":
         from pdftree.operators.tree import prepared
 
-        df = prepared(df, schema, "dist")  # closed forms become points
-    data = df.select(schema.label, schema.weight, *schema.attributes)
-    once = plan.strategy == "exhaustive" and not schema.categorical and plan.buckets == 0
-    data = data if once else data.persist()
-    level = Level(data, boxes or [Box(0)], schema, classes, plan)
+        points = prepared(held[0], schema, "dist")  # closed forms become points
+        if points is not held[0]:
+            held.append(points.persist())
+    level = Level(held[-1], boxes or [Box(0)], schema, classes, plan)
     try:
         scored, cost = level.search()
         best, spent = argmin(scored).collect(), cost.collect()
     finally:
         level.release()
-        if not once:
-            data.unpersist()
+        for h in held[::-1]:
+            h.unpersist()
     return spark.createDataFrame(best, "node int, attr int, z double, score double, origin string"), spark.createDataFrame(spent, COST)
 
 

@@ -177,3 +177,17 @@ def pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = p.select(F.col("page_id").alias("tid"), F.regexp_extract("url", r"//[^/]+/([a-z]{2})/", 1).alias("label"), F.regexp_count("html", F.lit("<a ")).alias("links"), F.regexp_extract("url", r"//[^/]+\.([a-z]+)[:/]", 1).alias("suffix"), F.transform(text, F.length).alias("runs"))
     runs = samples_to_pdfs(base.select("tid", F.explode("runs").alias("run")), "tid", ("run",))
     return base.join(runs, "tid").select("tid", "label", F.lit(1.0).alias("w"), "run", pdfs.point_pdf("links").alias("links"), F.create_map("suffix", F.lit(1.0)).alias("suffix"))
+
+
+PRICED_SCHEMA = UncertainSchema(("total", "day"))
+
+
+def priced_orders(spark: SparkSession, sf_dir: str, w: float = 0.1, s: int = 100, kind: str = "gaussian") -> DataFrame:
+    """All orders: total price and day with errors of width w times their ranges, s points each; the class is planted on bands of both."""
+    o = load(spark, sf_dir, "orders", "o_orderkey", "o_totalprice", "o_orderdate")
+    raw = o.select(F.col("o_orderkey").alias("tid"), F.col("o_totalprice").cast("double").alias("total"), F.datediff(F.col("o_orderdate").cast("date"), F.lit("1992-01-01").cast("date")).cast("double").alias("day"))
+    at = raw.crossJoin(F.broadcast(pdfs.attr_ranges(raw, ["total", "day"])))
+    scaled = lambda c: (F.col(c) - F.col(f"{c}_lo")) / F.col(f"{c}_range")
+    label = planted_label(scaled("total"), scaled("day"), scaled("total"))
+    make = pdfs.gaussian_pdf if kind == "gaussian" else pdfs.uniform_pdf
+    return at.select("tid", label.alias("label"), F.lit(1.0).alias("w"), *[make(c, w, s, F.col(f"{c}_range")).alias(c) for c in PRICED_SCHEMA.numeric])

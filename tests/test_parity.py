@@ -140,6 +140,18 @@ def test_boxes_equal_recursion_and_the_join_form(spark):
         assert [joined[t][c] for c in "abc"] == pytest.approx([p[c] for c in "abc"], abs=1e-9)
 
 
+def test_leaves_as_a_row_keep_odd_tuples_apart(spark):
+    """Categories never seen, missing attributes, repeated and null ids: the same by expressions and by the broadcast row."""
+    df = frame(spark, random_rows(13))
+    tree = build_tree(df, UncertainSchema((), ("c",)), stop=StopRules(max_depth=2))
+    pdf = ("sample", 0.0, 1.0, None, None, [(0.0, 0.5, 0.5), (1.0, 0.5, 1.0)])
+    odd = [(1, "a", 1.0, pdf, pdf, {"never": 1.0}), (1, "a", 1.0, pdf, pdf, {"p": 1.0}), (None, "b", 1.0, pdf, pdf, {"q": 1.0}), (None, "b", 1.0, pdf, pdf, {"r": 1.0}), (2, "c", 1.0, None, None, None)]
+    say = lambda rows: sorted((str(r.tid), [round(r.probs[c], 9) for c in "abc"]) for r in rows)
+    test = frame(spark, odd)
+    by_row = _by_join(test, tree, ["tid"]).collect()
+    assert len(by_row) == 5 and say(by_row) == say(predict_proba(test, tree).collect())
+
+
 def test_edges(spark):
     one = lambda t, label, x: (t, label, 1.0, ("sample", x, x, None, None, [(x, 1.0, 1.0)]), None, None)
     for rows, leaves in (([one(0, "a", 1.0)], 1), ([one(0, "a", 1.0), one(1, "a", 2.0)], 1), ([one(0, "a", 1.0), one(1, "b", 1.0)], 1), ([one(0, "a", 1.0), one(1, "b", 2.0)], 2)):

@@ -7,17 +7,14 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from pdftree import experiments
+from pdftree import catalog, experiments
 from pdftree.operators import evaluate
 from pdftree.sources.tables import TABLES
 
 SF = "/root/testdata/sf0.001"
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="no test tables")
-CHECKED = [
-    "pdf_samples_parts", "pdf_gaussian_parts", "pdf_stale_events", "perturb_parts", "mass_between_windows", "class_count_intervals", "interval_kinds", "entropy_bounds",
-    "split_gain_ratio_all", "best_split_exhaustive", "best_split_bound_global", "best_split_gini", "best_split_uniform_ends", "mixed_best_split", "predict_label_docs",
-    "confusion_matrix", "leaf_distributions", "windowed_pdf_session", "mass_cube", "tree_paths",
-]
+#: Every query with SQL, but those of the corpus operators (tests/llm) and the larger splits, of which one strategy is run here.
+CHECKED = sorted(k for k in catalog.oracles() if not k.startswith("split100_") or k == "split100_bound_global")
 
 
 @pytest.fixture(scope="module")
@@ -38,15 +35,27 @@ def test_query_equals_sql(spark, db, name):
     assert rows(entry.queries()[name](spark, SF).toPandas()) == rows(db.execute(entry.oracle_sql()[name]).df())
 
 
-@pytest.mark.parametrize("name", ["class_density_curve", "entropy_bounds", "gini_bounds", "split_entropy_all", "split_gini_all", "split_gain_ratio_all", "pdf_summaries"])
-def test_every_attribute(spark, db, name):
-    """All four attributes, and the variance, equal SQL within a tolerance."""
-    a, b = entry.queries()[f"{name}_every"](spark, SF).toPandas(), db.execute(entry.oracle_sql()[f"{name}_every"]).df()
-    keys = [c for c in ("tid", "attr", "x", "z", "iv") if c in b]
-    a, b = a.sort_values(keys)[b.columns], b.sort_values(keys)
-    assert len(a) == len(b) and set(a.attr) == {0, 1, 2, 3}
-    for c in b.columns:
-        assert a[c].to_numpy(float) == pytest.approx(b[c].to_numpy(float), rel=1e-6, abs=2e-6 if c != "variance" else 1e-5), c
+def test_all_attributes_are_returned(spark):
+    for name in ("class_density_curve", "entropy_bounds", "gini_bounds", "split_entropy_all", "split_gini_all", "split_gain_ratio_all", "pdf_summaries"):
+        assert {r.attr for r in entry.queries()[name](spark, SF).select("attr").distinct().collect()} == {0, 1, 2, 3}, name
+
+
+def test_entry_without_the_corpus_operators(tmp_path):
+    """The folders of the corpus operators may be deleted: with or without the pipeline's file, everything else is there."""
+    import shutil
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.abspath(entry.__file__))
+    code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert len(q) > 60 and 'pipeline' not in q and not any(k.startswith('op') and k[2].isdigit() for k in [*q, *o])"
+    for with_pipeline in (True, False):
+        at = tmp_path / str(with_pipeline)
+        shutil.copytree(f"{root}/pdftree", at / "pdftree", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+        for f in ("__spark_entry__.py", "corpus_pipeline.py")[: 1 + with_pipeline]:
+            if os.path.exists(f"{root}/{f}"):
+                shutil.copy(f"{root}/{f}", at)
+        done = subprocess.run([sys.executable, "-c", code], cwd=at, capture_output=True, text=True, env={**os.environ, "PYTHONPATH": str(at)}, check=False)
+        assert done.returncode == 0, done.stderr[-800:]
 
 
 def test_entry(spark):
@@ -77,6 +86,18 @@ def test_trials_beyond_one_task(spark, monkeypatch):
     assert [say(experiments.run_trials(*j)) for j in jobs] == inside
 
 
+def test_trials_differ(spark):
+    """Another trial has other folds and other noise, the same in one task and in Spark expressions."""
+    from pdftree.functions.portable import fold_number, fold_of, normal, normal_of
+
+    t = spark.range(50).select("id", fold_of("id", folds=3, salt="cv/2").alias("f"), normal("id", salt="z0/2").alias("z")).collect()
+    assert [r.f for r in t] == [fold_number(r.id, 3, "cv/2") for r in t] and [r.z for r in t] == pytest.approx([normal_of(r.id, "z0/2") for r in t])
+    parts = experiments.planted_parts(spark, SF, folds=3)
+    trials = experiments.settings("parts", range(3), kind=["gaussian"], w=[0.1], u=[0.3], trial=[0, 1, 2, 3])
+    right = {r.trial: r.n for r in experiments.run_trials(parts, trials, 2).groupBy("trial").agg(F.sum("correct").alias("n")).collect()}
+    assert len(right) == 4 and len(set(right.values())) > 1
+
+
 def test_intervals_of_trials(spark):
     t = spark.createDataFrame([(w, a) for w, m in ((0.0, 0.8), (0.1, 0.9), (0.2, 0.9), (0.4, 0.7)) for a in (m - 0.01, m, m + 0.01)], "w double, accuracy double")
     assert evaluate.estimate_base_width(t) == pytest.approx(0.15)
