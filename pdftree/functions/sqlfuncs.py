@@ -31,16 +31,21 @@ def normal_cdf_exact(z: pd.Series) -> pd.Series:
 
 @pandas_udf(DoubleType())
 def cdf_lookup(xs: pd.Series, cdf: pd.Series, z: pd.Series) -> pd.Series:
-    """Mass at or below z by binary search in arrays of points and running shares."""
+    """Mass at or below z, from arrays of points (rising) and running shares: one comparison of all points of a batch, no loop over rows."""
     import numpy as np
 
-    def one(x, c, v):
-        if x is None or v is None:
-            return None
-        i = int(np.searchsorted(x, v, side="right"))
-        return float(c[i - 1]) if i else 0.0
-
-    return pd.Series([one(x, c, v) for x, c, v in zip(xs, cdf, z, strict=True)], dtype=float)
+    known = (xs.notna() & cdf.notna() & z.notna()).to_numpy()
+    out = np.full(len(z), np.nan)
+    sizes = np.array([len(x) for x in xs[known]], int)
+    if sizes.sum():
+        points, shares = np.concatenate(xs[known].to_numpy()).astype(float), np.concatenate(cdf[known].to_numpy()).astype(float)
+        of = np.repeat(np.arange(len(sizes)), sizes)
+        below = np.bincount(of[points <= z[known].to_numpy(float)[of]], minlength=len(sizes))
+        first = np.cumsum(sizes) - sizes
+        out[known] = np.where(below > 0, shares[np.minimum(first + np.maximum(below, 1) - 1, len(shares) - 1)], 0.0)
+    elif known.any():
+        out[known] = 0.0
+    return pd.Series(out).where(pd.Series(known), None)
 
 
 @udtf(returnType=StructType([StructField(c, DoubleType()) for c in ("x", "p", "cdf")]))

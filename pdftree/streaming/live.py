@@ -18,14 +18,19 @@ from pdftree.operators.tree import Tree
 
 
 def windowed_pdfs(events: DataFrame, key: str, value: str, ts: str = "ts", length: str = "1 hour", slide: str | None = None, late: str = "1 hour", decimals: int = 1) -> DataFrame:
-    """(window, key, pdf): one distribution per key and window; values are rounded so that a window's state is bounded by its distinct values."""
+    """(window, key, pdf): one distribution per key and window.
+
+    Readings are counted by window, key and rounded value first, so state holds one number a distinct value, not the readings; a
+    second aggregation over the closed windows puts the counts together. On a stream this needs the append mode.
+    """
     w = F.window(ts, length, slide) if slide else F.window(ts, length)
-    counts = events.withWatermark(ts, late).groupBy(w.alias("window"), key).agg(F.array_sort(F.collect_list(F.round(value, decimals))).alias("v"))
-    n = F.size("v")
-    distinct = F.array_distinct("v")
-    upto = lambda x: F.size(F.filter("v", lambda y: y <= x)) / n
-    pts = F.transform(distinct, lambda x: F.struct(x.alias("x"), (F.size(F.filter("v", lambda y: y == x)) / n).alias("p"), upto(x).alias("cdf")))
-    return counts.select("window", key, pdfs.from_points(pts).alias("pdf"))
+    counts = events.withWatermark(ts, late).groupBy(w.alias("window"), key, F.round(value, decimals).alias("x")).agg(F.count("*").alias("n"))
+    values = counts.filter("x is not null").groupBy("window", key).agg(F.array_sort(F.collect_list(F.struct("x", "n"))).alias("v"), F.sum("n").alias("total"))
+    # Points with running counts, one step a distinct value.
+    start = F.struct(F.lit(0).cast("bigint").alias("run"), F.array().cast("array<bigint>").alias("runs"))
+    runs = F.aggregate("v", start, lambda a, e: F.struct((a["run"] + e["n"]).alias("run"), F.array_append(a["runs"], a["run"] + e["n"]).alias("runs")))["runs"]
+    pts = F.zip_with("v", runs, lambda e, run: F.struct(e["x"].alias("x"), (e["n"] / F.col("total")).alias("p"), (run / F.col("total")).alias("cdf")))
+    return values.select("window", key, pdfs.from_points(pts).alias("pdf"))
 
 
 def session_pdfs(events: DataFrame, key: str, value: str, ts: str = "ts", gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:

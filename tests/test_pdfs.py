@@ -68,3 +68,12 @@ def test_draws(spark):
     df = spark.range(4000).select(uniform("id", salt="s").alias("u"), normal("id", salt="s").alias("z"))
     r = df.agg(F.avg("u").alias("u"), F.avg("z").alias("z"), F.stddev("z").alias("d")).first()
     assert abs(r.u - 0.5) < 0.02 and abs(r.z) < 0.05 and abs(r.d - 1) < 0.05
+
+
+def test_cdf_lookup_of_a_batch(spark):
+    """The Arrow look-up equals the expression, for points outside, ties, empty and missing arrays."""
+    from pdftree.functions.sqlfuncs import cdf_lookup
+
+    rows = [([1.0, 2.0, 4.0], [0.25, 0.5, 1.0], z) for z in (0.0, 1.0, 3.0, 4.0, 9.0)] + [([], [], 1.0), (None, None, 1.0), ([1.0], [1.0], None), ([5.0], [1.0], 5.0)]
+    got = [r[0] for r in spark.createDataFrame(rows, "x array<double>, c array<double>, z double").coalesce(1).select(cdf_lookup("x", "c", "z")).collect()]
+    assert got == [0.0, 0.25, 0.5, 1.0, 1.0, 0.0, None, None, 1.0]

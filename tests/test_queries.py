@@ -138,3 +138,39 @@ def test_streams_equal_batch(spark, tmp_path):
     last = hist.groupBy("key").agg(F.max("n").alias("n"))
     assert last.agg(F.sum("n")).first()[0] == ev.count()
     assert run(live.once_each(stream, ["user_id", "ts"]), "append", "o").count() == ev.dropDuplicates(["user_id", "ts"]).count()
+
+
+def test_live_windows_late_rows_joins_and_classes(spark, tmp_path):
+    """Late rows are left out, windows equal batch, labels join readings within their interval, live tuples are classified as in batch."""
+    from datetime import datetime, timedelta
+
+    from pdftree.operators.method_queries import small_tree
+    from pdftree.operators.predict import predict
+    from pdftree.sources.datasets import documents_by_lines
+    from pdftree.streaming import live
+
+    t0 = datetime(2024, 1, 1)
+    at = lambda m: t0 + timedelta(minutes=m)
+    files = [[(1, 1.0, at(1)), (1, 1.0, at(2)), (1, 3.0, at(50)), (2, 5.0, at(10))], [(1, 9.0, at(400))], [(2, 6.0, at(390))], [(1, 7.0, at(3))], [(2, 1.0, at(900))], [(2, 1.0, at(1500))]]
+    schema = "k bigint, v double, ts timestamp"
+
+    def stream(name, parts, kind):
+        for i, f in enumerate(parts):
+            spark.createDataFrame(f, kind).coalesce(1).write.parquet(str(tmp_path / name / f"{i}"))
+        return spark.readStream.schema(kind).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(str(tmp_path / name))
+
+    def run(df, name):
+        q = df.writeStream.outputMode("append").format("memory").queryName(name).option("checkpointLocation", str(tmp_path / f"{name}-state")).trigger(availableNow=True).start()
+        q.awaitTermination(180)
+        return spark.table(name).collect()
+
+    got = {(r.k, r.window.start): [(p.x, round(p.p, 6), round(p.cdf, 6)) for p in r.pdf.pts] for r in run(live.windowed_pdfs(stream("in", files, schema), "k", "v", length="1 hour", late="30 minutes"), "win")}
+    first = got[1, got and min(w for k, w in got if k == 1)]
+    assert first == [(1.0, 0.666667, 0.666667), (3.0, 0.333333, 1.0)]  # 7.0 came six hours late
+    labels = stream("labels", [[(1, "a", at(20))], [(2, "b", at(500))], [(1, "c", at(1500))]], "k bigint, label string, label_ts timestamp")
+    joined = run(live.join_labels(stream("again", files, schema), labels, "k", within="1 hour", late="1 day"), "joined")
+    assert {(r.k, r.v, r.label) for r in joined} >= {(1, 1.0, "a")} and all(0 <= (r.label_ts - r.ts).total_seconds() <= 3600 for r in joined)
+    docs = documents_by_lines(spark, SF).persist()
+    docs.write.parquet(str(tmp_path / "docs"))
+    seen = {r.tid: r.predicted for r in run(live.classify_stream(spark.readStream.schema(docs.schema).parquet(str(tmp_path / "docs")), small_tree()), "classes")}
+    assert seen == {r.tid: r.predicted for r in predict(docs, small_tree()).collect()}
