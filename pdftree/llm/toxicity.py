@@ -59,15 +59,23 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
+def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Ascending feature buckets and their document counts."""
+    used, counts = np.split(np.frombuffer(zlib.decompress(blob), np.int32), 2)
+    return used, counts
+
+
 def _add_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total, rows = {}, {}
     for batch in batches:
         for g, n, blob in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            used, counts = np.split(np.frombuffer(zlib.decompress(blob), np.int32), 2)
-            np.add.at(total.setdefault(g, np.zeros(1 << BITS, np.int64)), used, counts)
+            used, counts = _unpack(blob)
+            np.add.at(total.setdefault(g, np.zeros(1 << BITS, np.int32)), used, counts)
             rows[g] = rows.get(g, 0) + n
     for g in total:
-        yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([rows[g]], pa.int64()), pa.array([zlib.compress(total[g].tobytes(), 1)], pa.binary())], names=["g", "n", "counts"])
+        used = np.flatnonzero(total[g])
+        blob = zlib.compress(used.astype(np.int32).tobytes() + total[g][used].tobytes(), 1)
+        yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([rows[g]], pa.int64()), pa.array([blob], pa.binary())], names=["g", "n", "counts"])
 
 
 def lookup(buckets: np.ndarray) -> np.ndarray:
@@ -90,17 +98,39 @@ def _rows_of(buckets: np.ndarray):
     return run
 
 
-def select_features(pos: np.ndarray, unl: np.ndarray, n_pos: int, n_unl: int, prior: float, most: int, precision: float = 0.5) -> np.ndarray:
-    """Buckets commoner among positives beyond chance, the surest first.
+def select_features(pos: tuple[np.ndarray, np.ndarray], unl: tuple[np.ndarray, np.ndarray], n_pos: int, n_unl: int, prior: float, most: int, precision: float = 0.5) -> np.ndarray:
+    """Buckets commoner among positives beyond chance, the surest first; pos and unl are ascending buckets and their counts.
 
     prior * P(f | toxic) / P(f) is the share of toxic documents among those with feature f; it must reach precision
-    with P(f) two standard errors above its estimate.
+    with P(f) two standard errors above its estimate. Only buckets that enough positives have are looked at.
     """
-    p, u = pos / max(n_pos, 1), unl / max(n_unl, 1)
-    both = (pos + unl) / max(n_pos + n_unl, 1)
+    enough = pos[1] >= max(5, 0.005 * n_pos)
+    bucket, in_pos = pos[0][enough], pos[1][enough].astype(np.float64)
+    in_unl = np.zeros(len(bucket))
+    if len(unl[0]):
+        at = np.minimum(np.searchsorted(unl[0], bucket), len(unl[0]) - 1)
+        in_unl = np.where(unl[0][at] == bucket, unl[1][at], 0).astype(np.float64)
+    p, u = in_pos / max(n_pos, 1), in_unl / max(n_unl, 1)
+    both = (in_pos + in_unl) / max(n_pos + n_unl, 1)
     z = (p - u) / np.sqrt(np.maximum(both * (1 - both) * (1 / max(n_pos, 1) + 1 / max(n_unl, 1)), 1e-12))
-    good = np.flatnonzero((z > 4) & (pos >= max(5, 0.005 * n_pos)) & (prior * p >= precision * (unl + 2 * np.sqrt(unl) + 2) / max(n_unl, 1)))
-    return good[np.argsort(-z[good], kind="stable")][:most]
+    good = np.flatnonzero((z > 4) & (prior * p >= precision * (in_unl + 2 * np.sqrt(in_unl) + 2) / max(n_unl, 1)))
+    return bucket[good[np.argsort(-z[good], kind="stable")][:most]].astype(np.int64)
+
+
+@dataclass
+class Presence:
+    """Which of n documents have which features: document doc[i] has feature f[i]."""
+
+    doc: np.ndarray
+    f: np.ndarray
+    n: int
+
+    def sums(self, theta: np.ndarray) -> np.ndarray:
+        """The linear score of each document; the last of theta is the bias."""
+        return np.bincount(self.doc, theta[self.f], self.n) + theta[-1]
+
+    def mean_gradient(self, slope: np.ndarray, k: int) -> np.ndarray:
+        return np.append(np.bincount(self.f, slope[self.doc], k), slope.sum()) / self.n
 
 
 @dataclass
@@ -111,17 +141,15 @@ class Model:
     prior: float
 
 
-def train_nnpu(xp: np.ndarray, xu: np.ndarray, prior: float, steps: int = 400, rate: float = 0.05, decay: float = 1e-4) -> tuple[np.ndarray, float]:
-    """Weights and bias that minimise the non-negative risk under the logistic loss (Adam, full batch)."""
-    k = xp.shape[1]
+def train_nnpu(pos: Presence, unl: Presence, k: int, prior: float, steps: int = 400, rate: float = 0.05, decay: float = 1e-4) -> tuple[np.ndarray, float]:
+    """Weights of k features and the bias that minimise the non-negative risk under the logistic loss (Adam, full batch)."""
     theta, m, v = np.zeros(k + 1), np.zeros(k + 1), np.zeros(k + 1)
     theta[-1] = np.log(prior / (1 - prior))
-    xp, xu = (np.hstack([x, np.ones((len(x), 1), x.dtype)]) for x in (xp, xu))
     for t in range(1, steps + 1):
-        sp, su = (1 / (1 + np.exp(-np.clip(x @ theta, -40, 40))) for x in (xp, xu))
+        sp, su = (1 / (1 + np.exp(-np.clip(x.sums(theta), -40, 40))) for x in (pos, unl))
         neg = np.mean(-np.log1p(-np.minimum(su, 1 - 1e-12))) - prior * np.mean(-np.log1p(-np.minimum(sp, 1 - 1e-12)))
-        g_neg = xu.T @ su / len(xu) - prior * (xp.T @ sp) / len(xp)
-        g_pos = prior * (xp.T @ (sp - 1)) / len(xp)
+        g_neg = unl.mean_gradient(su, k) - prior * pos.mean_gradient(sp, k)
+        g_pos = prior * pos.mean_gradient(sp - 1, k)
         g = g_pos + g_neg if neg >= 0 else -g_neg
         g[:-1] += decay * theta[:-1]
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
@@ -147,20 +175,23 @@ def fit(docs: DataFrame, labels: DataFrame, max_positives: int = 6_000, max_unla
     share = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("unlabelled")), F.lit(1 << 30)) < F.lit(int((1 << 30) * min(1.0, max_unlabelled / max(total, 1))))
     rows = docs.select("doc_id", "text").filter(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     sample = rows.join(F.broadcast(chosen), "doc_id").select("g", "text").union(rows.filter(share).select(F.lit(0), "text"))
-    counts = {r.g: (r.n, np.frombuffer(zlib.decompress(r.counts), np.int64)) for r in sample.mapInArrow(_count, "g int, n bigint, counts binary").repartition(2, "g").mapInArrow(_add_up, "g int, n bigint, counts binary").collect()}
+    counted = sample.mapInArrow(_count, "g int, n bigint, counts binary").repartition(2, "g").mapInArrow(_add_up, "g int, n bigint, counts binary")
+    counts = {r.g: (r.n, _unpack(r.counts)) for r in counted.collect()}  # a row a group, of at most 2^BITS counts
     if 1 not in counts:
         return empty
-    (n1, c1), (n0, c0) = counts[1], counts.get(0, (0, np.zeros(1 << BITS, np.int64)))
-    buckets = select_features(c1, c0, n1, n0, prior, max_features)
-    buckets.sort()
-    drawn = sample.mapInArrow(_rows_of(buckets), "g int, f array<int>").collect()  # bounded by max_positives and max_unlabelled
-    x = np.zeros((len(drawn), len(buckets)), np.float32)
-    g = np.array([r.g for r in drawn])
-    for i, r in enumerate(drawn):
-        x[i, r.f] = 1
+    (n1, c1), (n0, c0) = counts[1], counts.get(0, (0, (np.zeros(0, np.int32), np.zeros(0, np.int32))))
+    buckets = np.sort(select_features(c1, c0, n1, n0, prior, max_features))
+    drawn = sample.mapInArrow(_rows_of(buckets), "g int, f array<int>").toArrow()  # bounded by max_positives and max_unlabelled
+    g, f = drawn["g"].to_numpy(), drawn["f"].combine_chunks()
     if not len(buckets) or not (g == 0).any():
         return empty
-    weights, bias = train_nnpu(x[g == 1], x[g == 0], prior)
+    doc, flat = np.repeat(np.arange(len(g)), np.diff(f.offsets.to_numpy())), f.flatten().to_numpy()
+
+    def group(which: int) -> Presence:
+        own, place = g == which, np.cumsum(g == which) - 1
+        return Presence(place[doc[own[doc]]], flat[own[doc]], int(own.sum()))
+
+    weights, bias = train_nnpu(group(1), group(0), len(buckets), prior)
     return Model(buckets, weights, bias, prior)
 
 
