@@ -40,6 +40,8 @@ from pdftree.llm.shingles import U, farthest, is_heavy, mix, order_key, parities
 SKETCH = "doc_id bigint, n bigint, sig bigint, mins array<bigint>, odd array<bigint>, part int, counts binary"
 #: Numbers of a parity bitmap.
 ODD = 4
+#: Earlier lists that a row of differences names (fewer repeats of a pair with more, the same pairs with any).
+BEFORE = 32
 #: The count table travels in this many parts.
 PARTS = 16
 #: Bins of the counts that rule out pairs before their sets are fetched.
@@ -352,15 +354,22 @@ class JaccardJoin:
         both = members.join(sets, "node").join(broadcast_if_small(anchors), "c").select("c", "node", "n", "comp", "tokens", "centre")
         parts = both.select("c", "node", "n", "comp", "tokens", "centre").mapInArrow(_differences(self.flags, self.bits, self.percent), DIFFERENCES)
         parts = materialise(parts, "differences")
-        key = ["c", "token"]
-        spans = parts.groupBy(*key).agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select(*key)
-        parts = materialise(parts.join(spans, key, "left_semi").join(self.nodes.select("node", *[f"odd{i}" for i in range(ODD)]), "node").withColumn("left", F.col("n")), "differences")
-        side = lambda name: parts.select(*key, *self._side(name), F.col("apart").alias(f"apart_{name}"), F.col("pos").alias(f"pos_{name}"))
+        # Tokens of the same members (the shingles of one edit) would bring their pairs once each: they become one list, each member at
+        # its first place in it. A row also names some lists before it: a pair that shares one of these has met there already.
+        spans = parts.groupBy("c", "token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.bit_xor(F.xxhash64("node")).alias("mixed"), F.count("*").alias("size"))
+        spans = spans.filter("lo <> hi").select("c", "token", F.xxhash64("mixed", "size").alias("list"))
+        parts = parts.join(spans, ["c", "token"]).groupBy("c", "list", "node", "n", "comp", "apart").agg(F.min("pos").alias("pos"))
+        parts = materialise(parts.join(self.nodes.select("node", *[f"odd{i}" for i in range(ODD)]), "node").withColumn("left", F.col("n")), "differences")
+        parts = parts.withColumn("before", F.collect_list("list").over(Window.partitionBy("c", "node").orderBy("pos").rowsBetween(-BEFORE, -1)))
+        key = ["c", "list"]
+        side = lambda name: parts.select(*key, *self._side(name), *[F.col(c).alias(f"{c}_{name}") for c in ("apart", "pos", "before")])
         p = self.percent
-        reach = F.expr(f"((n_a + n_a * 100 div {p}) * {100 - p}) div {100 + p}")
+        # The first token that a pair shares has the rest of what it must share behind it, on both sides.
+        shared = F.expr(f"greatest(1, ((apart_a + apart_b) * {100 + p} - {100 - p} * (n_a + n_b) + {2 * (100 + p) - 1}) div {2 * (100 + p)})")
         met = side("a").join(side("b"), key).filter(
-            F.expr("comp_a <> comp_b and (apart_a < apart_b or apart_a = apart_b and a < b)") & (2 * F.col("pos_a") <= reach)
+            F.expr("comp_a <> comp_b and (apart_a < apart_b or apart_a = apart_b and a < b)") & (F.col("pos_a") + shared <= F.col("apart_a")) & (F.col("pos_b") + shared <= F.col("apart_b"))
             & (F.lit(100 + p) * (F.col("apart_b") - F.col("apart_a")) <= F.lit(100 - p) * (F.col("n_a") + F.col("n_b"))) & self._near()
+            & ~F.arrays_overlap("before_a", "before_b")
         )
         return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
