@@ -203,3 +203,12 @@ def test_points_between_kept_end_points_only(spark):
         assert listed[s] == cost.first().interior_scores
         level.release()
     assert listed["bound_global"] < listed["skip_flat"]
+
+
+def test_one_bucket_keeps_all_points(spark):
+    """100,000 to 199,999 tuples give one bucket, which has no cuts: the same counts as without buckets, and no row is lost."""
+    from pdftree.plans.intervals import cumulate
+
+    points = spark.createDataFrame([(0, a, float(x), float(x % 3), 1.0, x % 4 == 0) for a in (0, 1) for x in range(20)], "node int, attr int, x double, m0 double, m1 double, is_end boolean")
+    say = lambda buckets: sorted(tuple(r[c] for c in ("attr", "x", "c0", "c1", "t0", "t1", "x_last", "iv")) for r in cumulate(points, 2, buckets).collect())
+    assert len(say(0)) == 40 and say(0) == say(1) == say(4)
