@@ -82,6 +82,20 @@ def test_collisions_are_counted_once_as_windows_grow():
         assert len(c) >= 30 and gap[c].max() <= np.delete(gap, c).min()
 
 
+def test_queries_in_portions_and_blocks_across_batches(spark):
+    """A task never holds more than a block and a portion of the queries: the same rows as in one portion, and blocks are filled across batches."""
+    import pyarrow as pa
+
+    _, rows = vectors(600, 8, 5)
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>, score string").repartition(2)
+    say = lambda **ways: sorted(map(tuple, collision_search.nearest(df, df.filter("vec_id % 20 = 0"), k=5, least=600, **ways).collect()))
+    whole = say()
+    assert len(whole) == 30 * 5 and say(broadcast_bytes=512) == whole and say(block=100, query_block=7) == whole
+    batches = [pa.RecordBatch.from_arrays([pa.array(range(a, a + n)), pa.array([[float(i), 1.0] for i in range(a, a + n)])], names=["vec_id", "v"]) for a, n in ((0, 5), (5, 0), (5, 9))]
+    got = list(collision_search._blocks(iter(batches), 6))
+    assert [i.tolist() for i, _ in got] == [[*range(6)], [*range(6, 12)], [12, 13]] and got[1][1].tolist() == [[float(i), 1.0] for i in range(6, 12)]
+
+
 def test_blocks_that_cannot_reach_the_bar_never_meet_queries(spark):
     from pdftree.llm import vectors as v
 
