@@ -403,3 +403,12 @@ def test_empty_tables(spark):
     labels = spark.createDataFrame([], "doc_id bigint, toxic int")
     for df in (jaccard_join.jaccard_components(none), line_dedup.line_dedup_query(none), packing.pack(none, tokenizer_file()), toxicity.toxicity_query(none, labels), license_scan.license_query(none), pii.find_personal_data(none), source_mixing.mixing_query(none)):
         assert df.count() == 0
+
+
+def test_mixing_targets_add_to_the_plan_once(spark, docs):
+    """Targets of three dimensions read the cells a fixed number of times each, not those before them again."""
+    cells = spark.createDataFrame([("a", "x", "t", 3.0), ("b", "x", "u", 1.0)], "_source string, _lang string, _topic string, own double")
+    out = source_mixing._with_targets(cells, {"source": 0.7, "lang": 0.8, "topic": 0.9}, {})
+    assert out._jdf.queryExecution().optimizedPlan().toString().count("Aggregate") <= 20
+    for d in ("source", "lang", "topic"):
+        assert out.groupBy(f"_{d}").agg(F.first(f"target_{d}").alias("t")).agg(F.sum("t")).first()[0] == pytest.approx(4.0)
