@@ -174,3 +174,14 @@ def test_live_windows_late_rows_joins_and_classes(spark, tmp_path):
     docs.write.parquet(str(tmp_path / "docs"))
     seen = {r.tid: r.predicted for r in run(live.classify_stream(spark.readStream.schema(docs.schema).parquet(str(tmp_path / "docs")), small_tree()), "classes")}
     assert seen == {r.tid: r.predicted for r in predict(docs, small_tree()).collect()}
+
+
+def test_rounding_is_that_of_sql(spark):
+    """57 / 800 = 0.07125 is a half in decimal text but not once scaled; so are 41 / 640 at six digits and others."""
+    from pdftree.functions.portable import rounded
+
+    sql = "SELECT a, b, round(a::DOUBLE / b, 4) AS r4, round(a::DOUBLE / b, 6) AS r6 FROM range(1, 330) t(a), (VALUES (640), (800), (1280), (7)) u(b) ORDER BY a, b"
+    want = [tuple(map(float, r)) for r in duckdb.sql(sql).fetchall()]
+    at = spark.range(1, 330).select(F.col("id").alias("a"), F.explode(F.array(*[F.lit(b) for b in (640, 800, 1280, 7)])).alias("b"))
+    got = at.select("a", "b", rounded(F.col("a") / F.col("b"), 4), rounded(F.col("a") / F.col("b"), 6)).orderBy("a", "b").collect()
+    assert [tuple(map(float, r)) for r in got] == want
