@@ -185,3 +185,11 @@ def test_rounding_is_that_of_sql(spark):
     at = spark.range(1, 330).select(F.col("id").alias("a"), F.explode(F.array(*[F.lit(b) for b in (640, 800, 1280, 7)])).alias("b"))
     got = at.select("a", "b", rounded(F.col("a") / F.col("b"), 4), rounded(F.col("a") / F.col("b"), 6)).orderBy("a", "b").collect()
     assert [tuple(map(float, r)) for r in got] == want
+
+
+def test_paths_widths_and_rules_come_from_given_tables(spark):
+    made = {n: entry.queries()[n](spark, SF) for n in ("tree_paths", "matched_width_curve", "golden_tree")}
+    assert {f.rsplit("/", 1)[-1] for f in made["tree_paths"].inputFiles()} == {"customer.parquet", "nation.parquet", "region.parquet"}
+    assert [f.rsplit("/", 1)[-1] for f in made["matched_width_curve"].inputFiles()] == ["lineitem.parquet"]
+    rules = made["golden_tree"].collect()
+    assert [r.condition.split()[0] for r in rules] == ["non_ascii"] * 2 and sum(r.weight for r in rules) == spark.read.parquet(f"{SF}/documents.parquet").filter("length(trim(text)) > 0 and lang is not null").count()
