@@ -193,3 +193,17 @@ def test_paths_widths_and_rules_come_from_given_tables(spark):
     assert [f.rsplit("/", 1)[-1] for f in made["matched_width_curve"].inputFiles()] == ["lineitem.parquet"]
     rules = made["golden_tree"].collect()
     assert [r.condition.split()[0] for r in rules] == ["non_ascii"] * 2 and sum(r.weight for r in rules) == spark.read.parquet(f"{SF}/documents.parquet").filter("length(trim(text)) > 0 and lang is not null").count()
+
+
+def test_equal_orders_are_one_tuple(spark, tmp_path):
+    """Copies of all orders under other keys add weight, not tuples, and change no split."""
+    from pdftree.plans.bestsplit import best_split
+    from pdftree.sources import datasets as ds
+
+    o = spark.read.parquet(f"{SF}/orders.parquet").limit(40)
+    o.unionByName(o.withColumn("o_orderkey", F.col("o_orderkey") + 10_000_000)).write.parquet(f"{tmp_path}/twice/orders.parquet")
+    o.write.parquet(f"{tmp_path}/once/orders.parquet")
+    once, twice = (ds.priced_orders(spark, f"{tmp_path}/{k}", s=10) for k in ("once", "twice"))
+    assert twice.count() == once.count() and twice.agg(F.sum("w")).first()[0] == 80
+    found = [best_split(d, ds.PRICED_SCHEMA, ["c0", "c1", "c2", "c3"], strategy="bound_global")[0].first() for d in (once, twice)]
+    assert (found[0].attr, found[0].z) == (found[1].attr, found[1].z) and found[0].score == pytest.approx(found[1].score)
