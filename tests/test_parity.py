@@ -212,3 +212,29 @@ def test_one_bucket_keeps_all_points(spark):
     points = spark.createDataFrame([(0, a, float(x), float(x % 3), 1.0, x % 4 == 0) for a in (0, 1) for x in range(20)], "node int, attr int, x double, m0 double, m1 double, is_end boolean")
     say = lambda buckets: sorted(tuple(r[c] for c in ("attr", "x", "c0", "c1", "t0", "t1", "x_last", "iv")) for r in cumulate(points, 2, buckets).collect())
     assert len(say(0)) == 40 and say(0) == say(1) == say(4)
+
+
+@pytest.mark.parametrize("measure", ["entropy", "gini", "gain_ratio"])
+def test_shapes_around_centres_equal_listed_points(measure, monkeypatch):
+    """Points that are never listed, passed in blocks, against all of them in one list: the same trees, evaluations and votes."""
+    from pdftree.functions.pdfs import grid_shares
+    from pdftree.plans import local
+
+    r = np.random.default_rng(8)
+    g, label = np.array(grid_shares("gaussian", 12)), r.integers(0, 3, 300)
+    mids = [np.round(r.normal(label * s, 1), 1) for s in (0.9, 0.2)]
+    mids[1][::17] = np.nan
+    wide = lambda c: [None if np.isnan(v) else (v + 1.5 * g[:, 0], g[:, 1]) for v in c]
+    listed = Tuples.of(["abc"[i] for i in label], np.ones(300), [wide(c) for c in mids], [], ["a", "b", "c"])
+    shaped = Tuples(listed.label, listed.weight, [local.Shifted(c, 1.5 * g[:, 0], g[:, 1]) for c in mids], [], 3)
+    stop, train, test = StopRules(max_depth=4, min_weight=3), np.arange(0, 300, 2), np.arange(1, 300, 2)
+    say = lambda nodes: [(n["up"], n["attr"], n["z"], n["cost"], np.round(n["counts"], 9).tolist()) for n in nodes]
+    want = local.grow(listed, Box(0), Plan(measure), stop, rows=train)
+    monkeypatch.setattr(local, "BLOCK", 100)
+    got, again = (local.grow(d, Box(0), Plan(measure), stop, rows=train) for d in (shaped, listed))
+    assert len(want) > 5 and say(got) == say(want) == say(again)
+    assert np.allclose(local.votes(shaped, got, test), local.votes(listed, want, test), atol=1e-12)
+    slow = sum(listed.masses(n["box"], test)[0][:, None] * np.array(n["counts"]) / sum(n["counts"]) for n in want if n["attr"] is None)
+    assert np.allclose(local.votes(listed, want, test), slow, atol=1e-12)
+    for s in ("exhaustive", "bound_global"):
+        assert [(n["attr"], n["z"]) for n in local.grow(shaped, Box(0), Plan(measure, s), stop, rows=train)] == [(n["attr"], n["z"]) for n in want]

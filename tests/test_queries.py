@@ -207,3 +207,18 @@ def test_equal_orders_are_one_tuple(spark, tmp_path):
     assert twice.count() == once.count() and twice.agg(F.sum("w")).first()[0] == 80
     found = [best_split(d, ds.PRICED_SCHEMA, ["c0", "c1", "c2", "c3"], strategy="bound_global")[0].first() for d in (once, twice)]
     assert (found[0].attr, found[0].z) == (found[1].attr, found[1].z) and found[0].score == pytest.approx(found[1].score)
+
+
+def test_trials_of_many_tuples_run_side_by_side(spark, monkeypatch):
+    """More than 60,000 tuples: still one task a trial, each in a partition of its own, not one trial after the other."""
+    def never(*_):
+        raise AssertionError("one trial after the other")
+
+    monkeypatch.setattr(experiments, "distributed_trial", never)
+    ids = spark.range(61_000).select(F.col("id").alias("tid"), (F.col("id") % 997).cast("double").alias("v"))
+    data = ids.select("tid", F.when(F.col("v") < 400, "a").otherwise("b").alias("label"), (F.col("tid") % 2).cast("int").alias("fold"), F.array("v").alias("xs0"), F.array(F.lit(1.0)).alias("ps0"))
+    trials = experiments.settings("many", range(2), kind=["gaussian"], w=[0.0, 0.02])
+    assert {(r.w, r.accuracy > 0.97, r.tuples) for r in experiments.run_trials(data, trials, 1).collect()} == {(0.0, True, 30_500), (0.02, True, 30_500)}
+    for n in (1, 7, 45):
+        keys = experiments._apart(spark, n)
+        assert len(set(keys)) == n == spark.createDataFrame([(k,) for k in keys], "id int").select(F.pmod(F.hash("id"), F.lit(n))).distinct().count()
