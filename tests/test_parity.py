@@ -238,3 +238,22 @@ def test_shapes_around_centres_equal_listed_points(measure, monkeypatch):
     assert np.allclose(local.votes(listed, want, test), slow, atol=1e-12)
     for s in ("exhaustive", "bound_global"):
         assert [(n["attr"], n["z"]) for n in local.grow(shaped, Box(0), Plan(measure, s), stop, rows=train)] == [(n["attr"], n["z"]) for n in want]
+
+
+@pytest.mark.parametrize("measure", ["entropy", "gain_ratio"])
+def test_exhaustive_search_goes_by_cells(spark, monkeypatch, measure):
+    """All points of several nodes scored in small cells equal those of one running sum an attribute, and no window runs over an attribute."""
+    from pdftree.plans import bestsplit
+
+    monkeypatch.setattr(bestsplit, "CELL", 25)
+    schema = UncertainSchema(("x", "y"))
+    df = prepared(frame(spark, random_rows(9)), schema, "dist").persist()
+    boxes = [Box(0), Box(0).cut(1, 0, -INF, 0.4, 0.5), Box(0).cut(2, 0, 0.4, INF, 0.5)]
+    level = bestsplit.Level(df, boxes, schema, ["a", "b", "c"], Plan(measure, "exhaustive"))
+    say = lambda d: sorted((r.node, r.attr, r.x, round(r.score, 9) + 0.0, r.is_end) for r in d.select("node", "attr", "x", "score", "is_end").collect())
+    scored = level._all_scored()
+    want = say(level.points().filter("candidate"))
+    assert len(want) > 200 and say(scored) == want
+    assert "Window" not in level.search()[0]._jdf.queryExecution().executedPlan().toString()
+    level.release()
+    df.unpersist()
