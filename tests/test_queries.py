@@ -222,3 +222,18 @@ def test_trials_of_many_tuples_run_side_by_side(spark, monkeypatch):
     for n in (1, 7, 45):
         keys = experiments._apart(spark, n)
         assert len(set(keys)) == n == spark.createDataFrame([(k,) for k in keys], "id int").select(F.pmod(F.hash("id"), F.lit(n))).distinct().count()
+
+
+@pytest.mark.parametrize("least", [13, 211])
+def test_trials_stay_apart_among_more_partitions(spark, monkeypatch, least):
+    """A session that deals keys to at least so many partitions still gives each trial one of its own."""
+    monkeypatch.setattr(type(spark.range(0)), "repartition", lambda self, n, *c, f=type(spark.range(0)).repartition: f(self, max(n, least), *c))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", least)
+    try:
+        for trials in (5, 15, 18):
+            dealt = experiments._side_by_side(spark.range(2).withColumnRenamed("id", "tid"), experiments.settings("some", range(trials)))
+            found = dealt.withColumn("at", F.spark_partition_id()).groupBy("number").agg(F.collect_set("at").alias("at")).collect()
+            assert len(found) == trials == len({r.at[0] for r in found}) and {len(r.at) for r in found} == {1}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
