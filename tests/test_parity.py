@@ -257,3 +257,29 @@ def test_exhaustive_search_goes_by_cells(spark, monkeypatch, measure):
     assert "Window" not in level.search()[0]._jdf.queryExecution().executedPlan().toString()
     level.release()
     df.unpersist()
+
+
+def test_points_are_made_once_and_cut_by_their_number(spark, monkeypatch):
+    """Running counts go by as many buckets as the points fill, and the tuples are read once to learn that number; the counts are those of one sort."""
+    from pdftree.plans import bestsplit
+
+    df = frame(spark, random_rows(5, missing=False)).drop("c").persist()
+    schema, read = UncertainSchema(("x", "y")), spark.sparkContext.accumulator(0)
+
+    def counted(tables):
+        for t in tables:
+            read.add(t.num_rows)
+            yield t
+
+    def found(rows, **plan):
+        level = bestsplit.Level(rows, [Box(0)], schema, ["a", "b", "c"], Plan(strategy="exhaustive", **plan))
+        try:
+            return sorted((r.attr, r.x, round(r.c0, 9), round(r.t2, 9), round(r.score, 9), r.iv, r.candidate) for r in level.points().collect())
+        finally:
+            level.release()
+
+    want = found(df, buckets=0)
+    monkeypatch.setattr(bestsplit, "CELL", 20)
+    assert found(df.mapInArrow(counted, df.schema)) == want and len(want) > 40
+    assert read.value == df.count()
+    df.unpersist()
