@@ -214,6 +214,30 @@ def test_one_bucket_keeps_all_points(spark):
     assert len(say(0)) == 40 and say(0) == say(1) == say(4)
 
 
+def test_running_counts_stand_on_one_set_of_cuts(spark, monkeypatch):
+    """Quantile sketches may give other cuts at every evaluation: the counts are those of one sort all the same, for end-points of either kind."""
+    import random
+
+    from pdftree.plans import bestsplit, intervals
+
+    any_cut = F.udf(lambda a, b: sorted(random.uniform(a, b) for _ in range(3)), "array<double>").asNondeterministic()
+    df = frame(spark, random_rows(6, missing=False)).drop("c").persist()
+
+    def found(**plan):
+        level = bestsplit.Level(df, [Box(0)], UncertainSchema(("x", "y")), ["a", "b", "c"], Plan("entropy", "bound_global", **plan))
+        try:
+            return sorted((r.attr, r.x, round(r.c0, 9), round(r.c2, 9), round(r.t1, 9), r.x_last, r.is_end, r.iv) for r in level.points().collect())
+        finally:
+            level.release()
+
+    for ends in ("support", "percentile"):
+        want = found(endpoints=ends, buckets=0)
+        with monkeypatch.context() as m:
+            m.setattr(intervals.F, "percentile_approx", lambda x, *_: any_cut(F.min(x), F.max(x)))
+            assert len(want) > 400 and all(found(endpoints=ends, buckets=4) == want for _ in range(2)), ends
+    df.unpersist()
+
+
 @pytest.mark.parametrize("measure", ["entropy", "gini", "gain_ratio"])
 def test_shapes_around_centres_equal_listed_points(measure, monkeypatch):
     """Points that are never listed, passed in blocks, against all of them in one list: the same trees, evaluations and votes."""
