@@ -237,3 +237,27 @@ def test_trials_stay_apart_among_more_partitions(spark, monkeypatch, least):
             assert len(found) == trials == len({r.at[0] for r in found}) and {len(r.at) for r in found} == {1}
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_trials_share_rows_packed_once(spark):
+    """Rows become blocks once a form, not once a trial: mean and median trials get one number a distribution, noisy ones all points; every trial finds what it finds in the rows themselves."""
+    import numpy as np
+    import pyarrow as pa
+
+    from pdftree.operators.tree import StopRules
+
+    r = np.random.default_rng(3)
+    rows = []
+    for t in range(240):
+        x = [sorted(r.normal((t % 3) * s, 1, r.integers(1, 6)).tolist()) for s in (1.0, 0.3)]
+        x[1] = None if t % 19 == 0 else [] if t % 23 == 0 else x[1]
+        rows.append((t, None if t % 41 == 0 else "abc"[t % 3], t % 2, x[0], [1 / len(x[0])] * len(x[0]), x[1], x[1] and [1 / len(x[1])] * len(x[1]), float(r.normal()), float(r.normal())))
+    data = spark.createDataFrame(rows, "tid bigint, label string, fold int, xs0 array<double>, ps0 array<double>, xs1 array<double>, ps1 array<double>, z0 double, z1 double").repartition(3)
+    trials = experiments.settings("few", range(2), method=["mean", "median", "dist"], u=[0.0, 0.4])
+    blocks = {f: pa.concat_tables([pa.ipc.open_stream(b.block).read_all() for b in found]) for f in ("mean", "median", "points") if (found := experiments._packed(data, trials, 2).filter(F.col("form") == f).collect())}
+    assert {f: b.num_rows for f, b in blocks.items()} == {"mean": 240, "median": 240, "points": 240}
+    assert {f: max(v or 0 for v in b.column("xs0").combine_chunks().value_lengths().to_pylist()) for f, b in blocks.items()} == {"mean": 1, "median": 1, "points": 5}
+    stop, plain = StopRules(max_depth=3, min_weight=4), data.toArrow()
+    say = lambda r: (r["method"], r["u"], r["fold"], r["correct"], r["tuples"], r["evaluations"], r["nodes"])
+    got = sorted(say(r.asDict()) for r in experiments.run_trials(data, trials, 2, stop).collect())
+    assert got == sorted(say(experiments.run_trial(plain, t, 2, stop)) for t in trials) and len(got) == 12
