@@ -264,6 +264,18 @@ def test_shapes_around_centres_equal_listed_points(measure, monkeypatch):
         assert [(n["attr"], n["z"]) for n in local.grow(shaped, Box(0), Plan(measure, s), stop, rows=train)] == [(n["attr"], n["z"]) for n in want]
 
 
+def test_points_of_a_node_are_gathered_once():
+    """The points of the same tuples in the same bounds are the same arrays at every pass; other tuples or bounds get their own."""
+    r = np.random.default_rng(2)
+    data = Tuples.of(["a"] * 50, np.ones(50), [[(np.sort(r.random(6)), np.full(6, 1 / 6)) for _ in range(50)]], [], ["a"])
+    points, rows = data.points[0], np.arange(0, 50, 2)
+    once, again = (list(points.blocks(rows, 0.2, 0.7)) for _ in range(2))
+    assert len(once) == 1 and all(a is b for a, b in zip(once[0], again[0], strict=True)) and ((once[0][1] > 0.2) & (once[0][1] <= 0.7)).all()
+    wide, other = list(points.blocks(rows, -INF, INF)), list(points.blocks(rows + 1, 0.2, 0.7))
+    assert len(wide[0][1]) == 150 and not np.array_equal(other[0][1], once[0][1])
+    assert np.array_equal(list(points.blocks(rows, 0.2, 0.7))[0][1], once[0][1])
+
+
 @pytest.mark.parametrize("measure", ["entropy", "gain_ratio"])
 def test_exhaustive_search_goes_by_cells(spark, monkeypatch, measure):
     """All points of several nodes scored in small cells equal those of one running sum an attribute, and no window runs over an attribute."""
