@@ -276,6 +276,29 @@ def test_points_of_a_node_are_gathered_once():
     assert np.array_equal(list(points.blocks(rows, 0.2, 0.7))[0][1], once[0][1])
 
 
+def test_shapes_are_summed_without_listing_points(monkeypatch):
+    """Searches over shapes never list their points: cells and points of chosen cells are those of the listed points, equal centres and empty classes included."""
+    from pdftree.functions.pdfs import grid_shares
+    from pdftree.plans import local
+
+    r = np.random.default_rng(4)
+    g, label, weight, rows = np.array(grid_shares("gaussian", 9)), r.integers(0, 3, 200), r.random(200) * 1e5, np.arange(0, 400, 2)
+    centre = np.where(np.arange(400) % 13 == 0, np.nan, np.round(r.normal(0, 1, 400), 1))
+    shaped = local.Shifted(centre, 0.8 * g[:, 0], g[:, 1])
+    there = np.flatnonzero(shaped.has)
+    listed = local.Points(np.repeat(there, 9), np.add.outer(centre[there], shaped.offset).ravel(), np.tile(shaped.shares, len(there)), 400)
+    ends = listed.ends(rows, -0.9, 2.5)
+    cuts = np.unique(np.append(ends[::7], ends[-1]))
+    label[:] = np.where(centre[rows] > 0.6, 0, label)  # some cells hold one class only
+    (k, inner), flags = listed.cells(rows, -0.9, 2.5, label, weight, 3, cuts), np.arange(len(cuts)) % 2 == 0
+    total = lambda of, x, m: [(c, v, round(m[(of == c) & (x == v)].sum(), 6)) for c in range(3) for v in np.unique(x[of == c])]
+    want = total(*listed.inside(rows, -0.9, 2.5, label, weight, 3, cuts, flags))
+    monkeypatch.setattr(local.Shifted, "blocks", None)
+    got, same = shaped.cells(rows, -0.9, 2.5, label, weight, 3, cuts)
+    assert np.allclose(got, k, rtol=1e-9, atol=1e-6) and np.array_equal(got > 0, k > 0) and not (k > 0).all() and np.array_equal(same, inner)
+    assert total(*shaped.inside(rows, -0.9, 2.5, label, weight, 3, cuts, flags)) == want and len(want) > 20
+
+
 @pytest.mark.parametrize("measure", ["entropy", "gain_ratio"])
 def test_exhaustive_search_goes_by_cells(spark, monkeypatch, measure):
     """All points of several nodes scored in small cells equal those of one running sum an attribute, and no window runs over an attribute."""
