@@ -295,7 +295,7 @@ s AS (SELECT 0 AS attr, total + (0.1 * tr) * t AS x, p AS m, label, i IN (0, 99)
 
 def _orders_split(strategy):
     def run(spark, sf_dir):
-        best = best_split(ds.priced_orders(spark, sf_dir), ds.PRICED_SCHEMA, BANDS, strategy=strategy)[0]
+        best = best_split(ds.priced_centres(spark, sf_dir), ds.PRICED_SCHEMA, BANDS, strategy=strategy, shapes=ds.priced_shapes(spark, sf_dir))[0]
         return best.select("attr", F.round("z", 6).alias("z"), F.round("score", 6).alias("score"))
 
     return run
