@@ -70,3 +70,42 @@ def test_odd_inputs(spark, centres):
         one = ask(centres.filter("tid = 1"))
         assert [b[1] for b in one] == [1]  # two points of y, one of x
         assert ask(centres.select("tid", "label", "w", F.lit(1.0).alias("x"), F.lit(None).cast("double").alias("y"))) == []
+
+
+def test_a_million_numbers_are_one_task_a_trial(spark, monkeypatch):
+    """More than 300,000 tuples: still side by side, one task a trial."""
+    from pdftree import experiments
+
+    def never(*_):
+        raise AssertionError("one trial after the other")
+
+    monkeypatch.setattr(experiments, "distributed_trial", never)
+    ids = spark.range(310_000).select(F.col("id").alias("tid"), (F.col("id") % 997).cast("double").alias("v"))
+    data = ids.select("tid", F.when(F.col("v") < 400, "a").otherwise("b").alias("label"), (F.col("tid") % 2).cast("int").alias("fold"), F.array("v").alias("xs0"), F.array(F.lit(1.0)).alias("ps0"))
+    found = experiments.run_trials(data, experiments.settings("many", range(2), kind=["gaussian"], w=[0.02]), 1).collect()
+    assert [(r.tuples, r.accuracy > 0.97) for r in found] == [(155_000, True)] * 2
+
+
+def test_points_inside_are_searched_in_blocks(monkeypatch):
+    """No more than a block of points of surviving cells is listed at once: the same split and evaluations."""
+    from pdftree.plans import local
+    from pdftree.plans.schema import Box
+
+    r = np.random.default_rng(5)
+    g, label = np.array(pdfs.grid_shares("gaussian", 15)), r.integers(0, 3, 400)
+    centre, rows = r.normal(label * 0.2, 1), np.arange(400)
+    data, most = local.Tuples(label, np.ones(400), [local.Shifted(centre, 1.5 * g[:, 0], g[:, 1])], [], 3), [0]
+    inside = local.Shifted.inside
+
+    def counted(*args):
+        found = inside(*args)
+        most.append(len(found[0]))
+        return found
+
+    monkeypatch.setattr(local.Shifted, "inside", counted)
+    ask = lambda: local.sampled_search(data, rows, Box(0), np.ones(400), [np.ones(400)], [], Plan(endpoint_frac=0.05))
+    want, whole = ask(), max(most)
+    most.clear()
+    monkeypatch.setattr(local, "BLOCK", 500)
+    (best, cost), (best_, cost_) = ask(), want
+    assert cost == cost_ and best[0] == pytest.approx(best_[0], abs=1e-9) and best[1:] == best_[1:] and 0 < max(most) < whole
